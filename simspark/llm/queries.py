@@ -22,6 +22,9 @@ def _documents(module: str) -> Callable[[SparkSession, str], DataFrame]:
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op2_mixing": _documents("mixing"),
+        "op3_sharding": _documents("sharding"),
+        "op6_rules": _documents("rules"),
         "op7_line_dedup": _documents("linededup"),
         "op8_bpe": _documents("bpe"),
         "op10_simhash": _documents("simhash"),
