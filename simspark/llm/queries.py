@@ -20,14 +20,37 @@ def _documents(module: str) -> Callable[[SparkSession, str], DataFrame]:
     return query
 
 
+def _quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from simspark.llm import quality
+
+    return quality.as_query(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
+
+
+def _ann(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from simspark.llm import ann
+
+    return ann.as_query(_table(spark, sf_dir, "embeddings"))
+
+
+def _pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op1_pii": _documents("pii"),
         "op2_mixing": _documents("mixing"),
         "op3_sharding": _documents("sharding"),
+        "op4_quality": _quality,
+        "op5_langid": _documents("langid"),
         "op6_rules": _documents("rules"),
         "op7_line_dedup": _documents("linededup"),
         "op8_bpe": _documents("bpe"),
+        "op9_ann": _ann,
         "op10_simhash": _documents("simhash"),
+        "pipeline": _pipeline,
     }
 
 
