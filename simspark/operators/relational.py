@@ -9,7 +9,7 @@ from simspark.functions.bags import BagFn
 from simspark.model import PAIR, Measure, Tau, tau_column
 
 
-def relationalise(m: Measure, f: BagFn, t: Tau, digits: int | None = 6) -> DataFrame:
+def relationalise(m: Measure, f: BagFn, t: Tau, digits: int | None = 9) -> DataFrame:
     """(q_id, o_id, score) of the rows whose label set is exactly t."""
     value = f.column(F.col("bag"))
     return m.df.where(F.col("tau") == tau_column(t)).select(*PAIR, (F.round(value, digits) if digits is not None else value).alias("score"))
@@ -44,7 +44,7 @@ def top_n(df: DataFrame, n: int | None, col: int | str = "score", per: str | Non
 
 def measure_top_n(m: Measure, n: int, t: Tau, g: BagFn) -> Measure:
     """The n tuples of label set t with the largest g(bag)."""
-    scored = m.df.where(F.col("tau") == tau_column(t)).withColumn("_g", g.column(F.col("bag")))
+    scored = m.df.where(F.col("tau") == tau_column(t)).withColumn("_g", F.round(g.column(F.col("bag")), 9))
     return Measure(scored.orderBy(F.desc("_g"), *PAIR).limit(n).drop("_g"), {t})
 
 

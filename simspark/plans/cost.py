@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Mapping
 from dataclasses import dataclass, field
 
@@ -49,11 +50,11 @@ def estimate(e: X.Expr, s: Stats, paid: set | None = None) -> CostEstimate:
     charge = lambda card: time + s.row_time * sum(card.values())
     match e:
         case X.Rank():
-            size = s.sizes.get(e.engine, 1000) * (1.0 if not e.where else max(1e-9, __import__("math").prod(s.of(p) for p in e.where)))
+            size = s.sizes.get(e.engine, 1000) * (1.0 if not e.where else max(1e-9, math.prod(s.of(p) for p in e.where)))
             n = min(e.n, size) if e.n is not None else size
             return CostEstimate({e.tau: n}, rank_time(s, e.engine, n), n)
         case X.Lit():
-            return s.literals[e.name]
+            return s.literals.get(e.name, CostEstimate({t: 100.0 for t in e.taus}, 1.0, 100.0))
         case X.Empty():
             return CostEstimate({}, 0.0, 0.0)
         case X.Join() | X.SharedScan():

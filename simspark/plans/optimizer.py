@@ -9,7 +9,7 @@ from simspark.plans.cost import CostEstimate, Stats, estimate
 from simspark.plans.graph import compact_leaves
 from simspark.plans.rules import RULES, Context, Rule
 
-_HEURISTIC = ["R26", "R4", "R16", "R1", "R3i-ii", "R3iii", "R5", "R6", "R7-R9a", "R9b", "R10a", "R10b", "R14", "R18", "R19", "R20", "R21", "R23", "R24", "R25", "R27"]
+_HEURISTIC = ["R26", "R4", "R6", "R16", "R1", "R3i-ii", "R3iii", "R5", "R7-R9a", "R9b", "R10a", "R10b", "R14", "R18", "R19", "R20", "R21", "R23", "R24", "R25", "R27"]
 
 
 @dataclass
@@ -20,16 +20,22 @@ class Plan:
 
 
 def _once(e: X.Expr, rules: list[Rule], c: Context) -> tuple[X.Expr, str] | None:
-    """First rewrite found from the root down."""
+    """The first rule, in order, that applies anywhere; so simplifications are done before the rest begins."""
     for r in rules:
-        new = r.apply(e, c)
-        if new is not None and new != e:
+        if (new := _anywhere(e, r, c)) is not None:
             return new, r.name
+    return None
+
+
+def _anywhere(e: X.Expr, r: Rule, c: Context) -> X.Expr | None:
+    new = r.apply(e, c)
+    if new is not None and new != e:
+        return new
     for i, k in enumerate(e.children):
-        if got := _once(k, rules, c):
+        if (got := _anywhere(k, r, c)) is not None:
             kids = list(e.children)
-            kids[i] = got[0]
-            return e.with_children(*kids), got[1]
+            kids[i] = got
+            return e.with_children(*kids)
     return None
 
 

@@ -104,6 +104,10 @@ def term_stats(db: DataFrame, terms: tuple[str, ...] = TERMS, text: str = "text"
     return row["n"], {x: row[f"d{i}"] for i, x in enumerate(terms)}
 
 
+def _is(term: str) -> Callable[[Column], Column]:
+    return lambda w: w == term
+
+
 def _tokenised(db: DataFrame, text: str = "text") -> DataFrame:
     return db.withColumn("_tokens", tokens(text))
 
@@ -146,7 +150,7 @@ def frequency_text(db: DataFrame, key: str = "doc_id", terms: tuple[str, ...] =
     def score(_: DataFrame) -> Column:
         out = F.lit(0.0)
         for x in terms:
-            tf = F.size(F.filter("_tokens", lambda w, x=x: w == x))
+            tf = F.size(F.filter("_tokens", _is(x)))
             out = out + F.lit(idf[x]) * tf / (tf + 1.2)
         return F.lit(100.0) * out / F.lit(total)
 
@@ -179,21 +183,21 @@ def vector_of(db: DataFrame, vec_id: int) -> list[float]:
 # Attributes, strings and sets.
 
 def numeric(db: DataFrame, key: str, col: str, at: float, span: float, name: str) -> Engine:
-    return Engine(name, db, key, lambda _: F.greatest(F.lit(0.0), 100.0 * (1.0 - F.abs(F.col(col) - at) / span)), str(at), frozenset({"attribute"}))
+    return Engine(name, db, key, lambda _: F.greatest(F.lit(0.0), 100.0 * (1.0 - F.abs(F.col(col) - at) / span)), "q", frozenset({"attribute"}))
 
 
 def date(db: DataFrame, key: str, col: str, day: str, span: float, name: str) -> Engine:
-    return Engine(name, db, key, lambda _: F.greatest(F.lit(0.0), 100.0 * (1.0 - F.abs(F.datediff(F.col(col), F.lit(day).cast("date"))) / span)), day, frozenset({"attribute"}))
+    return Engine(name, db, key, lambda _: F.greatest(F.lit(0.0), 100.0 * (1.0 - F.abs(F.datediff(F.col(col), F.lit(day).cast("date"))) / span)), "q", frozenset({"attribute"}))
 
 
 def interval(db: DataFrame, key: str, lo: Column, hi: Column, at: tuple[float, float], span: float, name: str) -> Engine:
     """Nearness of intervals: their gap against a span."""
     gap = F.greatest(F.lit(0.0), lo - at[1], F.lit(at[0]) - hi)
-    return Engine(name, db, key, lambda _: F.greatest(F.lit(0.0), 100.0 * (1.0 - gap / span)), f"{at}", frozenset({"attribute"}))
+    return Engine(name, db, key, lambda _: F.greatest(F.lit(0.0), 100.0 * (1.0 - gap / span)), "q", frozenset({"attribute"}))
 
 
 def category(db: DataFrame, key: str, col: str, value: str, name: str) -> Engine:
-    return Engine(name, db, key, lambda _: F.when(F.col(col) == value, 100.0).otherwise(0.0), value, frozenset({"attribute"}))
+    return Engine(name, db, key, lambda _: F.when(F.col(col) == value, 100.0).otherwise(0.0), "q", frozenset({"attribute"}))
 
 
 def string(db: DataFrame, key: str, col: str, value: str, name: str = "S") -> Engine:

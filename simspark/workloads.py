@@ -1,9 +1,582 @@
-"""Registered workloads of the similarity engine."""
+"""Experiment workloads on the given tables, in all plan variants, with one DuckDB twin for each answer."""
 
+from __future__ import annotations
 
-def queries():
-    return {}
+import os
+import time
+from collections.abc import Callable
+from functools import partial
 
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-def oracle_sql():
-    return {}
+from simspark.functions import bags as B
+from simspark.metrics import QueryMetrics, compare, precision_at_k, q_error, recall_at
+from simspark.model import Measure, tau
+from simspark.operators import algebra, filters, relational
+from simspark.plans import expr as X
+from simspark.plans.compile import Runtime, to_frame
+from simspark.plans.cost import CostEstimate, Stats, choose_selection_strategy, estimate, selection_costs
+from simspark.plans.graph import QueryGraph, compact_contained, compact_equal, compact_leaves
+from simspark.plans.optimizer import optimize
+from simspark.plans.rules import Context
+from simspark.sources import engines as S
+
+Query = Callable[[SparkSession, str], DataFrame]
+QUERIES: dict[str, Query] = {}
+SQL: dict[str, str] = {}
+TERMS = S.TERMS
+RARE = ("thble", "oninea", "zzz")
+MIXED = ("thing", "attion", "erwhin", "haou")
+
+
+def query(name: str, sql: str | None = None):
+    def add(fn: Query) -> Query:
+        QUERIES[name] = fn
+        if sql:
+            SQL[name] = sql
+        return fn
+
+    return add
+
+
+def table(spark: SparkSession, sf: str, name: str) -> DataFrame:
+    return spark.read.parquet(f"{sf}/{name}.parquet")
+
+
+def doc_engines(spark: SparkSession, sf: str, terms=TERMS, where: str | None = None) -> dict[str, S.Engine]:
+    d = table(spark, sf, "documents")
+    d = d.where(where) if where else d
+    return {"E": S.weighted_text(d, terms=terms), "H": S.coverage(d, terms=terms), "I": S.coverage(d, terms=terms, name="I", lead=60), "A": S.frequency_text(d, terms=terms)}
+
+
+def order_engines(spark: SparkSession, sf: str) -> dict[str, S.Engine]:
+    o = table(spark, sf, "orders")
+    noisy = o.withColumn("_noise", F.pmod(F.col("o_orderkey") * 7919, F.lit(1000)) * 5.0)
+    return {"P": S.numeric(o, "o_orderkey", "o_totalprice", 250_000.0, 500_000.0, "P"), "D": S.date(o, "o_orderkey", "o_orderdate", "1998-06-01", 2500.0, "D"), "N": S.Engine("N", noisy, "o_orderkey", lambda _: F.greatest(F.lit(0.0), 100.0 * (1.0 - F.abs(F.col("o_totalprice") + F.col("_noise") - 250_000.0) / 500_000.0)))}
+
+
+def docs_sql(terms=TERMS, where: str = "true") -> str:
+    """CTEs d, e, h, i, a: documents and the four engines' scores as fractions."""
+    n = range(len(terms))
+    hit = [f"list_contains(t, '{x}')" for x in terms]
+    idf = " + ".join(f"w{k}" for k in n)
+    lead = ", ".join(f"'{x}'" for x in terms)
+    tf = [f"len(list_filter(t, lambda x: x = '{x}'))" for x in terms]
+    return rf"""WITH d AS (SELECT doc_id, source, lang, regexp_extract_all(lower(text), '[\p{{L}}]+') AS t FROM documents WHERE {where}),
+st AS (SELECT count(*) AS n, {', '.join(f'sum(CASE WHEN {h} THEN 1 ELSE 0 END) AS d{k}' for k, h in enumerate(hit))} FROM d),
+w AS (SELECT {', '.join(f'CASE WHEN d{k} > 0 THEN ln(1 + n / d{k}) ELSE 0.0 END AS w{k}' for k in n)} FROM st),
+e AS (SELECT doc_id AS o_id, round(100.0 * ({' + '.join(f'CASE WHEN {h} THEN w{k} ELSE 0.0 END' for k, h in enumerate(hit))}) / CASE WHEN ({idf}) = 0 THEN 1.0 ELSE ({idf}) END, 6) / 100 AS s FROM d, w),
+h AS (SELECT doc_id AS o_id, round(100.0 * len(list_intersect(list_distinct(t), [{lead}])) / {len(terms)}, 6) / 100 AS s FROM d),
+i AS (SELECT doc_id AS o_id, round(100.0 * len(list_intersect(list_distinct(t[1:60]), [{lead}])) / {len(terms)}, 6) / 100 AS s FROM d),
+a AS (SELECT doc_id AS o_id, round(100.0 * ({' + '.join(f'w{k} * {f} / ({f} + 1.2)' for k, f in zip(n, tf))}) / CASE WHEN ({idf}) = 0 THEN 1.0 ELSE ({idf}) END, 6) / 100 AS s FROM d, w)
+"""
+
+
+def top_sql(name: str, n: int) -> str:
+    return f"(SELECT * FROM {name} ORDER BY s DESC, o_id LIMIT {n})"
+
+
+ORDERS_SQL = """WITH p AS (SELECT o_orderkey AS o_id, round(greatest(0.0, 100.0 * (1.0 - abs(o_totalprice - 250000.0) / 500000.0)), 6) / 100 AS s FROM orders),
+d AS (SELECT o_orderkey AS o_id, round(greatest(0.0, 100.0 * (1.0 - abs(date_diff('day', DATE '1998-06-01', CAST(o_orderdate AS DATE))) / 2500.0)), 6) / 100 AS s FROM orders),
+n AS (SELECT o_orderkey AS o_id, round(greatest(0.0, 100.0 * (1.0 - abs(o_totalprice + ((o_orderkey * 7919) % 1000) * 5.0 - 250000.0) / 500000.0)), 6) / 100 AS s FROM orders)
+"""
+
+
+def runtime(spark: SparkSession, engines: dict[str, S.Engine], **kw) -> Runtime:
+    return Runtime(spark, engines, **kw)
+
+
+def fractions(e: S.Engine, n: int | None = None) -> DataFrame:
+    return e.rank(n).withColumn("score", F.col("score") / 100)
+
+
+def prepared(e: S.Engine, page: int, limit: int | None = None, path: str | None = None) -> filters.RankedSource:
+    return filters.prepare(fractions(e), page, path, limit)
+
+
+# Best five by the average of two engines, one of them bounded.
+
+def _w1_sql(terms=TERMS, left="e", bound="i") -> str:
+    all_ = left if bound == "i" else "i"
+    b = bound if bound == "i" else "e"
+    return docs_sql(terms) + f"SELECT x.o_id, round((x.s + y.s) / 2, 9) AS score FROM {all_} x JOIN {top_sql(b, 60)} y USING (o_id) ORDER BY score DESC, o_id LIMIT 5"
+
+
+def w1(spark, sf, mode="naive", terms=TERMS, bound="I"):
+    e = X.q1() if bound == "I" else X.q1("I", "E")
+    plan = optimize(e, mode, Context(databases={k: "documents" for k in "EHIA"}))
+    return to_frame(runtime(spark, doc_engines(spark, sf, terms), keep_views=mode != "naive").run(plan.expr))
+
+
+def w1_staged(spark, sf, policy="doubling", page=50, terms=TERMS):
+    e = doc_engines(spark, sf, terms)
+    found, _ = filters.filter_join_topn(prepared(e["E"], page), prepared(e["I"], 20, 60), B.AVG, 5, filters.BatchPolicy(policy))
+    return found.select("o_id", "score")
+
+
+for _t, _terms in (("", TERMS), ("_mixed", MIXED), ("_rare", RARE)):
+    for _m in ("naive", "heuristic", "search"):
+        query(f"w1{_t}_{_m}", _w1_sql(_terms))(partial(w1, mode=_m, terms=_terms))
+    query(f"w1{_t}_cardinality_filter", _w1_sql(_terms))(partial(w1_staged, terms=_terms))
+for _p in ("fixed", "gap"):
+    query(f"w1_filter_{_p}_pages", _w1_sql())(partial(w1_staged, policy=_p, page=100))
+query("w1_bounded_e", _w1_sql(bound="e"))(partial(w1, mode="heuristic", bound="E"))
+
+
+@query("w1_approximate_recall")
+def w1_approximate(spark, sf):
+    """The inexact rewrite against the exact answer: recall is what it loses."""
+    rt = runtime(spark, doc_engines(spark, sf))
+    exact = to_frame(rt.run(X.q1()))
+    t = ("E", "I")
+    cut = X.Best(5, t, B.AVG, X.Join("union", X.Best(5, ("E",), B.AVG, X.Rank("E", None, ("E",))), X.Best(5, ("I",), B.AVG, X.Rank("I", 60, ("I",)))))
+    other = to_frame(rt.run(X.Relation(B.AVG, t, cut)))
+    return spark.createDataFrame([("w1", recall_at(exact, other))], "workload string, recall double")
+
+
+# All whose minimum over two engines is at least a bound.
+
+def w2_expr(lb: float, a: str, b: str) -> X.Expr:
+    t = tau(a, b)
+    return X.RProject(("o_id", "score"), X.RSelect(">=", lb, X.Relation(B.MIN, t, X.Join("union", X.Rank(a, None, (a,)), X.Rank(b, None, (b,))))))
+
+
+def w2(spark, sf, lb=0.6, mode="naive", carrier="documents"):
+    engines, (a, b) = (doc_engines(spark, sf), "EI") if carrier == "documents" else (order_engines(spark, sf), "PD")
+    plan = optimize(w2_expr(lb, a, b), mode)
+    return to_frame(runtime(spark, engines, keep_views=mode != "naive").run(plan.expr))
+
+
+def w2_staged(spark, sf, lb=0.6, carrier="documents"):
+    engines, (a, b) = (doc_engines(spark, sf), "EI") if carrier == "documents" else (order_engines(spark, sf), "PD")
+    page = 50 if carrier == "documents" else 1000
+    found, _ = filters.filter_join_value(prepared(engines[a], page), prepared(engines[b], page), B.MIN, lb)
+    return found.select("o_id", "score")
+
+
+for _c, _base, _x, _y in (("documents", docs_sql(), "e", "i"), ("orders", ORDERS_SQL, "p", "d")):
+    for _lb in (0.6, 0.8):
+        _sql = _base + f"SELECT x.o_id, round(least(x.s, y.s), 9) AS score FROM {_x} x JOIN {_y} y USING (o_id) WHERE least(x.s, y.s) >= {_lb}"
+        _tag = f"w2_{_c}_{int(_lb * 100)}"
+        query(f"{_tag}_naive", _sql)(partial(w2, lb=_lb, carrier=_c))
+        query(f"{_tag}_heuristic", _sql)(partial(w2, lb=_lb, carrier=_c, mode="heuristic"))
+        query(f"{_tag}_value_filter", _sql)(partial(w2_staged, lb=_lb, carrier=_c))
+
+
+# Merge of two first-20 lists; average if in both, half of the only score else.
+
+def w3_expr(a="E", b="H", n=20) -> X.Expr:
+    l, r = X.Rank(a, n, (a,)), X.Rank(b, n, (b,))
+    return X.RUnion(X.RUnion(X.Relation(B.AVG, tau(a, b), X.Join("union", l, r)), X.Relation(B.HALF, (a,), X.Subtract(l, r))), X.Relation(B.HALF, (b,), X.Subtract(r, l)))
+
+
+def w3(spark, sf, how="naive", a="E", b="H", halves=False, terms=TERMS):
+    engines = doc_engines(spark, sf, terms)
+    if halves:
+        left, right = doc_engines(spark, sf, terms, "doc_id % 2 = 0"), doc_engines(spark, sf, terms, "doc_id % 2 = 1")
+        engines = engines | {a: left[a], b: right[b]}
+    e = w3_expr(a, b)
+    e = {"naive": lambda x: x, "leaves": compact_leaves, "equal": compact_equal, "contained": compact_contained}[how](e)
+    return to_frame(runtime(spark, engines, keep_views=how != "naive").run(e)).select("o_id", "score")
+
+
+def _w3_sql(a="e", b="h", prefix=None) -> str:
+    return (prefix or docs_sql()) + f"SELECT coalesce(x.o_id, y.o_id) AS o_id, round(CASE WHEN x.s IS NULL THEN y.s / 2 WHEN y.s IS NULL THEN x.s / 2 ELSE (x.s + y.s) / 2 END, 9) AS score FROM {top_sql(a, 20)} x FULL OUTER JOIN {top_sql(b, 20)} y USING (o_id)"
+
+
+for _h in ("naive", "leaves", "equal", "contained"):
+    query(f"w3_{_h}", _w3_sql())(partial(w3, how=_h))
+query("w3_three_branches", _w3_sql("e", "i"))(partial(w3, how="leaves", b="I"))
+query("w3_mixed_terms", _w3_sql(prefix=docs_sql(MIXED)))(partial(w3, how="leaves", terms=MIXED))
+
+
+@query("join_full_outer_q3", _w3_sql())
+def w3_outer(spark, sf):
+    """The same answer in one pass: a full outer join of the two lists."""
+    e = doc_engines(spark, sf)
+    a, b = fractions(e["E"], 20).withColumnRenamed("score", "x").drop("q_id"), fractions(e["H"], 20).withColumnRenamed("score", "y").drop("q_id")
+    score = F.when(F.col("x").isNull(), F.col("y") / 2).when(F.col("y").isNull(), F.col("x") / 2).otherwise((F.col("x") + F.col("y")) / 2)
+    return a.join(b, "o_id", "full_outer").select("o_id", F.round(score, 9).alias("score"))
+
+
+@query("w3_merge_then_case", _w3_sql())
+def w3_merge(spark, sf):
+    """Lists merged under one label set; the bag's size tells how many lists hold an object."""
+    e = doc_engines(spark, sf)
+    m = algebra.merge(Measure.scored(fractions(e["E"], 20), ("x",)), Measure.scored(fractions(e["H"], 20), ("x",)))
+    return m.df.select("o_id", F.round(F.when(F.size("bag") == 1, F.element_at("bag", 1) / 2).otherwise(B.AVG.column(F.col("bag"))), 9).alias("score"))
+
+
+@query("w3b_disjoint", rf"""WITH l AS ({docs_sql(where='doc_id % 2 = 0')} SELECT * FROM e ORDER BY s DESC, o_id LIMIT 20), r AS ({docs_sql(where='doc_id % 2 = 1')} SELECT * FROM h ORDER BY s DESC, o_id LIMIT 20)
+SELECT o_id, round(s / 2, 9) AS score FROM l UNION ALL SELECT o_id, round(s / 2, 9) FROM r""")
+def w3b(spark, sf):
+    return w3(spark, sf, "leaves", halves=True)
+
+
+# Nearest vectors in one database, in the union of two, by a part of the components, under a condition.
+
+VEC_SQL = """WITH q AS (SELECT embedding::DOUBLE[] AS v FROM embeddings WHERE vec_id = 0),
+v AS (SELECT vec_id AS o_id, label, round(50.0 * (1.0 + list_dot_product(embedding::DOUBLE[], q.v) / (sqrt(list_dot_product(embedding::DOUBLE[], embedding::DOUBLE[])) * sqrt(list_dot_product(q.v, q.v)))), 6) / 100 AS s FROM embeddings, q),
+lo AS (SELECT vec_id AS o_id, label, round(50.0 * (1.0 + list_dot_product(embedding[1:32]::DOUBLE[], q.v[1:32]) / (sqrt(list_dot_product(embedding[1:32]::DOUBLE[], embedding[1:32]::DOUBLE[])) * sqrt(list_dot_product(q.v[1:32], q.v[1:32])))), 6) / 100 AS s FROM embeddings, q),
+hi AS (SELECT vec_id AS o_id, label, round(50.0 * (1.0 + list_dot_product(embedding[33:64]::DOUBLE[], q.v[33:64]) / (sqrt(list_dot_product(embedding[33:64]::DOUBLE[], embedding[33:64]::DOUBLE[])) * sqrt(list_dot_product(q.v[33:64], q.v[33:64])))), 6) / 100 AS s FROM embeddings, q)
+"""
+
+
+def vec_engines(spark, sf, where: str | None = None) -> dict[str, S.Engine]:
+    d = table(spark, sf, "embeddings")
+    q = S.vector_of(d, 0)
+    d = d.where(where) if where else d
+    return {"V": S.vector(d, q, "0"), "L": S.vector(d, q, "0", "L", (1, 32)), "U": S.vector(d, q, "0", "U", (33, 32))}
+
+
+@query("w4_nearest", VEC_SQL + "SELECT o_id, round(s, 9) AS score FROM v WHERE o_id % 2 = 0 ORDER BY s DESC, o_id LIMIT 10")
+def w4(spark, sf):
+    return fractions(vec_engines(spark, sf, "vec_id % 2 = 0")["V"], 10).select("o_id", F.round("score", 9).alias("score"))
+
+
+_W5 = VEC_SQL + "SELECT o_id, score FROM (SELECT v.o_id, round((v.s + lo.s) / 2, 9) AS score FROM v JOIN lo USING (o_id) WHERE v.o_id % 2 = 0 UNION ALL SELECT o_id, round(s, 9) FROM v WHERE o_id % 2 = 1) ORDER BY score DESC, o_id LIMIT 10"
+
+
+def w5(spark, sf, pushed=False):
+    bw, col = vec_engines(spark, sf, "vec_id % 2 = 0"), vec_engines(spark, sf, "vec_id % 2 = 1")
+    one = algebra.combined([S.rank_measure(bw["V"], None, ("x",)), S.rank_measure(bw["L"], None, ("x",))], B.AVG)
+    two = S.rank_measure(col["V"], None, ("x",))
+    if pushed:  # disjoint objects: both sides may be limited first
+        one, two = relational.measure_top_n(one, 10, ("x",), B.ONLY), relational.measure_top_n(two, 10, ("x",), B.ONLY)
+    m = algebra.merge(one, two)
+    return relational.top_n(relational.relationalise(m, B.ONLY, ("x",)), 10).select("o_id", "score")
+
+
+query("w5_union_of_databases", _W5)(w5)
+query("w5_limited_sides", _W5)(partial(w5, pushed=True))
+
+
+@query("w6_one_property", VEC_SQL + "SELECT o_id, round(s, 9) AS score FROM lo ORDER BY s DESC, o_id LIMIT 10")
+def w6(spark, sf):
+    """Only the label set of the lower half counts; the other engine is folded away."""
+    e = X.Best(10, ("L",), B.ONLY, X.Select(X.TauPred("is", ("L",)), X.Merge(X.Rank("L", None, ("L",)), X.Rank("U", None, ("U",)))))
+    plan = optimize(X.Relation(B.ONLY, ("L",), e), "heuristic")
+    assert "U" not in [x.engine for x in plan.expr.walk() if isinstance(x, X.Rank)]
+    return to_frame(runtime(spark, vec_engines(spark, sf)).run(plan.expr)).select("o_id", "score")
+
+
+_RECENT = X.ObjPred("o", "o_orderdate", ">", "1997-01-01")
+_W7 = ORDERS_SQL + "SELECT o_id, round(p.s, 9) AS score FROM p JOIN orders ON o_id = o_orderkey WHERE o_orderdate > TIMESTAMP '1997-01-01' ORDER BY p.s DESC, o_id LIMIT 10"
+
+
+def w7(spark, sf, way="P2"):
+    """A selection over an engine call, in each of the four ways."""
+    e = order_engines(spark, sf)["P"]
+    if way == "P1":  # select into a table of its own, then rank it
+        kept = e.db.where("o_orderdate > '1997-01-01'").persist()
+        from dataclasses import replace
+
+        out = fractions(replace(e, db=kept), 10)
+    elif way == "P2":  # the engine evaluates it
+        out = fractions(e.over("o_orderdate > '1997-01-01'"), 10)
+    elif way == "P3":  # rank everything, then select
+        ranked = e.scores(["o_orderdate"]).persist()
+        out = ranked.where("o_orderdate > '1997-01-01'").orderBy(F.desc("score"), "o_id").limit(10).withColumn("score", F.col("score") / 100)
+    else:  # pull pages until ten qualify
+        src = filters.prepare(e.scores(["o_orderdate"]), 1000)
+        while True:
+            src.pulled = min(len(src.sizes), 2 * src.pulled + 1)
+            got = src.prefix().where("o_orderdate > '1997-01-01'")
+            if src.exhausted or got.count() >= 10:
+                break
+        out = got.orderBy(F.desc("score"), "o_id").limit(10).withColumn("score", F.col("score") / 100)
+    return out.select("o_id", F.round("score", 9).alias("score"))
+
+
+for _w in ("P1", "P2", "P3", "P4"):
+    query(f"w7_selection_{_w.lower()}", _W7)(partial(w7, way=_w))
+
+
+# Conjunctions over several engines and provenance by labels.
+
+@query("w8_conjunction", docs_sql() + f"SELECT e.o_id, round(e.s, 9) AS e_score, round(i.s, 9) AS i_score FROM e JOIN h USING (o_id) JOIN i USING (o_id) JOIN {top_sql('a', 100)} a USING (o_id) WHERE (e.s >= 0.4 OR h.s >= 0.4) AND i.s >= 0.4")
+def w8(spark, sf):
+    """(E or H over a bound), among the first 100 of A, and I over a bound."""
+    e = doc_engines(spark, sf)
+    either = X.Select(X.BagPred(B.MAX, ">=", 0.4), X.Join("union", X.Rank("E", None, ("E",)), X.Rank("H", None, ("H",))))
+    m = runtime(spark, e).run(either)
+    lead = S.rank_measure(e["I"], None, ("I",))
+    lead = algebra.select(lead, F.element_at("bag", 1) >= 0.4)
+    first = S.rank_measure(e["A"], 100, ("A",)).df.select("o_id")
+    own = fractions(e["E"]).select("o_id", F.round("score", 9).alias("e_score"))
+    return m.df.select("o_id").join(first, "o_id", "left_semi").join(lead.df.select("o_id", F.round(F.element_at("bag", 1), 9).alias("i_score")), "o_id").join(own, "o_id").select("o_id", "e_score", "i_score")
+
+
+@query("w9_provenance", docs_sql() + "SELECT o_id, 'E,I' AS tau, round((e.s + i.s) / 2, 9) AS score FROM e JOIN i USING (o_id) WHERE e.s >= 0.4 AND i.s >= 0.4 UNION ALL SELECT o_id, 'E,H', round((e.s + h.s) / 2, 9) FROM e JOIN h USING (o_id) WHERE e.s >= 0.4 AND h.s >= 0.4")
+def w9(spark, sf):
+    """Objects of E and at least one other engine, told by their label sets."""
+    hi = lambda x: X.Select(X.BagPred(B.MIN, ">=", 0.4), X.Rank(x, None, (x,)))
+    pairs = X.Merge(X.Join("union", hi("E"), hi("I")), X.Merge(X.Join("union", hi("E"), hi("H")), X.Join("union", hi("I"), hi("H"))))
+    plan = optimize(X.Select(X.TauPred("contains", "E"), X.Select(X.TauPred("size", 2), pairs)), "heuristic")
+    m = runtime(spark, doc_engines(spark, sf)).run(plan.expr)
+    return m.df.select("o_id", F.when(F.array_contains("tau", "H"), "E,H").otherwise("E,I").alias("tau"), F.round(B.AVG.column(F.col("bag")), 9).alias("score"))
+
+
+_W10 = docs_sql() + "SELECT o_id, round(s, 9) AS score FROM h ORDER BY s DESC, o_id LIMIT 10"
+query("w10_first_ten", _W10)(lambda spark, sf: fractions(doc_engines(spark, sf)["H"], 10).select("o_id", F.round("score", 9).alias("score")))
+query("w10_all_then_top", _W10)(lambda spark, sf: relational.top_n(fractions(doc_engines(spark, sf)["H"]).select("q_id", "o_id", F.round("score", 9).alias("score")), 10).select("o_id", "score"))
+query("w10_rule_r19", _W10)(lambda spark, sf: to_frame(runtime(spark, doc_engines(spark, sf)).run(optimize(X.Relation(B.ONLY, ("H",), X.Best(10, ("H",), B.ONLY, X.Rank("H", None, ("H",))))).expr)).select("o_id", "score"))
+
+
+# The hand measures. Fixed rows.
+
+HAND = {"m1": [("1", 2, "p", [0.8, 0.9]), ("1", 2, "r", [0.5, 0.7]), ("1", 3, "p", [0.2, 0.9]), ("2", 3, "r", [0.5, 0.8])], "m2": [("1", 2, "p", [0.4, 0.6]), ("1", 3, "p", [0.5, 0.6]), ("1", 3, "r", [0.4, 0.5]), ("2", 3, "p", [0.1, 0.2])]}
+
+
+def hand(spark, name) -> Measure:
+    return Measure.literal(spark, [(q, o, [t], b) for q, o, t, b in HAND[name]])
+
+
+def _hand_sql(name: str) -> str:
+    return f"{name}(q_id, o_id, tau, bag) AS (VALUES " + ", ".join(f"('{q}', {o}::BIGINT, ['{t}'], {b}::DOUBLE[])" for q, o, t, b in HAND[name]) + ")"
+
+
+_HAND = f"WITH {_hand_sql('m1')}, {_hand_sql('m2')}"
+_OUT = "SELECT q_id, o_id, array_to_string(tau, ',') AS tau, array_to_string(list_sort(flatten(list(bag))), ' ') AS bag FROM x GROUP BY q_id, o_id, tau"
+_LABEL_SQL = {"union": "list_sort(list_distinct(list_concat(m1.tau, m2.tau)))", "intersection": "list_sort(list_intersect(m1.tau, m2.tau))", "difference": "list_sort(list_filter(m1.tau, lambda z: NOT list_contains(m2.tau, z)))"}
+for _op, _lab in _LABEL_SQL.items():
+    query(f"w11_{_op}_join", _HAND + f", x AS (SELECT q_id, o_id, {_lab} AS tau, list_concat(m1.bag, m2.bag) AS bag FROM m1 JOIN m2 USING (q_id, o_id)) " + _OUT)(lambda spark, sf, op=_op: algebra.join(hand(spark, "m1"), hand(spark, "m2"), op).flat())
+query("w11_merge", _HAND + ", x AS (SELECT * FROM m1 UNION ALL SELECT * FROM m2) " + _OUT)(lambda spark, sf: algebra.merge(hand(spark, "m1"), hand(spark, "m2")).flat())
+query("w11_subtract", _HAND + ", x AS (SELECT * FROM m1 WHERE NOT EXISTS (SELECT 1 FROM m2 WHERE m2.q_id = m1.q_id AND m2.o_id = m1.o_id)) " + _OUT)(lambda spark, sf: algebra.subtract(hand(spark, "m1"), hand(spark, "m2")).flat())
+query("w12_relationalise", _HAND + "SELECT q_id, o_id, list_min(bag) AS score FROM m1 WHERE tau = ['p']")(lambda spark, sf: relational.relationalise(hand(spark, "m1"), B.MIN, ("p",)))
+query("w12_top_one", _HAND + "SELECT q_id, o_id, list_min(bag) AS score FROM m1 WHERE tau = ['p'] ORDER BY score DESC LIMIT 1")(lambda spark, sf: relational.top_n(relational.relationalise(hand(spark, "m1"), B.MIN, ("p",)), 1, 3))
+
+
+# An object selection pushed into both engines.
+
+def w13(spark, sf, mode="naive", carrier="documents"):
+    if carrier == "documents":
+        engines, a, b, p = doc_engines(spark, sf), "E", "H", X.ObjPred("o", "source", "=", "src3")
+    else:
+        d = table(spark, sf, "part")
+        engines, a, b, p = {"Z": S.numeric(d, "p_partkey", "p_size", 25.0, 50.0, "Z"), "R": S.numeric(d, "p_partkey", "p_retailprice", 1200.0, 2000.0, "R")}, "R", "Z", X.ObjPred("o", "p_brand", "=", "Brand#2")
+    t = tau(a, b)
+    e = X.Relation(B.AVG, t, X.Select(p, X.Join("union", X.Rank(a, None, (a,)), X.Rank(b, None, (b,)))))
+    return to_frame(runtime(spark, engines).run(optimize(e, mode).expr)).select("o_id", "score")
+
+
+_W13P = "SELECT p_partkey AS o_id, round((round(greatest(0.0, 100.0 * (1.0 - abs(p_retailprice - 1200.0) / 2000.0)), 6) / 100 + round(greatest(0.0, 100.0 * (1.0 - abs(p_size - 25.0) / 50.0)), 6) / 100) / 2, 9) AS score FROM part WHERE p_brand = 'Brand#2'"
+for _m in ("naive", "heuristic"):
+    query(f"w13_author_{_m}", docs_sql() + "SELECT o_id, round((e.s + h.s) / 2, 9) AS score FROM e JOIN h USING (o_id) JOIN d ON d.doc_id = o_id WHERE d.source = 'src3'")(partial(w13, mode=_m))
+    query(f"w13_brand_{_m}", _W13P)(partial(w13, mode=_m, carrier="part"))
+
+
+@query("w14_label_not_pushed", docs_sql() + "SELECT o_id, round((e.s + i.s) / 2, 9) AS score FROM e JOIN i USING (o_id)")
+def w14(spark, sf):
+    """Different labels: the selection must stay above the join."""
+    e = X.Relation(B.AVG, ("E", "I"), X.Select(X.TauPred("is", ("E", "I")), X.Join("union", X.Rank("E", None, ("E",)), X.Rank("I", None, ("I",)))))
+    return to_frame(runtime(spark, doc_engines(spark, sf)).run(optimize(e).expr)).select("o_id", "score")
+
+
+def w15(spark, sf, mode="naive"):
+    sel = lambda t, m: X.Select(X.TauPred("is", t), m)
+    e = X.Relation(B.MAX, ("E",), X.Best(5, ("E",), B.MAX, X.Merge(sel(("E",), X.Rank("E", None, ("E",))), sel(("H",), X.Rank("H", None, ("H",))))))
+    rt = runtime(spark, doc_engines(spark, sf))
+    return to_frame(rt.run(optimize(e, mode).expr)).select("o_id", "score")
+
+
+for _m in ("naive", "heuristic"):
+    query(f"w15_one_branch_{_m}", docs_sql() + "SELECT o_id, round(s, 9) AS score FROM e ORDER BY s DESC, o_id LIMIT 5")(partial(w15, mode=_m))
+
+
+# Top five by the minimum over two halves of vectors.
+
+_W16 = VEC_SQL + "SELECT o_id, round(least(lo.s, hi.s), 9) AS score FROM lo JOIN hi USING (o_id) ORDER BY score DESC, o_id LIMIT 5"
+
+
+def w16(spark, sf, way="naive"):
+    e = vec_engines(spark, sf)
+    a, b = fractions(e["L"]), fractions(e["U"])
+    if way == "naive":
+        out = filters.naive_join_topn(a, b, B.MIN, 5)
+    elif way == "inverted":
+        out = filters.inverted_topn(a, b, B.MIN, 5, best=(1.0, 1.0))
+    elif way == "shared":
+        m = runtime(spark, e).run(X.SharedScan(X.Rank("L", None, ("L",)), X.Rank("U", None, ("U",))))
+        out = relational.top_n(relational.relationalise(m, B.MIN, ("L", "U")), 5)
+    else:
+        out, _ = filters.filter_join_topn(prepared(e["L"], 20), prepared(e["U"], 20), B.MIN, 5)
+    return out.select("o_id", "score")
+
+
+for _w in ("naive", "inverted", "shared", "filter"):
+    query(f"w16_min_{_w}", _W16)(partial(w16, way=_w))
+
+
+@query("w16_approximate_recall")
+def w16_recall(spark, sf):
+    e = vec_engines(spark, sf)
+    cut = filters.naive_join_topn(fractions(e["L"], 5), fractions(e["U"], 5), B.MIN, 5)
+    return spark.createDataFrame([("w16", recall_at(w16(spark, sf), cut))], "workload string, recall double")
+
+
+@query("w17_cost_example", "SELECT * FROM (VALUES ('p', 2.0::DOUBLE, 2::BIGINT, 1.0::DOUBLE), ('r', 3.0, 2, 1.5)) t(tau, expected, actual, q_error)")
+def w17(spark, sf):
+    """The worked estimate: 2 and 3 rows, 20 units, 2 objects, against the real rows of the hand measure."""
+    est = estimate(X.Lit("m1", frozenset({("p",), ("r",)})), Stats(literals={"m1": CostEstimate({("p",): 2.0, ("r",): 3.0}, 20.0, 2.0)}))
+    assert (est.total_card, est.time, est.objects) == (5.0, 20.0, 2.0)
+    real = hand(spark, "m1").df.groupBy(F.array_join("tau", ",").alias("tau")).agg(F.count("*").alias("actual"))
+    rows = spark.createDataFrame([(",".join(t), v) for t, v in est.card.items()], "tau string, expected double")
+    return rows.join(real, "tau").withColumn("q_error", F.greatest(F.col("expected") / F.col("actual"), F.col("actual") / F.col("expected")))
+
+
+# A top ten by each bag function.
+
+_G_SQL = {"min": "least(e.s, h.s)", "max": "greatest(e.s, h.s)", "avg": "(e.s + h.s) / 2", "sum": "e.s + h.s", "median": "(e.s + h.s) / 2", "mid2": "(e.s + h.s) / 2", "max*0.5": "0.5 * greatest(e.s, h.s)", "min*0.5": "0.5 * least(e.s, h.s)", "2^max": "pow(2.0, greatest(e.s, h.s))", "count": "2.0", "const1": "1.0"}
+
+
+def w18(spark, sf, g):
+    e = X.Relation(B.REGISTRY[g], ("E", "H"), X.Best(10, ("E", "H"), B.REGISTRY[g], X.Join("union", X.Rank("E", None, ("E",)), X.Rank("H", None, ("H",)))))
+    plan = optimize(e, context=Context(databases={"E": "documents", "H": "documents"}))
+    return to_frame(runtime(spark, doc_engines(spark, sf)).run(plan.expr)).select("o_id", F.round("score", 6).alias("score"))
+
+
+for _g, _s in _G_SQL.items():
+    query(f"w18_best_by_{_g.replace('*', '_times_').replace('^', '_pow_').replace('.', '')}", docs_sql() + f"SELECT o_id, round({_s}, 6) AS score FROM e JOIN h USING (o_id) ORDER BY round({_s}, 9) DESC, o_id LIMIT 10")(partial(w18, g=_g))
+
+
+# One source cut by a bound; the economy of early stops.
+
+_W19 = ORDERS_SQL + "SELECT o_id, round(s, 9) AS score FROM p WHERE s >= 0.9"
+query("w19_naive", _W19)(lambda spark, sf: fractions(order_engines(spark, sf)["P"]).where("score >= 0.9").select("o_id", F.round("score", 9).alias("score")))
+query("w19_staged", _W19)(lambda spark, sf: filters.filter_rank(prepared(order_engines(spark, sf)["P"], 1000), 0.9)[0].select("o_id", F.round("score", 9).alias("score")))
+
+
+def w20(spark, sf, way, n=50, pair="PD", g=B.AVG, page=1000):
+    e = order_engines(spark, sf)
+    a, b = e[pair[0]], e[pair[1]]
+    if way == "naive":
+        out = filters.naive_join_topn(fractions(a), fractions(b), g, n)
+    elif way == "inverted":
+        out = filters.inverted_topn(fractions(a), fractions(b), g, n, best=(1.0, 1.0))
+    elif way == "shared":
+        left, right = X.Rank(pair[0], None, (pair[0],)), X.Rank(pair[1], None, (pair[1],))
+        out = to_frame(runtime(spark, e).run(X.Relation(g, tau(*pair), X.Best(n, tau(*pair), g, X.SharedScan(left, right)))))
+    else:
+        out, _ = filters.filter_join_topn(prepared(a, page), prepared(b, page), g, n)
+    return out.select("o_id", "score")
+
+
+for _n in (5, 50, 500):
+    for _w in ("naive", "filter", "inverted"):
+        query(f"w20_avg_{_n}_{_w}", ORDERS_SQL + f"SELECT o_id, round((p.s + d.s) / 2, 9) AS score FROM p JOIN d USING (o_id) ORDER BY score DESC, o_id LIMIT {_n}")(partial(w20, way=_w, n=_n))
+query("w20_avg_50_shared", SQL["w20_avg_50_naive"])(partial(w20, way="shared"))
+query("w20_min_50_filter", ORDERS_SQL + "SELECT o_id, round(least(p.s, d.s), 9) AS score FROM p JOIN d USING (o_id) ORDER BY score DESC, o_id LIMIT 50")(partial(w20, way="filter", g=B.MIN))
+query("w20_correlated_filter", ORDERS_SQL + "SELECT o_id, round((n.s + p.s) / 2, 9) AS score FROM p JOIN n USING (o_id) ORDER BY score DESC, o_id LIMIT 50")(lambda spark, sf: filters.filter_join_topn(prepared(order_engines(spark, sf)["P"], 1000), filters.prepare(order_engines(spark, sf)["N"].rank().withColumn("score", F.col("score") / 100), 1000), B.AVG, 50)[0].select("o_id", "score"))
+
+
+def economy(spark, sf, n=(5, 50, 500), pages=(100, 1000)) -> list[tuple]:
+    """Fetches, tuples and seconds of naive and early-stopping plans, with their ratios."""
+    out = []
+    e = order_engines(spark, sf)
+    for pair, g, lb in (("PD", B.AVG, None), ("PD", B.MIN, 0.8), ("PN", B.AVG, None)):
+        for page in pages:
+            a, b = prepared(e[pair[0]], page), prepared(e[pair[1]], page)
+            naive = filters.naive_metrics(a, b)
+            began = time.time()
+            filters.naive_join_topn(fractions(e[pair[0]]), fractions(e[pair[1]]), g, 50).count()
+            naive.seconds = time.time() - began
+            for k in n if lb is None else (0,):
+                found, m = filters.filter_join_topn(a, b, g, k) if lb is None else filters.filter_join_value(a, b, g, lb)
+                ratio = compare(naive, m)
+                out.append((f"{pair} {g.name} {'n=' + str(k) if lb is None else '>=' + str(lb)}", page, naive.fetches, m.fetches, naive.tuples, m.tuples, round(naive.seconds, 3), round(m.seconds, 3), round(ratio["fetches"], 3), round(ratio["tuples"], 3)))
+    return out
+
+
+@query("w20_economy")
+def w20_economy(spark, sf):
+    return spark.createDataFrame(economy(spark, sf, (5, 50), (1000,)), "workload string, page int, naive_fetches long, fetches long, naive_tuples long, tuples long, naive_seconds double, seconds double, fetch_ratio double, tuple_ratio double")
+
+
+@query("w3_calls", "SELECT 'q3' AS workload, 6 AS naive_calls, 2 AS shared_calls, 3.0::DOUBLE AS ratio")
+def w3_calls(spark, sf):
+    e = w3_expr()
+    naive, shared = QueryGraph.from_expr(e).leaf_calls(), QueryGraph.from_expr(e, "leaves").leaf_calls()
+    return spark.createDataFrame([("q3", naive, shared, naive / shared)], "workload string, naive_calls int, shared_calls int, ratio double")
+
+
+# Many query objects at once.
+
+_W21 = """WITH v AS (SELECT vec_id, embedding::DOUBLE[] AS e FROM embeddings), s AS (SELECT q.vec_id AS q_id, v.vec_id AS o_id, round(50.0 * (1.0 + list_dot_product(q.e, v.e) / (sqrt(list_dot_product(q.e, q.e)) * sqrt(list_dot_product(v.e, v.e)))), 6) / 100 AS score FROM v q, v WHERE q.vec_id < 20)
+SELECT CAST(q_id AS VARCHAR) AS q_id, o_id, round(score, 9) AS score FROM s QUALIFY row_number() OVER (PARTITION BY q_id ORDER BY score DESC, o_id) <= 5"""
+
+
+@query("w21_batch_of_queries", _W21)
+def w21(spark, sf):
+    """A checked, bounded block of queries is sent to the scan of the database; the best of each query are kept on the way."""
+    d = table(spark, sf, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("e"))
+    block = d.where("vec_id < 20").select(F.col("vec_id").cast("string").alias("q_id"), F.col("e").alias("qe")).limit(1000)
+    pairs = d.join(F.broadcast(block))
+    s = F.round(50.0 * (1.0 + S._dot(F.col("qe"), F.col("e")) / (F.sqrt(S._dot(F.col("qe"), F.col("qe"))) * F.sqrt(S._dot(F.col("e"), F.col("e"))))), 6)
+    return relational.top_n(pairs.select("q_id", F.col("vec_id").alias("o_id"), F.round(s / 100, 9).alias("score")), 5, per="q_id")
+
+
+@query("w22_estimates")
+def w22(spark, sf):
+    """Estimated against real rows for the workloads' joins."""
+    e = doc_engines(spark, sf)
+    n = e["E"].db.count()
+    s = Stats(sizes={k: n for k in "EHIA"})
+    rows = []
+    rt = runtime(spark, e)
+    for name, x in (("q1 join", X.Join("union", X.Rank("E", None, ("E",)), X.Rank("I", 60, ("I",)))), ("q3 join", X.Join("union", X.Rank("E", 20, ("E",)), X.Rank("H", 20, ("H",)))), ("q3 merge", X.Merge(X.Rank("E", 20, ("x",)), X.Rank("H", 20, ("x",)))), ("q3 subtract", X.Subtract(X.Rank("E", 20, ("E",)), X.Rank("I", 20, ("I",)))), ("q2 select", X.Select(X.BagPred(B.MIN, ">=", 0.6), X.Join("union", X.Rank("E", None, ("E",)), X.Rank("I", None, ("I",)))))):
+        est, real = estimate(x, s).total_card, rt.run(x).df.count()
+        rows.append((name, float(est), real, round(q_error(est, real), 6)))
+    return spark.createDataFrame(rows, "workload string, est_rows double, real_rows long, q_error double")
+
+
+@query("w24_star_schema", ORDERS_SQL + """SELECT n_name, count(*) AS n_orders, round(sum(rev), 2) AS revenue, round(max(score), 9) AS best FROM (SELECT o.o_orderkey, o.o_custkey, round((p.s + d.s) / 2, 9) AS score FROM p JOIN d USING (o_id) JOIN orders o ON o.o_orderkey = o_id ORDER BY score DESC, o_orderkey LIMIT 200) t
+JOIN customer ON c_custkey = o_custkey JOIN nation ON n_nationkey = c_nationkey JOIN (SELECT l_orderkey, sum(l_extendedprice * (1 - l_discount)) AS rev FROM lineitem GROUP BY l_orderkey) l ON l_orderkey = o_orderkey GROUP BY n_name""")
+def w24(spark, sf):
+    """Found orders joined with customers, nations and line items."""
+    best = w20(spark, sf, "inverted", 200)
+    o, c, n, li = (table(spark, sf, t) for t in ("orders", "customer", "nation", "lineitem"))
+    found = best.join(o.select(F.col("o_orderkey").alias("o_id"), "o_custkey"), "o_id")
+    revenue = li.join(F.broadcast(found.select(F.col("o_id").alias("l_orderkey"))), "l_orderkey", "left_semi").groupBy("l_orderkey").agg(F.sum(F.col("l_extendedprice") * (1 - F.col("l_discount"))).alias("rev"))
+    return found.join(c, found["o_custkey"] == c["c_custkey"]).join(F.broadcast(n), F.col("n_nationkey") == F.col("c_nationkey")).join(revenue, F.col("l_orderkey") == F.col("o_id")).groupBy("n_name").agg(F.count("*").alias("n_orders"), F.round(F.sum("rev"), 2).alias("revenue"), F.round(F.max("score"), 9).alias("best"))
+
+
+@query("c10_precision", docs_sql() + f"SELECT count(quality) AS labelled, coalesce(sum(quality), 0)::BIGINT AS relevant, round(sum(quality) / count(quality), 6) AS precision FROM {top_sql('e', 50)} e LEFT JOIN labels ON doc_id = o_id")
+def c10(spark, sf):
+    return precision_at_k(doc_engines(spark, sf)["E"].rank(), table(spark, sf, "labels").select("doc_id", "quality"), 50)
+
+
+@query("c3_selection_costs")
+def c3(spark, sf):
+    r, p = X.Rank("P", None, ("P",)), _RECENT
+    s = Stats(sizes={"P": table(spark, sf, "orders").count()}, selectivity={repr(p): 0.2})
+    costs = selection_costs(p, r, s, stops_early=True)
+    best = choose_selection_strategy(p, r, s, stops_early=True)
+    return spark.createDataFrame([(k, float(v), k == best) for k, v in costs.items()], "way string, cost double, chosen boolean")
+
+
+@query("b3_order_of_operations")
+def b3(spark, sf):
+    """Top-n after a join, or before and after: seconds, rows in, recall."""
+    e = vec_engines(spark, sf)
+    rows, exact = [], None
+    for name, k in (("after", None), ("before and after", 5), ("before and after, wide", 100)):
+        began = time.time()
+        out = filters.naive_join_topn(fractions(e["L"], k), fractions(e["U"], k), B.MIN, 5).persist()
+        out.count()
+        exact = exact or out
+        rows.append((name, k or -1, time.time() - began, recall_at(exact, out)))
+    return spark.createDataFrame(rows, "form string, limit int, seconds double, recall double")
+
+
+def queries() -> dict[str, Query]:
+    from simspark import surface
+
+    return QUERIES | surface.QUERIES
+
+
+def oracle_sql() -> dict[str, str]:
+    from simspark import surface
+
+    return SQL | surface.SQL
