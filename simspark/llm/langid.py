@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 from simspark.llm import textbytes as T
 from simspark.llm._io import column
 
-PER_LANGUAGE, LANDMARKS, VOCABULARY, RIDGE = 300, 128, 12_000, 1e-2
+PER_LANGUAGE, LANDMARKS, VOCABULARY, RIDGE, LANGUAGES = 300, 128, 12_000, 1e-2, 1000
 _BASE = (0, 1 << 8, (1 << 8) + (1 << 16))
 CODES = _BASE[2] + (1 << 24)
 
@@ -111,9 +111,16 @@ def _fold(doc_id):
 def train(docs: DataFrame, per_language: int = PER_LANGUAGE) -> KernelModel | None:
     """A model from labelled rows that are not held out; at most ``per_language`` of each language."""
     known = docs.where(F.col("lang").isNotNull() & F.col("doc_id").isNotNull() & (_fold(F.col("doc_id")) != 0) & F.col("text").rlike(r"\p{L}"))
+    counts = {r["lang"]: r["count"] for r in known.groupBy("lang").count().limit(LANGUAGES + 1).collect()}
+    if len(counts) > LANGUAGES:
+        raise ValueError(f"more than {LANGUAGES} languages")
+    if not counts:
+        return None
+    # a hash draws about twice what is wanted, so that ranking moves few rows, and ids without text
+    chance = F.coalesce(*[F.when(F.col("lang") == k, F.lit(2.0 * per_language / n + 20.0 / n)) for k, n in counts.items()])
+    drawn = known.select("doc_id", "lang").where(F.shiftrightunsigned(F.xxhash64("doc_id"), 11) / float(1 << 53) < chance)
     w = Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id")
-    # ids first, so that ranking shuffles no text
-    some = known.select("doc_id", "lang").withColumn("rn", F.row_number().over(w)).where(F.col("rn") <= per_language).select(F.col("doc_id").alias("id"), F.col("lang").alias("own"))
+    some = drawn.withColumn("rn", F.row_number().over(w)).where(F.col("rn") <= per_language).select(F.col("doc_id").alias("id"), F.col("lang").alias("own"))
     rows = known.select("doc_id", "text", "lang").join(F.broadcast(some), (F.col("doc_id") == F.col("id")) & (F.col("lang") == F.col("own"))).select("doc_id", "text", "lang").collect()
     if not rows:
         return None

@@ -144,8 +144,11 @@ def train(docs: DataFrame, labels: DataFrame, per_class: int = TRAIN_PER_CLASS)
     share = {r["y"]: r["count"] for r in known.groupBy("y").count().collect()}
     if len(share) < 2:
         return float(next(iter(share), 1))
+    # a hash draws about twice what is wanted, so that ranking moves few rows
+    chance = F.when(F.col("y") == 1, F.lit((2.0 * per_class + 20) / share[1])).otherwise(F.lit((2.0 * per_class + 20) / share[0]))
+    drawn = known.where(F.shiftrightunsigned(F.xxhash64("doc_id"), 11) / float(1 << 53) < chance)
     w = Window.partitionBy("y").orderBy(F.xxhash64("doc_id"), "doc_id")
-    some = known.withColumn("rn", F.row_number().over(w)).where(F.col("rn") <= per_class).select(F.col("doc_id").alias("id"), "y")
+    some = drawn.withColumn("rn", F.row_number().over(w)).where(F.col("rn") <= per_class).select(F.col("doc_id").alias("id"), "y")
     rows = docs.select("doc_id", F.col("text").cast("string").alias("text")).join(F.broadcast(some), F.col("doc_id") == F.col("id")).select("doc_id", "text", "y").dropDuplicates(["doc_id"]).collect()
     rows.sort(key=lambda r: r["doc_id"])
     y = np.array([r["y"] for r in rows], np.float32)
