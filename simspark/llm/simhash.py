@@ -69,14 +69,15 @@ def _majority(h: np.ndarray, whose: np.ndarray, place: np.ndarray, many: np.ndar
 
 
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 3) -> DataFrame:
-    """(doc_id, fp): fp holds the 64 bits as a signed long."""
-    src = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text"))
+    """(doc_id, fp, h): fp holds the 64 bits as a signed long, h is a hash that tells texts of one id apart."""
+    text = F.col(text_col).cast("string")
+    src = docs.select(F.col(id_col).alias("doc_id"), text.alias("text"), F.xxhash64(text).alias("h"))
     kind = src.schema["doc_id"].dataType
     from pyspark.sql.pandas.types import to_arrow_type
 
-    schema = pa.schema([("doc_id", to_arrow_type(kind)), ("fp", pa.int64())])
-    work = lambda b: [{"doc_id": column(b, "doc_id"), "fp": fingerprint_array(column(b, "text"), shingle).view(np.int64)}]
-    return src.mapInArrow(batches(work, schema), f"doc_id {kind.simpleString()}, fp bigint")
+    schema = pa.schema([("doc_id", to_arrow_type(kind)), ("fp", pa.int64()), ("h", pa.int64())])
+    work = lambda b: [{"doc_id": column(b, "doc_id"), "fp": fingerprint_array(column(b, "text"), shingle).view(np.int64), "h": column(b, "h")}]
+    return src.mapInArrow(batches(work, schema), f"doc_id {kind.simpleString()}, fp bigint, h bigint")
 
 
 def _popcount(x: np.ndarray) -> np.ndarray:
@@ -190,7 +191,10 @@ def links(prints: DataFrame, budget: int = 3, split: int = 20_000) -> DataFrame:
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 3, budget: int = 3, split: int = 20_000) -> DataFrame:
-    """(doc_id, fp, component_id): the least id that is reachable over links, for every row."""
+    """(doc_id, fp, h, root, component_id): the least id that is reachable over links, for every row.
+
+    ``root`` names the component by its least fingerprint, also where all its ids are null.
+    """
     rows = shared_table(fingerprints(docs, id_col, text_col, shingle), "prints")
     each = rows.groupBy("fp").agg(F.min("doc_id").alias("least_id"))
     tied = connected(links(each, budget, split))
@@ -198,21 +202,31 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     rooted = shared_table(rooted, "roots")
     inside = rooted.join(tied.select(F.col("b").alias("root")).distinct(), "root", "left_semi")
     best = inside.groupBy("root").agg(F.min("least_id").alias("best"))
-    settled = rooted.join(best, "root", "left").select("fp", F.coalesce("best", "least_id").alias("component_id"))
-    return rows.join(settled, "fp", "left").select("doc_id", "fp", "component_id")
+    settled = rooted.join(best, "root", "left").select("fp", "root", F.coalesce("best", "least_id").alias("component_id"))
+    return rows.join(settled, "fp", "left").select("doc_id", "fp", "h", "root", "component_id")
 
 
 def one_of_each(docs: DataFrame, budget: int = 3) -> DataFrame:
-    """The rows of ``docs`` whose doc_id is the least of its component; of rows that repeat an id, one."""
+    """One row of ``docs`` for each component: one with the component's least doc_id.
+
+    What goes is sent as (id, text hash) pairs, not what stays.  Of rows that repeat an id inside a component,
+    the one with the least text hash stays; of wholly repeated rows, any one.
+    """
     found = shared_table(near_duplicates(docs, budget=budget), "components")
-    gone = found.where(~F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("gone")).distinct()
-    kept = docs.join(gone, docs["doc_id"].eqNullSafe(gone["gone"]), "left_anti")
-    again = found.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).groupBy("doc_id").count().where("count > 1").select(F.col("doc_id").alias("again"))
-    again = shared_table(again, "again")
+    first = found.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).groupBy("root").agg(F.min("h").alias("first"))
+    staying = F.col("doc_id").eqNullSafe(F.col("component_id")) & (F.col("h") == F.col("first"))
+    judged = shared_table(found.join(first, "root").groupBy("doc_id", "h").agg(F.max(staying).alias("stays"), F.count("*").alias("n")), "judged")
+    text_hash = F.xxhash64(docs["text"].cast("string"))
+
+    def same(t: DataFrame):
+        return docs["doc_id"].eqNullSafe(t["id"]) & (text_hash == t["th"])
+
+    pick = lambda where: judged.where(where).select(F.col("doc_id").alias("id"), F.col("h").alias("th"))
+    gone, again = pick("not stays"), pick("stays and n > 1")
+    kept = docs.join(gone, same(gone), "left_anti")
     if again.isEmpty():
         return kept
-    same = kept["doc_id"].eqNullSafe(again["again"])
-    return kept.join(again, same, "left_anti").unionByName(kept.join(again, same, "left_semi").dropDuplicates(["doc_id"]))
+    return kept.join(again, same(again), "left_anti").unionByName(docs.join(again, same(again), "left_semi").dropDuplicates(["doc_id", "text"]))
 
 
 def as_query(docs: DataFrame) -> DataFrame:

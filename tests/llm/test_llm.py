@@ -1,0 +1,319 @@
+"""Every operator against a plain version on a fixture of odd rows and on a given table."""
+
+import hashlib
+import random
+import zlib
+
+import numpy as np
+import pyarrow as pa
+import pytest
+from pyspark.sql import functions as F
+
+from tests.llm import plain
+
+SF = "/root/testdata/sf0.001"
+SCHEMA = "doc_id bigint, text string, lang string, source string, n_chars bigint, n_lines int, fp int, size string, quality_score string"
+
+
+def rows_of(texts):
+    return [(None if i == 3 else i % 40 if i > 60 else i, t, ["en", "de", None][i % 3], [None, "b", "a", "z"][i % 4], len(t or ""), 1, 2, "x", "y") for i, t in enumerate(texts)]
+
+
+@pytest.fixture(scope="session")
+def odd_texts():
+    rng = random.Random(2)
+    words = "the of and thing attion mail line zwei drei ÄÖ ñandú éa WORD 日本 🙂 x!! a,b".split()
+    make = lambda n: " ".join(rng.choice(words) for _ in range(n))
+    base = make(300)
+    near = [" ".join(w if rng.random() > 0.01 else "zzz" for w in base.split(" ")) for _ in range(12)]
+    out = [None, "", " \t\n\x0b ", "a", "a b", "\n\n", base, base, make(20000), "ends\n", "Shared Line\nown 1", "one\x85two　three", "x" * 5000, "aaaa " * 200]
+    out += ["  SHARED line \nown %d\n\nplain" % i for i in range(15)] + near
+    out += ["write a.b@c.de.f_d@e.f, 4111 1111 1111 1111 or +49 (30) 1234-5678, host 10.0.0.255 10.0.0.256 1.2.3.4.5 éa@b.co", "+1 2", "1.2.3.4@x.y 4111111111111112"]
+    return out + [make(rng.randint(1, 60)) for _ in range(30)] + [base]
+
+
+@pytest.fixture(scope="session")
+def odd(spark, odd_texts):
+    return spark.createDataFrame(rows_of(odd_texts), SCHEMA).repartition(3).cache()
+
+
+@pytest.fixture(scope="session")
+def none(spark):
+    return spark.createDataFrame([], SCHEMA)
+
+
+def pairs(df):
+    return sorted(map(repr, (tuple(r) for r in df.collect())))
+
+
+def by_text(docs, found, cols):
+    """Results in the order of their rows, matched by id where ids are distinct."""
+    return {r["doc_id"]: tuple(r[c] for c in cols) for r in found.collect()}
+
+
+def test_hash_is_xxh64():
+    import xxhash
+
+    from simspark.llm import textbytes as T
+
+    rng = random.Random(1)
+    parts = [bytes(rng.randrange(256) for _ in range(n)) for n in [*range(70), 100, 1000] for _ in range(3)]
+    ends = np.cumsum([len(p) for p in parts])
+    buf = np.frombuffer(b"".join(parts), np.uint8)
+    assert T.xxh64(buf, ends - [len(p) for p in parts], ends).tolist() == [xxhash.xxh64_intdigest(p, 42) for p in parts]
+
+
+def test_pii(odd, odd_texts, none):
+    from simspark.llm import pii
+
+    got = sorted(((r["doc_id"] is None, r["doc_id"] or 0, r["base_sha256"], r["spans"]) for r in pii.as_query(odd).collect()))
+    exp = sorted((r[0] is None, r[0] or 0, hashlib.sha256(",".join(plain.spans(r[1])).encode()).hexdigest(), ",".join(plain.spans(r[1]))) for r in rows_of(odd_texts))
+    assert got == exp
+    assert pii.as_query(none).count() == 0
+
+
+def test_pii_terms_that_reveal(spark):
+    from simspark.llm import pii
+
+    rng = random.Random(3)
+    words = ["w%d" % i for i in range(300)]
+    line = lambda: " ".join(rng.choice(words) for _ in range(8))
+    docs = [(i, f"{line()}\n{line()} Mailbox user{i}@x.org {line()}") for i in range(20)] + [(100 + i, "\n".join(line() for _ in range(4)) + ("\nplain common" if i % 2 else "")) for i in range(200)]
+    out = {r["doc_id"]: r for r in pii.sanitised(spark.createDataFrame(docs, "doc_id bigint, text string")).collect()}
+    for i in range(20):
+        text = docs[i][1]
+        at = text.index("Mailbox")
+        assert f"term:{at}:{at + 7}" in out[i]["spans"] and out[i]["spans"].startswith(",".join(plain.spans(text)))
+        assert "Mailbox" not in out[i]["clean_text"] and "[email]" in out[i]["clean_text"] and "@" not in out[i]["clean_text"]
+    assert all(out[100 + i]["spans"] == "" and out[100 + i]["clean_text"] == docs[20 + i][1] for i in range(200))
+
+
+def test_mixing(spark, odd, none):
+    from simspark.llm import mixing
+
+    assert mixing.targets([100, 100, 100], [1, 2, 3]) == pytest.approx([50, 100, 150])
+    assert mixing.targets([10, 500, 490], [1, 2, 3]) == pytest.approx([30, 388, 582])
+    got = mixing.as_query(odd).collect()
+    assert len(got) == odd.count() and all(r["taken"] <= 3 * r["size"] for r in got)
+    per = {}
+    for r in got:
+        per.setdefault(r["target"], [0, r["source_size"]])[0] += r["taken"]
+    assert all(abs(t - k) <= 1 for t, (k, _) in per.items())
+    assert pairs(mixing.as_query(odd)) == pairs(mixing.as_query(odd.repartition(5)))
+    assert mixing.as_query(none).count() == 0
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    taken = {r["doc_id"]: r["taken"] for r in mixing.as_query(docs).collect()}
+    texts = {}
+    for r in mixing.mixed_documents(docs).collect():
+        texts.setdefault(r["doc_id"], []).append(r["text"])
+    assert {k: sum(len(plain.WORD.findall(t)) for t in v) for k, v in texts.items()} == {k: v for k, v in taken.items() if v}
+
+
+def test_permutation_is_one(spark):
+    from simspark.llm import mixing
+
+    for n in (1, 2, 7, 100):
+        got = [r[0] for r in spark.range(n).select(mixing._permuted(F.col("id"), F.lit(n).cast("long"), F.lit(5).cast("long"))).collect()]
+        assert sorted(got) == list(range(n))
+
+
+def test_sharding(spark, odd, odd_texts, none):
+    from simspark.llm import sharding
+
+    got = sharding.as_query(odd).collect()
+    assert len(got) == len(odd_texts)
+    exp = sorted((len((t or "").encode()) + 1, zlib.crc32((t or "").encode())) for t in odd_texts)
+    assert sorted((r["size"], r["text_crc32"]) for r in got) == exp
+    for docs in (odd, spark.read.parquet(f"{SF}/documents.parquet")):
+        rows = sharding.as_query(docs).collect()
+        sums = {}
+        for r in rows:
+            sums.setdefault(r["shard"], []).append(r)
+        assert all(sorted(r["slot"] for r in v) == list(range(len(v))) for v in sums.values())
+        most = max(r["size"] for r in rows)
+        total = sum(r["size"] for r in rows)
+        assert all(abs(sum(r["size"] for r in v) - total / 8) <= most + total / 8 / 50 for v in sums.values())
+    assert sharding.as_query(none).count() == 0
+    big = spark.createDataFrame([(i, "same text") for i in range(5000)], "doc_id bigint, text string")
+    counts = [r["count"] for r in sharding.as_query(big).groupBy("shard").count().collect()]
+    assert len(counts) == 8 and max(counts) - min(counts) <= 1
+
+
+def test_quality(spark, odd, none):
+    from simspark.llm import quality
+
+    labels = spark.createDataFrame([(i, i % 2, 0) for i in range(50)] + [(None, 1, 0), (3, None, 0)], "doc_id bigint, quality int, toxic int")
+    got = quality.as_query(odd, labels).collect()
+    assert len(got) == odd.count() and all(0 <= r["score"] <= 1 and r["predicted"] == (r["score"] >= 0.5) for r in got)
+    assert quality.as_query(none, labels).count() == 0
+    assert {r["score"] for r in quality.as_query(odd, labels.limit(0)).collect()} == {1.0}
+    sf = "/root/testdata/sf0.01"
+    lab = spark.read.parquet(f"{sf}/labels.parquet")
+    rows = quality.as_query(spark.read.parquet(f"{sf}/documents.parquet"), lab).join(lab, "doc_id").where("held_out").collect()
+    assert np.mean([r["predicted"] == r["quality"] for r in rows]) >= 0.95
+
+
+def test_attention_gradient():
+    """Training raises the likelihood of separable bags, and attention finds the telling passage."""
+    from simspark.llm.quality import PASSAGE, Attention
+
+    rng = random.Random(5)
+    clean = lambda: " ".join(rng.choice(["alpha", "beta", "gamma", "delta"]) for _ in range(PASSAGE))
+    texts = [" ".join([clean(), clean() if i % 2 else "%%% ### $$$ " * (PASSAGE // 3), clean()]) for i in range(80)]
+    y = np.array([i % 2 for i in range(80)], np.float32)
+    m = Attention().fit(texts, y, np.ones(80, np.float32))
+    assert (((m.score(pa.array(texts)) >= 0.5) == (y == 1)).mean()) == 1
+
+
+def test_langid(spark, odd, none):
+    from simspark.llm import langid
+
+    got = langid.as_query(odd).collect()
+    assert len(got) == odd.count() and all(0 <= r["score"] <= 1 for r in got)
+    assert sum(r["lang_pred"] == "und" for r in got) >= 3
+    assert langid.as_query(none).count() == 0
+    assert {r["lang_pred"] for r in langid.as_query(odd.withColumn("lang", F.lit(None).cast("string"))).collect()} == {"und"}
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    rows = langid.as_query(docs).join(docs.select("doc_id", "lang"), "doc_id").where("held_out").collect()
+    assert np.mean([r["lang_pred"] == r["lang"] for r in rows]) >= 0.97
+
+
+def test_rules(odd, odd_texts, none):
+    from simspark.llm import rules
+
+    cols = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"]
+    got = sorted((str(r["doc_id"]), *[r[c] for c in cols]) for r in rules.as_query(odd).collect())
+    assert got == sorted((str(r[0]), *plain.rule_measures(r[1])) for r in rows_of(odd_texts))
+    assert rules.as_query(none).count() == 0
+
+
+def test_line_dedup(spark, odd, odd_texts, none):
+    from simspark.llm import linededup
+
+    got = sorted((str(r["doc_id"]), r["n_lines"], r["n_dropped"], r["kept_sha256"]) for r in linededup.as_query(odd).collect())
+    assert got == sorted((str(r[0]), *k) for r, k in zip(rows_of(odd_texts), plain.kept_lines(odd_texts), strict=True))
+    assert linededup.as_query(none).count() == 0
+    assert set(linededup.dedup_lines(odd).columns) >= {"doc_id", "text", "fp", "size", "n_lines", "n_dropped"}
+    # several passes over groups of shards give the same
+    docs = odd.select("doc_id", "text")
+    many = linededup.dedup_lines(docs, min_docs=2, digest=True).select("doc_id", "n_dropped", "kept_sha256")
+    few = linededup.dedup_lines(docs, min_docs=2, pass_keys=2, digest=True).select("doc_id", "n_dropped", "kept_sha256")
+    assert pairs(many) == pairs(few)
+
+
+def test_perfect_hash():
+    from simspark.llm.linededup import LineIndex, PerfectHash
+
+    keys = np.random.default_rng(1).integers(0, 1 << 63, 50_000, dtype=np.uint64)
+    keys = np.unique(keys)
+    assert sorted(PerfectHash(keys)(keys)) == list(range(len(keys)))
+    other = np.setdiff1d(np.random.default_rng(2).integers(0, 1 << 63, 50_000, dtype=np.uint64), keys)
+    shard = (keys >> np.uint64(61)).astype(int)
+    index = LineIndex({k: (keys[shard == k], np.arange((shard == k).sum()) + 10) for k in np.unique(shard)}, 3)
+    assert (index.counts(keys) >= 10).all() and (index.counts(other) == 0).all()
+
+
+def test_bpe(odd, odd_texts, none):
+    from tokenizers import Tokenizer
+
+    from simspark.llm import bpe
+
+    t = Tokenizer.from_file(bpe.default_path())
+    more = ["<|endoftext|>x <|startoftext|>", "a\0<|endoftext|>", "ΑΣ ΣΑΣ", "it's I'LL 'S", "ab" * 3000, "éé é", "<|EndOfText|>"]
+    for text, (raw, n, shown) in zip(more, bpe.coder(bpe.default_path()).encode(more), strict=True):
+        ids = t.encode(text, add_special_tokens=False).ids
+        assert np.frombuffer(raw, "<u4").tolist() == ids and n == len(ids) and shown == t.decode(ids, skip_special_tokens=False)
+    got = sorted((str(r["doc_id"]), r["n_tokens"], r["ids_sha256"], r["decoded_sha256"]) for r in bpe.as_query(odd).collect())
+    exp = []
+    for r in rows_of(odd_texts):
+        ids = t.encode(r[1] or "", add_special_tokens=False).ids
+        exp.append((str(r[0]), len(ids), hashlib.sha256(np.array(ids, "<u4").tobytes()).hexdigest(), hashlib.sha256(t.decode(ids, skip_special_tokens=False).encode()).hexdigest()))
+    assert got == sorted(exp)
+    assert bpe.as_query(none).count() == 0
+    one = odd.where("doc_id = 6").select("doc_id", "text")
+    assert bpe.decode(bpe.encode(one)).first()["text"] == t.decode(t.encode(one.first()["text"], add_special_tokens=False).ids)
+
+
+def test_ann(spark):
+    from simspark.llm import ann
+
+    rng = np.random.default_rng(3)
+    v = rng.standard_normal((3000, 16)).astype(np.float32)
+    v[100:400] = v[100]  # a large group of equal vectors
+    v[700] = v[0] * 2
+    rows = [(i, [float(x) for x in v[i]]) for i in range(3000)]
+    rows[50] = (50, None)
+    rows[51], rows[52], rows[53], rows[54] = (51, []), (52, [0.0] * 16), (53, [float("nan")] * 16), (54, [None, *rows[54][1][1:]])
+    rows += [(None, rows[0][1]), rows[10], (9000, [1.0, 2.0, 3.0]), (9050, [1.0, 2.0, 2.9])]
+    df = spark.createDataFrame(rows, "vec_id bigint, embedding array<float>")
+    got = {}
+    for r in ann.nearest(df).collect():
+        got.setdefault(r["query_id"], []).append((r["rank"], r["vec_id"], r["score"]))
+    u = v.astype(np.float64) / np.linalg.norm(v.astype(np.float64), axis=1, keepdims=True)
+    ok = np.array([i for i in range(3000) if not 50 <= i <= 54])
+    hits = 0
+    queries = [int(i) for i in ok if i % 50 == 0]
+    for q in queries:
+        s = np.round(u[ok] @ u[q], 12)
+        best = [int(ok[k]) for k in np.lexsort((ok, -s)) if ok[k] != q][:5]
+        found = [c for _, c, _ in sorted(got[q])]
+        hits += len({*found} & {*best})
+        assert all(abs(sc - u[c] @ u[q]) < 1e-9 for _, c, sc in got[q])
+    assert hits / (5 * len(queries)) >= 0.9
+    assert [c for _, c, _ in sorted(got[100])] == [101, 102, 103, 104, 105]
+    assert got[9050] == [(1, 9000, pytest.approx(got[9050][0][2]))] and 50 not in got
+    assert ann.nearest(df.limit(0)).count() == 0
+
+
+def test_simhash(spark, odd, odd_texts, none):
+    from simspark.llm import simhash
+
+    prints = [plain.fingerprint(t) for t in odd_texts]
+    root = plain.components(prints)
+    ids = [r[0] for r in rows_of(odd_texts)]
+    best = {}
+    for k, i in zip(root, ids, strict=True):
+        if i is not None:
+            best[k] = min(best.get(k, i), i)
+    exp = sorted((str(i), f"{p:016x}", str(best.get(k))) for i, p, k in zip(ids, prints, root, strict=True))
+    for split in (20_000, 3):
+        got = sorted((str(r["doc_id"]), f"{r['fp'] & (1 << 64) - 1:016x}", str(r["component_id"])) for r in simhash.near_duplicates(odd, split=split).collect())
+        assert got == exp, split
+    assert simhash.as_query(none).count() == 0
+    kept = [r["doc_id"] for r in simhash.one_of_each(odd).collect()]
+    assert len(kept) == len(set(root)) and {i for i in kept if i is not None} == set(best.values())
+
+
+def test_trie_finds_all_pairs():
+    from simspark.llm.simhash import trie_links
+
+    rng = np.random.default_rng(4)
+    centre = rng.integers(0, 1 << 63, 40, dtype=np.uint64)
+    keys = np.unique(np.concatenate([c ^ (np.uint64(1) << rng.integers(0, 64, 60).astype(np.uint64)) ^ (np.uint64(1) << rng.integers(0, 64, 60).astype(np.uint64)) for c in centre]))
+    whole = np.array([[0, len(keys)]])
+    got = {(min(a, b), max(a, b)) for i, j in trie_links(keys, [(whole, whole)], 3, 0) for a, b in zip(i.tolist(), j.tolist(), strict=True)}
+    dist = np.bitwise_count(keys[:, None] ^ keys[None, :])
+    assert got == {(a, b) for a, b in zip(*np.nonzero(dist <= 3), strict=True) if a < b}
+
+
+def test_components(spark):
+    from simspark.llm.components import connected
+
+    edges = [(i, i + 1) for i in range(60)] + [(100, k) for k in range(101, 140)] + [(5, 5), (200, 201), (201, 200)]
+    got = {r["a"]: r["b"] for r in connected(spark.createDataFrame(edges, "a bigint, b bigint")).collect()}
+    assert got == {**dict.fromkeys(range(1, 61), 0), **dict.fromkeys(range(101, 140), 100), 201: 200}
+
+
+def test_pipeline(spark):
+    import corpus_pipeline
+
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    assert [n for n, _ in corpus_pipeline.STAGES] and 4 <= len(corpus_pipeline.STAGES) <= 5
+    names, before = set(docs.columns), docs
+    kept = []
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        before = stage(spark, before, SF).cache()
+        assert set(before.columns) == names, name
+        kept.append(before.count())
+    assert kept[0] < docs.count() and kept[2] <= kept[1] == kept[0]
+    assert corpus_pipeline.run(spark, SF).count() == kept[-1]
