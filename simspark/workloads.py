@@ -531,15 +531,15 @@ def w22(spark, sf):
     return spark.createDataFrame(rows, "workload string, est_rows double, real_rows long, q_error double")
 
 
-@query("w24_star_schema", ORDERS_SQL + """SELECT n_name, count(*) AS n_orders, round(sum(rev), 2) AS revenue, round(max(score), 9) AS best FROM (SELECT o.o_orderkey, o.o_custkey, round((p.s + d.s) / 2, 9) AS score FROM p JOIN d USING (o_id) JOIN orders o ON o.o_orderkey = o_id ORDER BY score DESC, o_orderkey LIMIT 200) t
-JOIN customer ON c_custkey = o_custkey JOIN nation ON n_nationkey = c_nationkey JOIN (SELECT l_orderkey, sum(l_extendedprice * (1 - l_discount)) AS rev FROM lineitem GROUP BY l_orderkey) l ON l_orderkey = o_orderkey GROUP BY n_name""")
+@query("w24_star_schema", ORDERS_SQL + """SELECT n_name, count(*) AS n_orders, CAST(sum(rev) AS DOUBLE) AS revenue, round(max(score), 9) AS best FROM (SELECT o.o_orderkey, o.o_custkey, round((p.s + d.s) / 2, 9) AS score FROM p JOIN d USING (o_id) JOIN orders o ON o.o_orderkey = o_id ORDER BY score DESC, o_orderkey LIMIT 200) t
+JOIN customer ON c_custkey = o_custkey JOIN nation ON n_nationkey = c_nationkey JOIN (SELECT l_orderkey, sum(CAST(round(l_extendedprice * (1 - l_discount), 4) AS DECIMAL(18, 4))) AS rev FROM lineitem GROUP BY l_orderkey) l ON l_orderkey = o_orderkey GROUP BY n_name""")
 def w24(spark, sf):
     """Found orders joined with customers, nations and line items."""
     best = w20(spark, sf, "inverted", 200)
     o, c, n, li = (table(spark, sf, t) for t in ("orders", "customer", "nation", "lineitem"))
     found = best.join(o.select(F.col("o_orderkey").alias("o_id"), "o_custkey"), "o_id")
-    revenue = li.join(F.broadcast(found.select(F.col("o_id").alias("l_orderkey"))), "l_orderkey", "left_semi").groupBy("l_orderkey").agg(F.sum(F.col("l_extendedprice") * (1 - F.col("l_discount"))).alias("rev"))
-    return found.join(c, found["o_custkey"] == c["c_custkey"]).join(F.broadcast(n), F.col("n_nationkey") == F.col("c_nationkey")).join(revenue, F.col("l_orderkey") == F.col("o_id")).groupBy("n_name").agg(F.count("*").alias("n_orders"), F.round(F.sum("rev"), 2).alias("revenue"), F.round(F.max("score"), 9).alias("best"))
+    revenue = li.join(F.broadcast(found.select(F.col("o_id").alias("l_orderkey"))), "l_orderkey", "left_semi").groupBy("l_orderkey").agg(F.sum(F.round(F.col("l_extendedprice") * (1 - F.col("l_discount")), 4).cast("decimal(18,4)")).alias("rev"))
+    return found.join(c, found["o_custkey"] == c["c_custkey"]).join(F.broadcast(n), F.col("n_nationkey") == F.col("c_nationkey")).join(revenue, F.col("l_orderkey") == F.col("o_id")).groupBy("n_name").agg(F.count("*").alias("n_orders"), F.sum("rev").cast("double").alias("revenue"), F.round(F.max("score"), 9).alias("best"))
 
 
 @query("c10_precision", docs_sql() + f"SELECT count(quality) AS labelled, coalesce(sum(quality), 0)::BIGINT AS relevant, round(sum(quality) / count(quality), 6) AS precision FROM {top_sql('e', 50)} e LEFT JOIN labels ON doc_id = o_id")
