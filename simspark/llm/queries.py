@@ -55,4 +55,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    """Twins of what SQL can express; the others are tested against plain versions in tests/llm."""
+    from simspark.llm import oracles
+
+    return {"op6_rules": oracles.RULES, "op7_line_dedup": oracles.LINE_DEDUP}
