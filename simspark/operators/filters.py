@@ -186,6 +186,30 @@ def inverted_topn(s1: DataFrame, s2: DataFrame, g: BagFn, n: int, probe: int = 2
     return top_n(bounded_join(s1, s2, g, lb, best), n)
 
 
+def inverted_topn_batch(s1: DataFrame, s2: DataFrame, g: BagFn, n: int, probe: int = 20) -> DataFrame:
+    """The n best joined pairs of every query object, with a bound of its own for each query.
+
+    One plan without a driver round trip: probes, bounds and the bounded join are keyed by q_id.  Bounds are
+    one row for each query; queries whose probe joins fewer than n rows get no floor.
+    """
+    if not g.floor or not g.on_pairs:
+        return top_n(_joined(s1, s2, g), n, "score", "q_id")
+    some = top_n(s1.select("q_id", "o_id", "score"), probe * n, "score", "q_id")
+    bound = top_n(_joined(some, s2, g), n, "score", "q_id").groupBy("q_id").agg(F.count("*").alias("k"), F.min("score").alias("x"))
+    best = s1.groupBy("q_id").agg(F.max("score").alias("b1")).join(s2.groupBy("q_id").agg(F.max("score").alias("b2")), "q_id").join(bound, "q_id", "left")
+    sure = (F.coalesce(F.col("k"), F.lit(0)) >= n) & F.col("x").isNotNull()
+    floor = lambda other: F.when(sure, g.floor(F.col("x"), F.col(other)) - 1e-9 * F.greatest(F.lit(1.0), F.abs("x"))).otherwise(F.lit(float("-inf")))
+    floors = best.select("q_id", floor("b2").alias("f1"), floor("b1").alias("f2"))
+    left = s1.join(floors.select("q_id", "f1"), "q_id").where("score >= f1").drop("f1")
+    right = s2.join(floors.select("q_id", "f2"), "q_id").where("score >= f2").drop("f2")
+    return top_n(_joined(left, right, g), n, "score", "q_id")
+
+
+def _joined(s1: DataFrame, s2: DataFrame, g: BagFn) -> DataFrame:
+    joined = s1.withColumnRenamed("score", "s1").join(s2.withColumnRenamed("score", "s2"), ["q_id", "o_id"])
+    return joined.select("q_id", "o_id", F.round(g.of_pair(F.col("s1"), F.col("s2")), 9).alias("score"))
+
+
 def naive_join_topn(s1: DataFrame, s2: DataFrame, g: BagFn, n: int | None) -> DataFrame:
     joined = s1.withColumnRenamed("score", "s1").join(s2.withColumnRenamed("score", "s2"), ["q_id", "o_id"])
     return top_n(joined.select("q_id", "o_id", F.round(g.of_pair(F.col("s1"), F.col("s2")), 9).alias("score")), n)

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import os
 import time
 from collections.abc import Callable
 from functools import partial
@@ -570,6 +569,125 @@ def b3(spark, sf):
     return spark.createDataFrame(rows, "form string, limit int, seconds double, recall double")
 
 
+# The other engines, and what they can be asked.
+
+def part_engines(spark, sf) -> dict[str, S.Engine]:
+    d = table(spark, sf, "part")
+    return {
+        "string": S.string(d, "p_partkey", "p_name", "Part 10"),
+        "interval": S.interval(d, "p_partkey", F.col("p_size") - 2, F.col("p_size") + 2, (20.0, 24.0), 50.0, "size"),
+        "category": S.category(d, "p_partkey", "p_brand", "Brand#2", "brand"),
+        "numeric": S.numeric(d, "p_partkey", "p_retailprice", 1200.0, 2000.0, "price"),
+    }
+
+
+_PART_SQL = {
+    "string": "100.0 * (1.0 - levenshtein(p_name, 'Part 10') / greatest(length(p_name), 7))",
+    "interval": "greatest(0.0, 100.0 * (1.0 - greatest(0.0, p_size - 2 - 24.0, 20.0 - (p_size + 2)) / 50.0))",
+    "category": "CASE WHEN p_brand = 'Brand#2' THEN 100.0 ELSE 0.0 END",
+    "numeric": "greatest(0.0, 100.0 * (1.0 - abs(p_retailprice - 1200.0) / 2000.0))",
+}
+for _k, _s in _PART_SQL.items():
+    query(f"engine_{_k}", f"SELECT p_partkey AS o_id, round({_s}, 6) AS score FROM part")(lambda spark, sf, k=_k: part_engines(spark, sf)[k].rank().select("o_id", "score"))
+
+_WORDS = ("the", "thing", "of", "and", "reth")
+query("engine_set_overlap", rf"WITH d AS (SELECT doc_id, list_distinct(regexp_extract_all(lower(text), '[\p{{L}}]+')) AS t FROM documents) SELECT doc_id AS o_id, round(100.0 * len(list_intersect(t, {list(_WORDS)})) / (len(t) + {len(_WORDS)} - len(list_intersect(t, {list(_WORDS)}))), 6) AS score FROM d")(lambda spark, sf: S.set_overlap(table(spark, sf, "documents"), list(_WORDS)).rank().select("o_id", "score"))
+
+
+@query("engine_turns", rf"SELECT conv_id * 1000 + turn AS o_id, round(100.0 * len(list_intersect(list_distinct(regexp_extract_all(lower(text), '[\p{{L}}]+')), {list(TERMS)})) / {len(TERMS)}, 6) AS score FROM conversations ORDER BY score DESC, o_id LIMIT 20")
+def engine_turns(spark, sf):
+    """The coverage engine over a second text database, turns as objects."""
+    turns = table(spark, sf, "conversations").withColumn("turn_id", F.col("conv_id") * 1000 + F.col("turn"))
+    return S.coverage(turns, "turn_id").rank(20).select("o_id", "score")
+
+
+_TITLE = rf"SELECT page_id AS o_id, round(100.0 * len(list_intersect(list_distinct(regexp_extract_all(lower(regexp_extract(html, '<title>([^<]*)</title>', 1)), '[\p{{L}}]+')), {list(TERMS + _WORDS)})) / {len(TERMS + _WORDS)}, 6) AS score FROM pages"
+
+
+@query("engine_titles", _TITLE)
+def engine_titles(spark, sf):
+    """The field engine: coverage on the titles of pages."""
+    pages = table(spark, sf, "pages").select("page_id", F.regexp_extract("html", "<title>([^<]*)</title>", 1).alias("title"))
+    return S.coverage(pages, "page_id", TERMS + _WORDS, "T", text="title").rank().select("o_id", "score")
+
+
+@query("engine_score_pairs", docs_sql() + "SELECT o_id, round(s * 100, 6) AS score FROM e WHERE o_id % 7 = 0")
+def engine_score_pairs(spark, sf):
+    """The pair function of an engine, for given pairs only."""
+    e = doc_engines(spark, sf)["E"]
+    pairs = table(spark, sf, "documents").where("doc_id % 7 = 0").select(F.lit(e.query).alias("q_id"), F.col("doc_id").alias("o_id"))
+    return e.pair_scores(pairs).select("o_id", "score")
+
+
+@query("engine_rank_only", docs_sql() + "SELECT o_id, round(1 - (row_number() OVER (ORDER BY s DESC, o_id) - 1) / (SELECT count(*) FROM documents), 9) AS score FROM a ORDER BY s DESC, o_id LIMIT 100")
+def engine_rank_only(spark, sf):
+    """An engine that shows ranks alone: the score is made from the rank."""
+    e = doc_engines(spark, sf)["A"]
+    n = e.db.count()
+    f = B.from_rank(n)
+    from pyspark.sql import Window
+
+    best = e.rank(100)
+    ranked = best.withColumn("rank", F.row_number().over(Window.partitionBy("q_id").orderBy(F.desc("score"), "o_id")))
+    return ranked.select("o_id", F.round(f.column(F.array(F.col("rank").cast("double"))), 9).alias("score"))
+
+
+_W21B = """WITH v AS (SELECT vec_id, embedding::DOUBLE[] AS e FROM embeddings), s AS (SELECT q.vec_id AS q_id, v.vec_id AS o_id,
+round(50.0 * (1.0 + list_dot_product(q.e[1:32], v.e[1:32]) / (sqrt(list_dot_product(q.e[1:32], q.e[1:32])) * sqrt(list_dot_product(v.e[1:32], v.e[1:32])))), 6) / 100 AS a,
+round(50.0 * (1.0 + list_dot_product(q.e[33:64], v.e[33:64]) / (sqrt(list_dot_product(q.e[33:64], q.e[33:64])) * sqrt(list_dot_product(v.e[33:64], v.e[33:64])))), 6) / 100 AS b FROM v q, v WHERE q.vec_id < 10)
+SELECT CAST(q_id AS VARCHAR) AS q_id, o_id, round((a + b) / 2, 9) AS score FROM s QUALIFY row_number() OVER (PARTITION BY q_id ORDER BY round((a + b) / 2, 9) DESC, o_id) <= 5"""
+
+
+def w21_join(spark, sf, bounded=True):
+    """Top five of a join of two engines for many query objects, each with its own bound."""
+    d = table(spark, sf, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("e"))
+    block = d.where("vec_id < 10").select(F.col("vec_id").cast("string").alias("q_id"), F.col("e").alias("qe")).limit(1000)
+    pairs = d.join(F.broadcast(block))
+
+    def half(a: int) -> DataFrame:
+        x, y = F.slice("qe", a, 32), F.slice("e", a, 32)
+        s = F.round(50.0 * (1.0 + S._dot(x, y) / (F.sqrt(S._dot(x, x)) * F.sqrt(S._dot(y, y)))), 6)
+        return pairs.select("q_id", F.col("vec_id").alias("o_id"), (s / 100).alias("score"))
+
+    if bounded:
+        return filters.inverted_topn_batch(half(1), half(33), B.AVG, 5)
+    return relational.top_n(filters._joined(half(1), half(33), B.AVG), 5, "score", "q_id")
+
+
+query("w21_batch_join_naive", _W21B)(partial(w21_join, bounded=False))
+query("w21_batch_join_bounded", _W21B)(w21_join)
+
+
+@query("view_reuse", docs_sql() + "SELECT o_id, round(s, 9) AS score FROM (SELECT * FROM e ORDER BY s DESC, o_id LIMIT 50) WHERE o_id % 2 = 0 OR s >= 0.7")
+def view_reuse(spark, sf):
+    """A stored longer list answers a shorter question with a residual selection."""
+    from simspark.plans.graph import ViewCatalog
+
+    rt, cat = runtime(spark, doc_engines(spark, sf)), ViewCatalog()
+    stored = X.Rank("E", 100, ("E",))
+    cat.register("first_hundred", stored)
+    name, how, _ = cat.match(X.Rank("E", 50, ("E",)))
+    e = X.View(name, stored)
+    for op in reversed(how):
+        e = op.with_children(e)
+    m = rt.run(e)
+    return relational.relationalise(m, B.ONLY, ("E",)).where("o_id % 2 = 0 OR score >= 0.7").select("o_id", "score")
+
+
+@query("c6_observed_tuples", "SELECT 'E' AS engine, count(*) AS tuples FROM documents UNION ALL SELECT 'I', 60")
+def observed(spark, sf):
+    """Rows that engines deliver, counted where they leave them, as the plan runs."""
+    from pyspark.sql import Observation
+
+    e, seen, parts = doc_engines(spark, sf), [], []
+    for k, n in (("E", None), ("I", 60)):
+        o = Observation(k)
+        parts.append(fractions(e[k], n).observe(o, F.count(F.lit(1)).alias("n")))
+        seen.append((k, o))
+    filters.naive_join_topn(*parts, B.AVG, 5).collect()
+    return spark.createDataFrame([(k, o.get["n"]) for k, o in seen], "engine string, tuples long")
+
+
 def queries() -> dict[str, Query]:
     from simspark import surface
 
