@@ -6,17 +6,17 @@ stream must equal.  Checkpoints of streams go to the folder named in spark.check
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from simspark.scratch import shared_dir
+
 
 def _folder(spark: SparkSession) -> str:
-    named = spark.conf.get("spark.checkpoint.dir", None)
-    return f"{named.rstrip('/')}/streams" if named else tempfile.mkdtemp(prefix="simspark-stream-")
+    return f"{shared_dir(spark)}/streams"
 
 
 def source(spark: SparkSession, path: str, per_trigger: int | None = None) -> DataFrame:

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 from functools import partial
 
@@ -10,6 +9,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from simspark.operators import relational
+from simspark.scratch import shared_dir
 from simspark.sources import engines as S
 from simspark.streaming import streams
 from simspark.workloads import ORDERS_SQL, Query, doc_engines, docs_sql, fractions, order_engines, table
@@ -29,8 +29,7 @@ def query(name: str, sql: str | None = None):
 
 
 def _scratch(spark: SparkSession) -> str:
-    named = spark.conf.get("spark.checkpoint.dir", None)
-    return f"{named.rstrip('/') if named else tempfile.mkdtemp(prefix='simspark-')}/{uuid.uuid4().hex}"
+    return f"{shared_dir(spark)}/{uuid.uuid4().hex}"
 
 
 def on(name: str, frame: str, sql: str, *expr: str):
