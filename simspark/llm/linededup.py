@@ -17,6 +17,7 @@ own.  An empty table gives an empty result; other columns pass through untouched
 from __future__ import annotations
 
 import hashlib
+import pickle
 from collections.abc import Iterator
 
 import numpy as np
@@ -91,14 +92,16 @@ class PerfectHash:
 class LineIndex:
     """Shards of (perfect hash, fingerprints, counts); a key's shard is given by its leading bits."""
 
-    def __init__(self, shards: dict[int, tuple[np.ndarray, np.ndarray]], shard_bits: int):
-        self.shard_bits, self.shards = shard_bits, {}
-        for k, (keys, counts) in shards.items():
-            phf = PerfectHash(keys)
-            slot = phf(keys)
-            prints, many = np.zeros(len(keys), np.uint64), np.zeros(len(keys), np.uint32)
-            prints[slot], many[slot] = T.mixed(keys, 0), np.minimum(counts, 0xFFFFFFFF)
-            self.shards[k] = (phf, prints, many)
+    def __init__(self, shards: dict[int, tuple], shard_bits: int):
+        self.shard_bits, self.shards = shard_bits, shards
+
+    @staticmethod
+    def shard(keys: np.ndarray, counts: np.ndarray) -> tuple:
+        phf = PerfectHash(keys)
+        slot = phf(keys)
+        prints, many = np.zeros(len(keys), np.uint64), np.zeros(len(keys), np.uint32)
+        prints[slot], many[slot] = T.mixed(keys, 0), np.minimum(counts, 0xFFFFFFFF)
+        return phf, prints, many
 
     def counts(self, keys: np.ndarray) -> np.ndarray:
         """Documents of each key, 0 for a key that is not held."""
@@ -117,18 +120,24 @@ class LineIndex:
         return out
 
 
-def _indexes(counts: DataFrame, min_docs: int, pass_keys: int, shard_keys: int = 65_536) -> Iterator[LineIndex]:
-    """Indexes over the frequent hashes; each holds at most about ``pass_keys`` of them."""
+def _built(rows: pa.Table) -> pa.Table:
+    """One shard's arrays, as bytes."""
+    made = LineIndex.shard(rows.column("h").to_numpy().view(np.uint64), rows.column("n").to_numpy())
+    return pa.table({"shard": rows.column("shard").slice(0, 1), "arrays": pa.array([pickle.dumps(made)], pa.binary())})
+
+
+def _indexes(counts: DataFrame, min_docs: int, pass_keys: int, shard_keys: int = 65_536) -> Iterator[tuple[LineIndex, bool]]:
+    """Indexes over the frequent hashes, one at a time, and whether it is the last; each holds about ``pass_keys`` at most."""
     frequent = shared_table(counts.where(F.col("n") >= min_docs), "lines")
     total = frequent.count()
-    bits = max(0, int(np.ceil(np.log2(max(1, total / shard_keys)))))
+    bits = max(0, int(np.ceil(np.log2(max(1, total / min(shard_keys, max(1, pass_keys // 2)))))))
     passes = max(1, -(-total // max(1, pass_keys // 2))) if total > pass_keys else 1
     shard = F.shiftrightunsigned("h", 64 - bits) if bits else F.lit(0).cast("long")
     per = -(-(1 << bits) // passes)
+    built = shared_table(frequent.withColumn("shard", shard).groupBy("shard").applyInArrow(_built, "shard bigint, arrays binary"), "index")
     for p in range(0, 1 << bits, per):
-        rows = frequent.withColumn("shard", shard).where(F.col("shard").between(p, p + per - 1)).toArrow()
-        h, n, s = (rows.column(c).to_numpy() for c in ("h", "n", "shard"))
-        yield LineIndex({int(k): (h[s == k].view(np.uint64), n[s == k]) for k in np.unique(s)}, bits)
+        rows = built.where(F.col("shard").between(p, p + per - 1)).collect()  # about pass_keys entries
+        yield LineIndex({r["shard"]: pickle.loads(r["arrays"]) for r in rows}, bits), p + per >= 1 << bits
 
 
 def _kept(part: pa.Array, index: LineIndex, min_docs: int) -> tuple[list[bytes], np.ndarray, np.ndarray]:
@@ -157,12 +166,11 @@ def dedup_lines(docs: DataFrame, text_col: str = "text", min_docs: int = 10, pas
     if taken - {text_col.lower()}:
         docs = docs.drop(*taken)
         kinds = docs.schema
-    stages = list(_indexes(line_counts(docs, text_col), min_docs, pass_keys))
     from pyspark.sql.pandas.types import to_arrow_schema
 
     others = [c for c in docs.columns if c != text_col]
-    for i, index in enumerate(stages):
-        last, seen = i == len(stages) - 1, i > 0
+    for i, (index, last) in enumerate(_indexes(line_counts(docs, text_col), min_docs, pass_keys)):
+        seen = i > 0
         held = spark.sparkContext.broadcast(index)
         hashed = digest and last
         shape = docs.select(*others, *([F.lit("").alias("kept_sha256")] if hashed else [text_col]), *([] if seen else [F.lit(0).cast("long").alias("n_lines"), F.lit(0).cast("long").alias("n_dropped")])).schema

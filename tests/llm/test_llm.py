@@ -209,7 +209,7 @@ def test_perfect_hash():
     assert sorted(PerfectHash(keys)(keys)) == list(range(len(keys)))
     other = np.setdiff1d(np.random.default_rng(2).integers(0, 1 << 63, 50_000, dtype=np.uint64), keys)
     shard = (keys >> np.uint64(61)).astype(int)
-    index = LineIndex({k: (keys[shard == k], np.arange((shard == k).sum()) + 10) for k in np.unique(shard)}, 3)
+    index = LineIndex({k: LineIndex.shard(keys[shard == k], np.arange((shard == k).sum()) + 10) for k in np.unique(shard)}, 3)
     assert (index.counts(keys) >= 10).all() and (index.counts(other) == 0).all()
 
 
