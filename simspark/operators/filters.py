@@ -11,6 +11,8 @@ from __future__ import annotations
 import math
 import time
 import uuid
+from collections.abc import Callable
+from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass, field
 
 from pyspark import StorageLevel
@@ -90,6 +92,12 @@ def prepare(scores: DataFrame, page: int, path: str | None = None, limit: int |
     return RankedSource(staged, [counts[s] for s in found], limit)
 
 
+def prepare_all(jobs: list[Callable[[], RankedSource]]) -> list[RankedSource]:
+    """Several engines asked at the same time: their jobs share the cluster."""
+    with ThreadPoolExecutor(max_workers=max(1, len(jobs))) as pool:
+        return list(pool.map(lambda job: job(), jobs))
+
+
 def _state(a: RankedSource, b: RankedSource, g: BagFn) -> tuple[DataFrame, dict]:
     left, right = a.prefix().withColumnRenamed("score", "s1"), b.prefix().withColumnRenamed("score", "s2")
     both = left.join(right, ["q_id", "o_id"], "full_outer")

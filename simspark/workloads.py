@@ -110,7 +110,8 @@ def w1(spark, sf, mode="naive", terms=TERMS, bound="I"):
 
 def w1_staged(spark, sf, policy="doubling", page=50, terms=TERMS):
     e = doc_engines(spark, sf, terms)
-    found, _ = filters.filter_join_topn(prepared(e["E"], page), prepared(e["I"], 20, 60), B.AVG, 5, filters.BatchPolicy(policy))
+    a, b = filters.prepare_all([lambda: prepared(e["E"], page), lambda: prepared(e["I"], 20, 60)])
+    found, _ = filters.filter_join_topn(a, b, B.AVG, 5, filters.BatchPolicy(policy))
     return found.select("o_id", "score")
 
 
@@ -458,7 +459,7 @@ def w20(spark, sf, way, n=50, pair="PD", g=B.AVG, page=1000):
         left, right = X.Rank(pair[0], None, (pair[0],)), X.Rank(pair[1], None, (pair[1],))
         out = to_frame(runtime(spark, e).run(X.Relation(g, tau(*pair), X.Best(n, tau(*pair), g, X.SharedScan(left, right)))))
     else:
-        out, _ = filters.filter_join_topn(prepared(a, page), prepared(b, page), g, n)
+        out, _ = filters.filter_join_topn(*filters.prepare_all([lambda: prepared(a, page), lambda: prepared(b, page)]), g, n)
     return out.select("o_id", "score")
 
 
@@ -632,6 +633,18 @@ def engine_rank_only(spark, sf):
     return ranked.select("o_id", F.round(f.column(F.array(F.col("rank").cast("double"))), 9).alias("score"))
 
 
+@query("objects_intervals", f"SELECT p_partkey AS o_id, round({_PART_SQL['interval']}, 6) AS size_score, round(CASE WHEN p_brand = 'Brand#2' THEN 100.0 ELSE 0.0 END, 6) AS brand_score FROM part")
+def objects_intervals(spark, sf):
+    """Parts as generic objects whose size is an interval and whose brand is a set of one."""
+    from simspark.sources import objects as O
+
+    size, brand = O.Property("size", "reals", "interval"), O.Property("brand", "names", "category")
+    db = O.objects(table(spark, sf, "part"), "p_partkey", {size: (F.col("p_size") - 2, F.col("p_size") + 2), brand: (F.col("p_brand"),)})
+    a = O.property_engine(db, size, {"lo": 20.0, "hi": 24.0}, 50.0).scores().select("o_id", F.col("score").alias("size_score"))
+    b = O.property_engine(db, brand, {"members": ["Brand#2"]}).scores().select("o_id", F.col("score").alias("brand_score"))
+    return a.join(b, "o_id")
+
+
 _W21B = """WITH v AS (SELECT vec_id, embedding::DOUBLE[] AS e FROM embeddings), s AS (SELECT q.vec_id AS q_id, v.vec_id AS o_id,
 round(50.0 * (1.0 + list_dot_product(q.e[1:32], v.e[1:32]) / (sqrt(list_dot_product(q.e[1:32], q.e[1:32])) * sqrt(list_dot_product(v.e[1:32], v.e[1:32])))), 6) / 100 AS a,
 round(50.0 * (1.0 + list_dot_product(q.e[33:64], v.e[33:64]) / (sqrt(list_dot_product(q.e[33:64], q.e[33:64])) * sqrt(list_dot_product(v.e[33:64], v.e[33:64])))), 6) / 100 AS b FROM v q, v WHERE q.vec_id < 10)
