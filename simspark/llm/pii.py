@@ -9,8 +9,8 @@ been seen with the kind in at least ``support`` different lines are disclosing.
 documents that hold an entity of that kind, since only these have something to protect: removed when
 over ``remove``, else generalised to the name of the kind.
 
-Counting takes two passes: terms of entity lines with their support, then corpus counts of the terms
-that have it.  Both are aggregated in the tasks and shuffled as (term, count).  The terms that have
+Counting takes two passes: terms of entity lines with their support and a lower bound of their corpus
+count, then corpus counts of the terms that can still be over the threshold.  Both are aggregated in the tasks and shuffled as (term, count).  The terms that have
 support go to the executors as 64-bit hashes when there are at most ``SENT_TERMS``; else the second
 pass counts all terms by shuffle.  The lexicon itself is bounded in the same way.
 
@@ -116,13 +116,14 @@ def _hashed(lines: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.nd
 def _entity_lines(docs: DataFrame) -> DataFrame:
     """(term, kind, line, n): hashes of terms outside entities in lines with entities; term 0 stands for the line.
 
-    A row of kind -1 counts all lines.
+    A row of kind -1 counts all lines.  One of kind -2 counts the lines that hold a term in the documents
+    with entities that were read with it: no more than the corpus has, so enough to rule terms out early.
     """
 
     def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in it:
             rows: dict[tuple[int, int, int], int] = {}
-            total = 0
+            total, near = 0, []
             for text in column(batch, "text").to_pylist():
                 text = text or ""
                 total += text.count("\n") + 1
@@ -131,6 +132,7 @@ def _entity_lines(docs: DataFrame) -> DataFrame:
                     continue
                 at = 0
                 held = []
+                near += text.split("\n")
                 for line in text.split("\n"):
                     kinds = {KINDS.index(k) for k, a, b in spans if a < at + len(line) and b > at}
                     if kinds:
@@ -145,6 +147,14 @@ def _entity_lines(docs: DataFrame) -> DataFrame:
                     for term in {0, *h[own == k].view(np.int64).tolist()}:
                         for kind in kinds:
                             rows[term, kind, mark] = rows.get((term, kind, mark), 0) + 1
+            if rows:
+                h, own, *_ = _hashed(near)
+                order = np.lexsort((own, h))
+                h, own = h[order].view(np.int64), own[order]
+                new = np.r_[True, (h[1:] != h[:-1]) | (own[1:] != own[:-1])] if len(h) else np.zeros(0, bool)
+                known = {k[0] for k in rows}
+                terms, many = np.unique(h[new], return_counts=True)
+                rows |= {(t, -2, 0): n for t, n in zip(terms.tolist(), many.tolist(), strict=True) if t in known}
             cols = [*zip(*[*[(*k, n) for k, n in rows.items()], (0, -1, 0, total)], strict=True)]
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int32(), pa.int64(), pa.int64()), strict=True)], names=["term", "kind", "line", "n"])
 
@@ -183,15 +193,21 @@ def lexicon(docs: DataFrame, threshold: float = THRESHOLD, support: int = SUPPOR
     seen = shared_table(_entity_lines(texts).groupBy("term", "kind", "line").agg(F.sum("n").alias("n")).groupBy("term", "kind").agg(F.count("*").alias("support"), F.sum("n").alias("n")), "terms")
     totals = {r["kind"]: r["n"] for r in seen.where("term = 0").collect()}  # a row for each kind
     lines = max(totals.get(-1, 1), 1)
-    chosen = seen.where((F.col("term") != 0) & (F.col("support") >= support))
+    prior = F.coalesce(*[F.when(F.col("kind") == k, F.lit(min(n / lines, 0.999999))) for k, n in totals.items() if k >= 0], F.lit(0.5))
+
+    def disclosure(among: str):
+        share = F.least(F.lit(1.0), F.col("n") / F.greatest(among, F.col("n")))
+        return F.log(share / prior) / -F.log(prior)
+
+    near = seen.where("kind = -2 and term <> 0").select("term", F.col("n").alias("least"))
+    chosen = seen.where((F.col("term") != 0) & (F.col("kind") >= 0) & (F.col("support") >= support)).join(near, "term")
+    chosen = shared_table(chosen.where(disclosure("least") >= threshold), "chosen")
     many = chosen.select("term").distinct().count()
     wanted = None
     if many <= SENT_TERMS:
         wanted = np.sort(chosen.select("term").distinct().toArrow().column("term").to_numpy().view(np.uint64))
     counts = _line_counts(texts, wanted)
-    prior = F.coalesce(*[F.when(F.col("kind") == k, F.lit(min(n / lines, 0.999999))) for k, n in totals.items() if k >= 0], F.lit(0.5))
-    share = F.least(F.lit(1.0), F.col("n") / F.greatest("lines", F.col("n")))
-    return chosen.join(counts, "term").select("term", "kind", (F.log(share / prior) / -F.log(prior)).alias("disclosure")).where(F.col("disclosure") >= threshold)
+    return chosen.join(counts, "term").select("term", "kind", disclosure("lines").alias("disclosure")).where(F.col("disclosure") >= threshold)
 
 
 class Sanitiser:
