@@ -213,9 +213,14 @@ def one_of_each(docs: DataFrame, budget: int = 3) -> DataFrame:
     the one with the least text hash stays; of wholly repeated rows, any one.
     """
     found = shared_table(near_duplicates(docs, budget=budget), "components")
-    first = found.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).groupBy("root").agg(F.min("h").alias("first"))
-    staying = F.col("doc_id").eqNullSafe(F.col("component_id")) & (F.col("h") == F.col("first"))
-    judged = shared_table(found.join(first, "root").groupBy("doc_id", "h").agg(F.max(staying).alias("stays"), F.count("*").alias("n")), "judged")
+    least = F.col("doc_id").eqNullSafe(F.col("component_id"))
+    twice = shared_table(found.where(least).groupBy("root").agg(F.count("*").alias("n"), F.min("h").alias("first")).where("n > 1"), "twice")
+    if twice.isEmpty():  # each component has one row with its least id
+        judged = found.where(~least).groupBy("doc_id", "h").agg(F.lit(False).alias("stays"), F.count("*").alias("n"))
+    else:
+        first = found.join(twice.drop("n"), "root", "left")
+        staying = least & (F.col("first").isNull() | (F.col("h") == F.col("first")))
+        judged = shared_table(first.groupBy("doc_id", "h").agg(F.max(staying).alias("stays"), F.count("*").alias("n")), "judged")
     text_hash = F.xxhash64(docs["text"].cast("string"))
 
     def same(t: DataFrame):
@@ -224,7 +229,7 @@ def one_of_each(docs: DataFrame, budget: int = 3) -> DataFrame:
     pick = lambda where: judged.where(where).select(F.col("doc_id").alias("id"), F.col("h").alias("th"))
     gone, again = pick("not stays"), pick("stays and n > 1")
     kept = docs.join(gone, same(gone), "left_anti")
-    if again.isEmpty():
+    if twice.isEmpty() or again.isEmpty():
         return kept
     return kept.join(again, same(again), "left_anti").unionByName(docs.join(again, same(again), "left_semi").dropDuplicates(["doc_id", "text"]))
 
