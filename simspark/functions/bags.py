@@ -66,7 +66,7 @@ def power_max(base: float) -> BagFn:
 
 
 def constant(c: float) -> BagFn:
-    return BagFn(f"const{c:g}", lambda b: c, lambda b: F.lit(c), lambda d: F.lit(c), strict=False, c2="any", inflationary=True)
+    return BagFn(f"const{c:g}", lambda b: float(c), lambda b: F.lit(float(c)), lambda d: F.lit(float(c)), strict=False, c2="any", inflationary=True)
 
 
 #: Of the only member of a bag: valid for singletons alone.

@@ -2,11 +2,15 @@
 
 from __future__ import annotations
 
+import uuid
+from collections.abc import Callable
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from simspark.functions.bags import BagFn
 from simspark.model import PAIR, Measure, Tau, tau_column
+from simspark.scratch import shared_dir
 
 
 def relationalise(m: Measure, f: BagFn, t: Tau, digits: int | None = 9) -> DataFrame:
@@ -42,6 +46,21 @@ def top_n(df: DataFrame, n: int | None, col: int | str = "score", per: str | Non
     return df.withColumn("_rn", rank).where(F.col("_rn") <= n).drop("_rn")
 
 
+def in_blocks(queries: DataFrame, answer: Callable[[DataFrame], DataFrame], most: int = 1000) -> DataFrame:
+    """Answers to query objects (q_id, ...) of any number, about ``most`` of which are broadcast at a time.
+
+    ``answer`` makes the rows of one block, whose queries are all there or all absent.  More than one block
+    are answered one after another into a table of the shared folder.
+    """
+    blocks = max(1, -(-queries.count() // most))
+    if blocks == 1:
+        return answer(F.broadcast(queries))
+    path = f"{shared_dir(queries.sparkSession)}/tables/answers-{uuid.uuid4().hex}"
+    for b in range(blocks):
+        answer(F.broadcast(queries.where(F.pmod(F.xxhash64("q_id"), F.lit(blocks)) == b))).write.mode("append").parquet(path)
+    return queries.sparkSession.read.parquet(path)
+
+
 def measure_top_n(m: Measure, n: int, t: Tau, g: BagFn) -> Measure:
     """The n tuples of label set t with the largest g(bag)."""
     scored = m.df.where(F.col("tau") == tau_column(t)).withColumn("_g", F.round(g.column(F.col("bag")), 9))

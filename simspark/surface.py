@@ -95,12 +95,12 @@ for _n, _h in (("join_sort_merge", "merge"), ("join_shuffle_hash", "shuffle_hash
 query("join_theta_pairs", "SELECT a.p_partkey AS a_id, b.p_partkey AS b_id FROM part a JOIN part b ON a.p_brand = b.p_brand AND a.p_size = b.p_size AND a.p_retailprice < b.p_retailprice")(lambda spark, sf: (lambda p: p.alias("a").join(p.alias("b"), F.expr("a.p_brand = b.p_brand AND a.p_size = b.p_size AND a.p_retailprice < b.p_retailprice")).selectExpr("a.p_partkey AS a_id", "b.p_partkey AS b_id"))(table(spark, sf, "part")))
 
 
-@query("join_range_interval", "SELECT s_suppkey, p_partkey FROM supplier JOIN part ON p_partkey <= 500 AND p_size - 2 <= (s_suppkey % 50) + 1 AND (s_suppkey % 50) - 1 <= p_size + 2")
+@query("join_range_interval", "SELECT s_suppkey, p_partkey FROM supplier JOIN part ON p_size - 2 <= (s_suppkey % 50) + 1 AND (s_suppkey % 50) - 1 <= p_size + 2")
 def range_join(spark, sf):
     """Overlap of intervals: both sides are put in buckets as wide as an interval; each pair is kept in its first common one."""
     width = 5
     a = table(spark, sf, "supplier").select("s_suppkey", F.expr("s_suppkey % 50 - 1").alias("lo1"), F.expr("s_suppkey % 50 + 1").alias("hi1"))
-    b = table(spark, sf, "part").where("p_partkey <= 500").select("p_partkey", F.expr("p_size - 2").alias("lo2"), F.expr("p_size + 2").alias("hi2"))
+    b = table(spark, sf, "part").select("p_partkey", F.expr("p_size - 2").alias("lo2"), F.expr("p_size + 2").alias("hi2"))
     cut = lambda d, lo, hi: d.withColumn("cell", F.explode(F.sequence(F.floor(F.col(lo) / width), F.floor(F.col(hi) / width))))
     pairs = cut(a, "lo1", "hi1").join(cut(b, "lo2", "hi2"), "cell")
     return pairs.where((F.col("lo1") <= F.col("hi2")) & (F.col("lo2") <= F.col("hi1")) & (F.col("cell") == F.floor(F.greatest("lo1", "lo2") / width))).select("s_suppkey", "p_partkey")

@@ -428,7 +428,7 @@ def w17(spark, sf):
 
 # A top ten by each bag function.
 
-_G_SQL = {"min": "least(e.s, h.s)", "max": "greatest(e.s, h.s)", "avg": "(e.s + h.s) / 2", "sum": "e.s + h.s", "median": "(e.s + h.s) / 2", "mid2": "(e.s + h.s) / 2", "max*0.5": "0.5 * greatest(e.s, h.s)", "min*0.5": "0.5 * least(e.s, h.s)", "2^max": "pow(2.0, greatest(e.s, h.s))", "count": "2.0", "const1": "1.0"}
+_G_SQL = {"min": "least(e.s, h.s)", "max": "greatest(e.s, h.s)", "avg": "(e.s + h.s) / 2", "sum": "e.s + h.s", "median": "(e.s + h.s) / 2", "mid2": "(e.s + h.s) / 2", "max*0.5": "0.5 * greatest(e.s, h.s)", "min*0.5": "0.5 * least(e.s, h.s)", "2^max": "pow(2.0, greatest(e.s, h.s))", "count": "2.0::DOUBLE", "const1": "1.0::DOUBLE"}
 
 
 def w18(spark, sf, g):
@@ -503,18 +503,27 @@ def w3_calls(spark, sf):
 
 # Many query objects at once.
 
-_W21 = """WITH v AS (SELECT vec_id, embedding::DOUBLE[] AS e FROM embeddings), s AS (SELECT q.vec_id AS q_id, v.vec_id AS o_id, round(50.0 * (1.0 + list_dot_product(q.e, v.e) / (sqrt(list_dot_product(q.e, q.e)) * sqrt(list_dot_product(v.e, v.e)))), 6) / 100 AS score FROM v q, v WHERE q.vec_id < 20)
+_W21 = """WITH v AS (SELECT vec_id, embedding::DOUBLE[] AS e FROM embeddings), s AS (SELECT q.vec_id AS q_id, v.vec_id AS o_id, round(50.0 * (1.0 + list_dot_product(q.e, v.e) / (sqrt(list_dot_product(q.e, q.e)) * sqrt(list_dot_product(v.e, v.e)))), 6) / 100 AS score FROM v q, v WHERE q.vec_id % 20 = 0)
 SELECT CAST(q_id AS VARCHAR) AS q_id, o_id, round(score, 9) AS score FROM s QUALIFY row_number() OVER (PARTITION BY q_id ORDER BY score DESC, o_id) <= 5"""
 
 
+def _vector_queries(spark, sf) -> tuple[DataFrame, DataFrame]:
+    """The whole table of vectors, and the stated query set: every vector whose id is divisible by 20."""
+    d = table(spark, sf, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("e"))
+    return d, d.where("vec_id % 20 = 0").select(F.col("vec_id").cast("string").alias("q_id"), F.col("e").alias("qe"))
+
+
 @query("w21_batch_of_queries", _W21)
 def w21(spark, sf):
-    """A checked, bounded block of queries is sent to the scan of the database; the best of each query are kept on the way."""
-    d = table(spark, sf, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("e"))
-    block = d.where("vec_id < 20").select(F.col("vec_id").cast("string").alias("q_id"), F.col("e").alias("qe")).limit(1000)
-    pairs = d.join(F.broadcast(block))
-    s = F.round(50.0 * (1.0 + S._dot(F.col("qe"), F.col("e")) / (F.sqrt(S._dot(F.col("qe"), F.col("qe"))) * F.sqrt(S._dot(F.col("e"), F.col("e"))))), 6)
-    return relational.top_n(pairs.select("q_id", F.col("vec_id").alias("o_id"), F.round(s / 100, 9).alias("score")), 5, per="q_id")
+    """Bounded blocks of queries are sent to the scan of the database; the best of each query are kept on the way."""
+    d, queries = _vector_queries(spark, sf)
+
+    def answer(block: DataFrame) -> DataFrame:
+        s = F.round(50.0 * (1.0 + S._dot(F.col("qe"), F.col("e")) / (F.sqrt(S._dot(F.col("qe"), F.col("qe"))) * F.sqrt(S._dot(F.col("e"), F.col("e"))))), 6)
+        scored = d.join(block).select("q_id", F.col("vec_id").alias("o_id"), F.round(s / 100, 9).alias("score"))
+        return relational.top_n(scored, 5, per="q_id")
+
+    return relational.in_blocks(queries, answer)
 
 
 @query("w22_estimates")
@@ -585,7 +594,7 @@ def part_engines(spark, sf) -> dict[str, S.Engine]:
 _PART_SQL = {
     "string": "100.0 * (1.0 - levenshtein(p_name, 'Part 10') / greatest(length(p_name), 7))",
     "interval": "greatest(0.0, 100.0 * (1.0 - greatest(0.0, p_size - 2 - 24.0, 20.0 - (p_size + 2)) / 50.0))",
-    "category": "CASE WHEN p_brand = 'Brand#2' THEN 100.0 ELSE 0.0 END",
+    "category": "CASE WHEN p_brand = 'Brand#2' THEN 100.0::DOUBLE ELSE 0.0 END",
     "numeric": "greatest(0.0, 100.0 * (1.0 - abs(p_retailprice - 1200.0) / 2000.0))",
 }
 for _k, _s in _PART_SQL.items():
@@ -612,11 +621,11 @@ def engine_titles(spark, sf):
     return S.coverage(pages, "page_id", TERMS + _WORDS, "T", text="title").rank().select("o_id", "score")
 
 
-@query("engine_score_pairs", docs_sql() + "SELECT o_id, round(s * 100, 6) AS score FROM e WHERE o_id % 7 = 0")
+@query("engine_score_pairs", docs_sql() + "SELECT o_id, round(s * 100, 6) AS score FROM e")
 def engine_score_pairs(spark, sf):
     """The pair function of an engine, for given pairs only."""
     e = doc_engines(spark, sf)["E"]
-    pairs = table(spark, sf, "documents").where("doc_id % 7 = 0").select(F.lit(e.query).alias("q_id"), F.col("doc_id").alias("o_id"))
+    pairs = table(spark, sf, "documents").select(F.lit(e.query).alias("q_id"), F.col("doc_id").alias("o_id"))
     return e.pair_scores(pairs).select("o_id", "score")
 
 
@@ -633,7 +642,7 @@ def engine_rank_only(spark, sf):
     return ranked.select("o_id", F.round(f.column(F.array(F.col("rank").cast("double"))), 9).alias("score"))
 
 
-@query("objects_intervals", f"SELECT p_partkey AS o_id, round({_PART_SQL['interval']}, 6) AS size_score, round(CASE WHEN p_brand = 'Brand#2' THEN 100.0 ELSE 0.0 END, 6) AS brand_score FROM part")
+@query("objects_intervals", f"SELECT p_partkey AS o_id, round({_PART_SQL['interval']}, 6) AS size_score, round(CASE WHEN p_brand = 'Brand#2' THEN 100.0::DOUBLE ELSE 0.0 END, 6) AS brand_score FROM part")
 def objects_intervals(spark, sf):
     """Parts as generic objects whose size is an interval and whose brand is a set of one."""
     from simspark.sources import objects as O
@@ -647,31 +656,34 @@ def objects_intervals(spark, sf):
 
 _W21B = """WITH v AS (SELECT vec_id, embedding::DOUBLE[] AS e FROM embeddings), s AS (SELECT q.vec_id AS q_id, v.vec_id AS o_id,
 round(50.0 * (1.0 + list_dot_product(q.e[1:32], v.e[1:32]) / (sqrt(list_dot_product(q.e[1:32], q.e[1:32])) * sqrt(list_dot_product(v.e[1:32], v.e[1:32])))), 6) / 100 AS a,
-round(50.0 * (1.0 + list_dot_product(q.e[33:64], v.e[33:64]) / (sqrt(list_dot_product(q.e[33:64], q.e[33:64])) * sqrt(list_dot_product(v.e[33:64], v.e[33:64])))), 6) / 100 AS b FROM v q, v WHERE q.vec_id < 10)
+round(50.0 * (1.0 + list_dot_product(q.e[33:64], v.e[33:64]) / (sqrt(list_dot_product(q.e[33:64], q.e[33:64])) * sqrt(list_dot_product(v.e[33:64], v.e[33:64])))), 6) / 100 AS b FROM v q, v WHERE q.vec_id % 20 = 0)
 SELECT CAST(q_id AS VARCHAR) AS q_id, o_id, round((a + b) / 2, 9) AS score FROM s QUALIFY row_number() OVER (PARTITION BY q_id ORDER BY round((a + b) / 2, 9) DESC, o_id) <= 5"""
 
 
 def w21_join(spark, sf, bounded=True):
     """Top five of a join of two engines for many query objects, each with its own bound."""
-    d = table(spark, sf, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("e"))
-    block = d.where("vec_id < 10").select(F.col("vec_id").cast("string").alias("q_id"), F.col("e").alias("qe")).limit(1000)
-    pairs = d.join(F.broadcast(block))
+    d, queries = _vector_queries(spark, sf)
+
+    def answer(block: DataFrame) -> DataFrame:
+        pairs = d.join(block)
+
+        def half(a: int) -> DataFrame:
+            x, y = F.slice("qe", a, 32), F.slice("e", a, 32)
+            s = F.round(50.0 * (1.0 + S._dot(x, y) / (F.sqrt(S._dot(x, x)) * F.sqrt(S._dot(y, y)))), 6)
+            return pairs.select("q_id", F.col("vec_id").alias("o_id"), (s / 100).alias("score"))
 
-    def half(a: int) -> DataFrame:
-        x, y = F.slice("qe", a, 32), F.slice("e", a, 32)
-        s = F.round(50.0 * (1.0 + S._dot(x, y) / (F.sqrt(S._dot(x, x)) * F.sqrt(S._dot(y, y)))), 6)
-        return pairs.select("q_id", F.col("vec_id").alias("o_id"), (s / 100).alias("score"))
+        if bounded:
+            return filters.inverted_topn_batch(half(1), half(33), B.AVG, 5)
+        return relational.top_n(filters._joined(half(1), half(33), B.AVG), 5, "score", "q_id")
 
-    if bounded:
-        return filters.inverted_topn_batch(half(1), half(33), B.AVG, 5)
-    return relational.top_n(filters._joined(half(1), half(33), B.AVG), 5, "score", "q_id")
+    return relational.in_blocks(queries, answer)
 
 
 query("w21_batch_join_naive", _W21B)(partial(w21_join, bounded=False))
 query("w21_batch_join_bounded", _W21B)(w21_join)
 
 
-@query("view_reuse", docs_sql() + "SELECT o_id, round(s, 9) AS score FROM (SELECT * FROM e ORDER BY s DESC, o_id LIMIT 50) WHERE o_id % 2 = 0 OR s >= 0.7")
+@query("view_reuse", docs_sql() + "SELECT o_id, round(s, 9) AS score FROM (SELECT * FROM e ORDER BY s DESC, o_id LIMIT 50) WHERE s >= 0.5")
 def view_reuse(spark, sf):
     """A stored longer list answers a shorter question with a residual selection."""
     from simspark.plans.graph import ViewCatalog
@@ -684,7 +696,7 @@ def view_reuse(spark, sf):
     for op in reversed(how):
         e = op.with_children(e)
     m = rt.run(e)
-    return relational.relationalise(m, B.ONLY, ("E",)).where("o_id % 2 = 0 OR score >= 0.7").select("o_id", "score")
+    return relational.relationalise(m, B.ONLY, ("E",)).where("score >= 0.5").select("o_id", "score")
 
 
 @query("c6_observed_tuples", "SELECT 'E' AS engine, count(*) AS tuples FROM documents UNION ALL SELECT 'I', 60")

@@ -246,3 +246,16 @@ def test_paged_source_with_pushdown(spark):
         assert df.count() == real and df.rdd.getNumPartitions() == -(-real // 50)
     finally:
         spark.conf.set("spark.sql.python.filterPushdown.enabled", before)
+
+
+def test_blocks_of_queries(spark):
+    d = spark.createDataFrame([(k, k * 7 % 23) for k in range(40)], "o_id long, v long")
+    queries = spark.createDataFrame([(str(k), k * 3 % 23) for k in range(17)], "q_id string, x long")
+
+    def answer(block):
+        near = d.join(block).select("q_id", "o_id", (-F.abs(F.col("v") - F.col("x"))).cast("double").alias("score"))
+        return relational.top_n(near, 3, per="q_id")
+
+    whole, parts = (sorted(map(tuple, relational.in_blocks(queries, answer, most).collect())) for most in (1000, 4))
+    assert whole == parts and len(whole) == 17 * 3
+    assert relational.in_blocks(queries.limit(0), answer).count() == 0
