@@ -1,11 +1,12 @@
 """Nearest neighbours by cosine with a hierarchical navigable small-world graph for each shard.
 
-Vectors are dealt to shards of about ``SHARD`` rows by a hash of the id.  Each shard builds its graph in
-one task: levels by a geometric draw; on each level the candidates of a node are its nearest nodes, of
-which those stay that are nearer to the node than to a neighbour already kept; edges go both ways.  The
-graph is stored as flat neighbour arrays, one row for each shard, in the shared folder.  Blocks of
-queries search every shard from the top level down with a beam, and the shards' results are merged by
-rank.  Final scores are computed in double precision on the original vectors.
+Vectors are dealt to shards by a hash of the id.  A shard holds about the root of 40 times the number of
+vectors, from ``SHARD`` to ``MOST_SHARD``: larger shards cost more to build, a share of a query's work less.
+Each shard builds its graph in one task: levels by a geometric draw; on each level the candidates of a
+node are its nearest nodes, of which those stay that are nearer to the node than to a neighbour already
+kept; edges go both ways.  The graph is stored as flat neighbour arrays, one row for each shard, in the
+shared folder.  Blocks of queries search every shard from the top level down with a beam, and the shards'
+results are merged by rank.  Final scores are computed in double precision on the original vectors.
 
 Equal vectors are one node, which holds its k+1 smallest ids: ties go to smaller ids, so further ids of
 the same vector can never be among a query's k nearest.  Work per task is bounded by the shard's size
@@ -18,6 +19,8 @@ vector count once; an empty table gives an empty result; other columns are ignor
 
 from __future__ import annotations
 
+import math
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
@@ -25,7 +28,7 @@ from pyspark.sql import functions as F
 
 from simspark.llm._io import shared_table
 
-SHARD, QUERY_BLOCK = 4096, 512
+SHARD, MOST_SHARD, QUERY_BLOCK, ASKED = 4096, 16_384, 4096, 512
 LINKS, CANDIDATES, BEAM = 24, 64, 96
 
 
@@ -58,13 +61,14 @@ class Graph:
             return np.full((m, 1), -1, np.int32)
         near, sims = np.empty((m, c), np.int64), np.empty((m, c), np.float32)
         kept = np.zeros((m, c), bool)
-        for a in range(0, m, 512):
-            s = own[a : a + 512] @ own.T
+        step = max(64, 512 * SHARD // max(m, SHARD))
+        for a in range(0, m, step):
+            s = own[a : a + step] @ own.T
             s[np.arange(len(s)), np.arange(a, a + len(s))] = -2
             got = np.argpartition(-s, c - 1, axis=1)[:, :c]
             order = np.argsort(-np.take_along_axis(s, got, 1), axis=1, kind="stable")
-            near[a : a + 512] = got = np.take_along_axis(got, order, 1)
-            sims[a : a + 512] = own_s = np.take_along_axis(s, got, 1)
+            near[a : a + step] = got = np.take_along_axis(got, order, 1)
+            sims[a : a + step] = own_s = np.take_along_axis(s, got, 1)
             v = own[got]
             among = v @ v.transpose(0, 2, 1)
             block = np.full((len(s), c), -2, np.float32)  # nearest kept neighbour of each candidate
@@ -74,7 +78,7 @@ class Graph:
                 keep[:, j] = ok
                 block[ok] = np.maximum(block[ok], among[ok, j])
             keep[:, : min(c, most // 4)] = True  # the very nearest stay in any case
-            kept[a : a + 512] = keep
+            kept[a : a + step] = keep
         i, j = np.nonzero(kept)
         src, dst, sim = np.concatenate([i, near[i, j]]), np.concatenate([near[i, j], i]), np.tile(sims[i, j], 2)
         _, one = np.unique(src * m + dst, return_index=True)
@@ -150,7 +154,7 @@ def _valid(embeddings: DataFrame, id_col: str, vec_col: str) -> DataFrame:
 
 def _build(table: pa.Table) -> pa.Table:
     ids = table.column("ids").to_pylist()
-    v = np.array(table.column("v").to_pylist(), np.float64)
+    v = table.column("v").combine_chunks().flatten().to_numpy().reshape(len(ids), -1)  # one length in a shard
     order = sorted(range(len(ids)), key=lambda k: ids[k][0])
     v = v[order]
     g = Graph.build(_unit(v))
@@ -163,12 +167,13 @@ def _build(table: pa.Table) -> pa.Table:
 _INDEX = "shard bigint, dim int, vectors binary, ids array<bigint>, counts array<int>, nodes array<binary>, links array<binary>, degrees array<int>"
 
 
-def index(vectors: DataFrame, k: int, shard: int = SHARD) -> DataFrame:
-    """One row for each shard: vectors, ids and flat neighbour arrays."""
+def index(vectors: DataFrame, k: int, shard: int | None = None) -> DataFrame:
+    """One row for each shard: vectors, ids and flat neighbour arrays.  ``shard``: vectors in each, if given."""
     w = Window.partitionBy("v").orderBy("vec_id")
     distinct = vectors.dropDuplicates(["vec_id", "v"]).withColumn("rn", F.row_number().over(w)).where(F.col("rn") <= k + 1).groupBy("v").agg(F.sort_array(F.collect_list("vec_id")).alias("ids"))
     distinct = shared_table(distinct, "vectors")
-    shards = max(1, round(distinct.count() / shard))
+    n = distinct.count()
+    shards = max(1, round(n / (shard or min(MOST_SHARD, max(SHARD, math.isqrt(40 * n))))))
     dealt = distinct.withColumn("shard", F.pmod(F.xxhash64(F.get("ids", 0)), F.lit(shards)) * 65_536 + F.size("v"))
     return shared_table(dealt.groupBy("shard").applyInArrow(_build, _INDEX), "graphs")
 
@@ -198,8 +203,10 @@ def search(queries: DataFrame, graphs: DataFrame, k: int = 5, beam: int = BEAM,
         levels = [(np.frombuffer(a, "<i4").astype(np.int64), np.frombuffer(b, "<i4").reshape(-1, d)) for a, b, d in zip(one["nodes"].as_py(), one["links"].as_py(), one["degrees"].as_py(), strict=True)]
         qs = one["qs"].as_py()
         q = np.array([x["v"] for x in qs], np.float64)
-        g = Graph(_unit(v), levels)
-        got = g.search(_unit(q), beam)[:, : 4 * (k + 1)]
+        g, unit = Graph(_unit(v), levels), _unit(q)
+        wide = int(beam * max(1.0, len(v) / SHARD) ** 0.5)  # a larger graph takes a wider beam for the same recall
+        parts = [g.search(unit[a : a + ASKED], wide)[:, : 4 * (k + 1)] for a in range(0, len(q), ASKED)]
+        got = np.concatenate([np.pad(x, ((0, 0), (0, 4 * (k + 1) - x.shape[1])), constant_values=-1) for x in parts])
         scale = np.abs(v).max(1)
         norm = np.linalg.norm(v / scale[:, None], axis=1)
         out = []

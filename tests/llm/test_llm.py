@@ -265,6 +265,16 @@ def test_ann(spark):
     assert ann.nearest(df.limit(0)).count() == 0
 
 
+def test_large_shard():
+    from simspark.llm import ann
+
+    rng = np.random.default_rng(8)
+    v, q = (ann._unit(rng.standard_normal((n, 64))) for n in (9000, 100))
+    exact = np.argsort(-(q @ v.T), axis=1)[:, :5]
+    got = ann.Graph.build(v).search(q, int(ann.BEAM * (len(v) / ann.SHARD) ** 0.5))[:, :5]
+    assert sum(len({*a} & {*b}) for a, b in zip(exact.tolist(), got.tolist(), strict=True)) >= 0.95 * exact.size
+
+
 def test_simhash(spark, odd, odd_texts, none):
     from simspark.llm import simhash
 
