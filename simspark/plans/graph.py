@@ -212,3 +212,18 @@ class ViewCatalog:
                 if isinstance(v, X.Best) and (v.n, v.tau, v.g) == (b.n, b.tau, b.g) and X.equivalent(v.child, X.Select(e.pred, b.child)) and name in self.cuts:
                     return name, [], self.cuts[name]
         return None
+
+
+def use_views(e: X.Expr, catalog: ViewCatalog) -> X.Expr:
+    """Rule R28: sub-queries that a stored view holds are read from it; the rest is done on its rows."""
+    if isinstance(e, X.View):
+        return e
+    if (found := catalog.match(e)) is None:
+        return e.with_children(*(use_views(k, catalog) for k in e.children)) if e.children else e
+    name, how, cut = found
+    out: X.Expr = X.View(name, catalog.views[name])
+    if cut is not None:
+        out = X.Select(X.BagPred(e.child.g, ">=", cut), out)
+    for op in reversed(how):
+        out = op.with_children(out)
+    return out

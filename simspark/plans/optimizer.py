@@ -6,7 +6,7 @@ from dataclasses import dataclass, field
 
 from simspark.plans import expr as X
 from simspark.plans.cost import CostEstimate, Stats, estimate
-from simspark.plans.graph import compact_leaves
+from simspark.plans.graph import ViewCatalog, compact_leaves, use_views
 from simspark.plans.rules import RULES, Context, Rule
 
 _HEURISTIC = ["R26", "R4", "R6", "R16", "R1", "R3i-ii", "R3iii", "R5", "R7-R9a", "R9b", "R10a", "R10b", "R14", "R18", "R19", "R20", "R21", "R23", "R24", "R25", "R27"]
@@ -49,11 +49,19 @@ def _all(e: X.Expr, rules: list[Rule], c: Context) -> list[tuple[X.Expr, str]]:
     return out
 
 
-def optimize(e: X.Expr, mode: str = "heuristic", context: Context | None = None, stats: Stats | None = None, beam: int = 8, max_plans: int = 500) -> Plan:
-    """``naive``: as written.  ``heuristic``: push, stop early, share engine calls.  ``search``: by cost."""
+def optimize(e: X.Expr, mode: str = "heuristic", context: Context | None = None, stats: Stats | None = None, beam: int = 8, max_plans: int = 500, views: ViewCatalog | None = None) -> Plan:
+    """``naive``: as written.  ``heuristic``: push, stop early, share engine calls.  ``search``: by cost.
+
+    ``views`` are stored sub-queries, used for the query as written and again for the plan found.
+    """
     c, s = context or Context(), stats or Stats()
     if mode == "naive":
         return Plan(e)
+    if views is not None:
+        given = use_views(e, views)
+        plan = optimize(given, mode, c, s, beam, max_plans)
+        final = use_views(plan.expr, views)
+        return Plan(final, [*(["R28"] if given != e else []), *plan.trace, *(["R28"] if final != plan.expr else [])], _cost(final, s))
     exact = [r for r in RULES if r.kind == "equal" or (r.kind == "approximate" and c.allow_approximate)]
     if mode == "heuristic":
         by = {r.name: r for r in exact}

@@ -30,11 +30,22 @@ def source(spark: SparkSession, path: str, per_trigger: int | None = None) -> Da
 
 
 def drain(df: DataFrame, mode: str = "append") -> DataFrame:
-    """Run a stream over what is there and give its result as a table in memory."""
-    spark, name = df.sparkSession, f"drained_{uuid.uuid4().hex}"
-    q = df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", f"{_folder(spark)}/{name}").trigger(availableNow=True).start()
+    """Run a stream over what is there and give its result as a table of the shared folder.
+
+    A micro-batch that runs again overwrites its own folder.  In complete mode the last batch is the result.
+    """
+    spark, path = df.sparkSession, f"{_folder(df.sparkSession)}/{uuid.uuid4().hex}"
+    done: dict[int, str] = {}
+
+    def keep(batch: DataFrame, number: int) -> None:
+        done[number] = f"{path}/rows/{number}"
+        batch.write.mode("overwrite").parquet(done[number])
+
+    q = df.writeStream.foreachBatch(keep).outputMode(mode).option("checkpointLocation", f"{path}/state").trigger(availableNow=True).start()
     q.awaitTermination()
-    return spark.table(name)
+    if not done:
+        return spark.createDataFrame([], df.schema)
+    return spark.read.schema(df.schema).parquet(*(done.values() if mode == "append" else [done[max(done)]]))
 
 
 def drain_batches(df: DataFrame, each: Callable[[DataFrame, int], None]) -> None:
@@ -44,6 +55,11 @@ def drain_batches(df: DataFrame, each: Callable[[DataFrame, int], None]) -> None
     q.awaitTermination()
 
 
+def once(df: DataFrame, key: str, delay: str = "1 hour") -> DataFrame:
+    """The first delivery of each key; a key is remembered for ``delay`` of event time."""
+    return df.withWatermark("ts", delay).dropDuplicatesWithinWatermark([key])
+
+
 def tumbling(df: DataFrame, every: str = "1 day") -> DataFrame:
     w = df.groupBy(F.window("ts", every), "event_type").agg(F.count("*").alias("n"), F.round(F.sum("value"), 4).alias("total"))
     return w.select(F.col("window.start").alias("start"), "event_type", "n", "total")

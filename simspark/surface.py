@@ -230,6 +230,13 @@ query("win_session", "SELECT user_id, min(ts) AS start, count(*) AS n FROM (SELE
 query("stream_watermark")(lambda spark, sf: streams.drain(streams.tumbling(_events(spark, sf).withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", "2 hours"))))
 
 
+@query("stream_deduplicated", "SELECT event_id, value FROM events")
+def stream_deduplicated(spark, sf):
+    """Events that are delivered twice count once."""
+    e = _events(spark, sf).select("event_id", "value", F.col("ts").cast("timestamp").alias("ts"))
+    return streams.drain(streams.once(e.union(e), "event_id").select("event_id", "value"))
+
+
 @query("stream_topn", "SELECT CAST(user_id AS VARCHAR) AS q_id, event_id AS o_id, value AS score FROM events QUALIFY row_number() OVER (PARTITION BY user_id ORDER BY value DESC, event_id) <= 3")
 def stream_topn(spark, sf):
     """The three best events of each user, kept across micro-batches."""

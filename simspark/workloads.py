@@ -691,11 +691,7 @@ def view_reuse(spark, sf):
     rt, cat = runtime(spark, doc_engines(spark, sf)), ViewCatalog()
     stored = X.Rank("E", 100, ("E",))
     cat.register("first_hundred", stored)
-    name, how, _ = cat.match(X.Rank("E", 50, ("E",)))
-    e = X.View(name, stored)
-    for op in reversed(how):
-        e = op.with_children(e)
-    m = rt.run(e)
+    m = rt.run(optimize(X.Rank("E", 50, ("E",)), views=cat).expr)
     return relational.relationalise(m, B.ONLY, ("E",)).where("score >= 0.5").select("o_id", "score")
 
 

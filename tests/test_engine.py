@@ -259,3 +259,16 @@ def test_blocks_of_queries(spark):
     whole, parts = (sorted(map(tuple, relational.in_blocks(queries, answer, most).collect())) for most in (1000, 4))
     assert whole == parts and len(whole) == 17 * 3
     assert relational.in_blocks(queries.limit(0), answer).count() == 0
+
+
+def test_optimizer_reads_views():
+    cat, m, keep = G.ViewCatalog(), X.Lit("mx", frozenset(TAUS)), X.BagPred(B.MAX, ">=", 0.3)
+    cat.register("all", m)
+    e = X.Best(3, P, B.MAX, X.Select(keep, m))
+    for mode in ("heuristic", "search"):
+        plan = optimize(e, mode, views=cat)
+        assert plan.trace[0] == "R28" and any(isinstance(x, X.View) for x in plan.expr.walk()), explain(plan)
+        for seed in range(200):
+            env = env_of(random.Random(seed))
+            assert evaluate(plan.expr, env) == evaluate(e, env)
+    assert "R28" not in optimize(X.Rank("other", None, P), views=cat).trace
