@@ -8,6 +8,8 @@ from __future__ import annotations
 
 from collections.abc import Callable
 from dataclasses import dataclass, field, replace
+from functools import reduce
+from operator import add
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -93,21 +95,26 @@ def tokens(text: str | Column = "text") -> Column:
     return F.regexp_extract_all(F.lower(F.col(text) if isinstance(text, str) else text), F.lit(r"[\p{L}]+"), F.lit(0))
 
 
-def _holds(toks: Column, term: str) -> Column:
-    return F.array_contains(toks, term)
+def _whole(term: str) -> str:
+    return rf"(?<!\p{{L}}){term}(?!\p{{L}})"
+
+
+def _holds(low: Column, term: str) -> Column:
+    """Whether a lower-cased text has a term among its tokens; only texts with its letters in a row are matched."""
+    return F.when(low.contains(term), low.rlike(_whole(term))).otherwise(F.lit(False)) if term.isalpha() else F.lit(False)
+
+
+def _lead(low: Column, words: int) -> Column:
+    """A text up to the end of its token number ``words``."""
+    return F.regexp_extract(low, rf"^(?:[^\p{{L}}]*[\p{{L}}]+){{0,{words}}}", 0)
 
 
 def term_stats(db: DataFrame, terms: tuple[str, ...] = TERMS, text: str = "text") -> tuple[int, dict[str, int]]:
     """Objects, and objects that hold each term: one aggregate of a few counters."""
-    toks = db.select(tokens(text).alias("t"))
-    row = toks.agg(F.count("*").alias("n"), *[F.coalesce(F.sum(_holds(F.col("t"), x).cast("long")), F.lit(0)).alias(f"d{i}") for i, x in enumerate(terms)]).first()
+    row = db.select(F.lower(F.col(text)).alias("t")).agg(F.count("*").alias("n"), *[F.coalesce(F.sum(_holds(F.col("t"), x).cast("long")), F.lit(0)).alias(f"d{i}") for i, x in enumerate(terms)]).first()
     return row["n"], {x: row[f"d{i}"] for i, x in enumerate(terms)}
 
 
-def _is(term: str) -> Callable[[Column], Column]:
-    return lambda w: w == term
-
-
 def _tokenised(db: DataFrame, text: str = "text") -> DataFrame:
     return db.withColumn("_tokens", tokens(text))
 
@@ -123,20 +130,22 @@ def weighted_text(db: DataFrame, key: str = "doc_id", terms: tuple[str, ...] = T
     def score(_: DataFrame) -> Column:
         out = F.lit(0.0)
         for x in terms:
-            out = out + F.when(_holds(F.col("_tokens"), x), F.lit(idf[x])).otherwise(F.lit(0.0))
+            out = out + F.when(_holds(F.lower("text"), x), F.lit(idf[x])).otherwise(F.lit(0.0))
         return F.lit(100.0) * out / F.lit(total)
 
-    return Engine(name, _tokenised(db), key, score, " ".join(terms))
+    return Engine(name, db, key, score, " ".join(terms))
 
 
 def coverage(db: DataFrame, key: str = "doc_id", terms: tuple[str, ...] = TERMS, name: str = "H", lead: int | None = None, text: str = "text") -> Engine:
     """Share of the terms that a text, or its first ``lead`` words, holds."""
 
     def score(_: DataFrame) -> Column:
-        t = F.slice(F.col("_tokens"), 1, lead) if lead else F.col("_tokens")
-        return F.lit(100.0) * F.size(F.array_intersect(F.array(*map(F.lit, terms)), t)) / len(terms)
+        low = F.lower(text)
+        low = _lead(low, lead) if lead else low
+        held = reduce(add, [_holds(low, x).cast("int") for x in dict.fromkeys(terms)])
+        return F.lit(100.0) * held / len(terms)
 
-    return Engine(name, _tokenised(db, text), key, score, " ".join(terms))
+    return Engine(name, db, key, score, " ".join(terms))
 
 
 def frequency_text(db: DataFrame, key: str = "doc_id", terms: tuple[str, ...] = TERMS, name: str = "A") -> Engine:
@@ -150,11 +159,12 @@ def frequency_text(db: DataFrame, key: str = "doc_id", terms: tuple[str, ...] =
     def score(_: DataFrame) -> Column:
         out = F.lit(0.0)
         for x in terms:
-            tf = F.size(F.filter("_tokens", _is(x)))
+            low = F.lower("text")
+            tf = F.when(low.contains(x), F.regexp_count(low, F.lit(_whole(x)))).otherwise(F.lit(0)) if x.isalpha() else F.lit(0)
             out = out + F.lit(idf[x]) * tf / (tf + 1.2)
         return F.lit(100.0) * out / F.lit(total)
 
-    return Engine(name, _tokenised(db), key, score, " ".join(terms))
+    return Engine(name, db, key, score, " ".join(terms))
 
 
 # Vectors.
