@@ -31,6 +31,7 @@ from simspark.llm._io import column, shared_table
 
 WORD = r"[^\x20\x09-\x0D]+"
 SOURCES, SHARDS = 100_000, 4096
+ROW = "_mix_row"  # key of a row, where ids do not tell rows apart
 _SWAPS = 24
 
 
@@ -93,11 +94,18 @@ def _draws(slots: list[int], seed: int) -> np.ndarray:
     return out
 
 
+def _row(rows: DataFrame) -> list[str]:
+    return [ROW] if ROW in rows.columns else []
+
+
 def mix(docs: DataFrame, block: int = 256, most: int = 3, seed: int = 7, weights=lambda i: i % 3 + 1) -> Mix:
-    """Plan a mix of all documents; ``weights`` gives the weight of the i-th source in code-point order."""
+    """Plan a mix of all documents; ``weights`` gives the weight of the i-th source in code-point order.
+
+    A column ``ROW`` of ``docs`` is carried along as the key of each row.
+    """
     spark = docs.sparkSession
     h = F.xxhash64("doc_id", F.xxhash64("text"))
-    rows = shared_table(docs.select("doc_id", F.col("source").cast("string").alias("source"), n_words(F.col("text")).alias("size"), h.alias("h")), "sizes")
+    rows = shared_table(docs.select(*_row(docs), "doc_id", F.col("source").cast("string").alias("source"), n_words(F.col("text")).alias("size"), h.alias("h")), "sizes")
     found = rows.groupBy("source").agg(F.sum("size").alias("words"), F.count("*").alias("n")).limit(SOURCES + 1).collect()
     if len(found) > SOURCES:
         raise ValueError(f"more than {SOURCES} sources")
@@ -136,7 +144,7 @@ def _placed(m: Mix) -> DataFrame:
     cells = keyed.groupBy("sid", "bucket").agg(F.sum("size").alias("held"))
     before = Window.partitionBy("sid").orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
     cells = cells.select("sid", "bucket", F.coalesce(F.sum("held").over(before), F.lit(0)).alias("base"))
-    run = Window.partitionBy("sid", "bucket").orderBy("h", "doc_id", "size").rowsBetween(Window.unboundedPreceding, 0)
+    run = Window.partitionBy("sid", "bucket").orderBy("h", "doc_id", "size", *_row(m.rows)).rowsBetween(Window.unboundedPreceding, 0)
     return keyed.join(cells, ["sid", "bucket"]).withColumn("at", F.col("base") + F.sum("size").over(run) - F.col("size"))
 
 
@@ -144,7 +152,7 @@ def _pieces(m: Mix) -> DataFrame:
     """A row for each document and block: the block's words [lo, hi) that the document gives."""
     placed = _placed(m)
     b = F.explode(F.sequence(F.floor(F.col("at") / m.block), F.floor((F.col("at") + F.col("size") - 1) / m.block)))
-    placed = placed.select("doc_id", "h", "sid", "source_size", "target", "size", "at", b.alias("block"))
+    placed = placed.select(*_row(m.rows), "doc_id", "h", "sid", "source_size", "target", "size", "at", b.alias("block"))
     lo = F.greatest(F.col("at") - F.col("block") * m.block, F.lit(0))
     hi = F.least(F.col("at") + F.col("size") - F.col("block") * m.block, F.lit(m.block))
     return placed.withColumn("lo", lo).withColumn("hi", hi)
@@ -169,18 +177,19 @@ def mixed_documents(docs: DataFrame, block: int = 256, seed: int = 7) -> DataFra
     """The mix as rows of ``docs``: a row for each pass that takes words of a document, with those words.
 
     A document taken whole keeps its text as it is; of one taken in part the taken runs of words stay,
-    a line each, and n_chars is set anew.  ``docs`` needs distinct doc_ids.
+    a line each, and n_chars is set anew.  Rows are told apart by a key that is written with them once, so
+    null ids, repeated ids and wholly repeated rows each give their own words.
     """
+    from pyspark.sql.pandas.types import to_arrow_schema
+
+    shape, arrow = docs.schema, to_arrow_schema(docs.schema)
+    docs = shared_table(docs.withColumn(ROW, F.monotonically_increasing_id()), "keyed")
     m = mix(docs, block, seed=seed)
     own = _pieces(m).join(m.slots.select("sid", "block", "pass", "words"), ["sid", "block"])
     own = own.withColumn("to", F.least("hi", "words")).where("to > lo")
     start = F.col("block") * m.block - F.col("at")
-    runs = own.groupBy("doc_id", "pass").agg(F.array_sort(F.collect_list(F.struct((start + F.col("lo")).alias("a"), (start + F.col("to")).alias("b")))).alias("_runs"), F.max("size").alias("_size"))
-    runs = runs.withColumnRenamed("doc_id", "_id").drop("pass")
-    joined = docs.join(runs, docs["doc_id"].eqNullSafe(runs["_id"])).drop("_id")
-    from pyspark.sql.pandas.types import to_arrow_schema
-
-    shape, arrow = docs.schema, to_arrow_schema(docs.schema)
+    runs = own.groupBy(ROW, "pass").agg(F.array_sort(F.collect_list(F.struct((start + F.col("lo")).alias("a"), (start + F.col("to")).alias("b")))).alias("_runs"), F.max("size").alias("_size"))
+    joined = docs.join(runs.drop("pass"), ROW)
 
     def cut(text: str, runs: list[dict], size: int) -> str:
         spans: list[list[int]] = []

@@ -109,6 +109,29 @@ def test_mixing(spark, odd, none):
     assert {k: sum(len(plain.WORD.findall(t)) for t in v) for k, v in texts.items()} == {k: v for k, v in taken.items() if v}
 
 
+def test_mixed_rows_without_distinct_ids(spark):
+    """Null ids, ids of several texts and wholly repeated rows: each row gives the words that the plan takes of it."""
+    from collections import Counter
+
+    from simspark.llm import mixing
+
+    text = lambda tag, n: " ".join(f"{tag}{k}" for k in range(n))
+    rows = [(None, text("n", 40)), (None, text("m", 900)), (None, None), (7, text("p", 30)), (7, text("q", 700)), *[(8, text("r", 300))] * 3, (9, text("s", 5))]
+    docs = spark.createDataFrame([(i, t, "en", "ab"[k % 2], len(t or "")) for k, (i, t) in enumerate(rows)], "doc_id bigint, text string, lang string, source string, n_chars bigint").repartition(3)
+    out = mixing.mixed_documents(docs, block=64)
+    assert out.schema == docs.schema
+    got, want, known = Counter(), Counter(), {t for _, t in rows if t}
+    owner = {w: (i, len(t.split())) for i, t in rows if t for w in t.split()}
+    for r in out.collect():
+        words = r["text"].split()
+        assert {owner[w] for w in words} == {(r["doc_id"], owner[words[0]][1])} and len({*words}) == len(words)
+        assert r["text"] in known or len(words) < owner[words[0]][1]
+        got[owner[words[0]]] += len(words)
+    for r in mixing.taken(mixing.mix(docs, block=64)).collect():
+        want[(r["doc_id"], r["size"])] += r["taken"]
+    assert got == +want
+
+
 def test_permutation_is_one(spark):
     from simspark.llm import mixing
 
