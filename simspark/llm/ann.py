@@ -149,7 +149,7 @@ class Graph:
 def _valid(embeddings: DataFrame, id_col: str, vec_col: str) -> DataFrame:
     v = embeddings.select(F.col(id_col).cast("long").alias("vec_id"), F.col(vec_col).cast("array<double>").alias("v"))
     fine = F.forall("v", lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf"))) & F.exists("v", lambda x: x != 0)
-    return v.where(F.col("vec_id").isNotNull() & F.coalesce(fine, F.lit(False)))
+    return v.where(F.col("vec_id").isNotNull() & F.coalesce(fine, F.lit(False))).dropDuplicates(["vec_id", "v"])
 
 
 def _build(table: pa.Table) -> pa.Table:
@@ -168,9 +168,12 @@ _INDEX = "shard bigint, dim int, vectors binary, ids array<bigint>, counts array
 
 
 def index(vectors: DataFrame, k: int, shard: int | None = None) -> DataFrame:
-    """One row for each shard: vectors, ids and flat neighbour arrays.  ``shard``: vectors in each, if given."""
+    """One row for each shard: vectors, ids and flat neighbour arrays.  ``shard``: vectors in each, if given.
+
+    ``vectors`` holds a row of id and vector once.
+    """
     w = Window.partitionBy("v").orderBy("vec_id")
-    distinct = vectors.dropDuplicates(["vec_id", "v"]).withColumn("rn", F.row_number().over(w)).where(F.col("rn") <= k + 1).groupBy("v").agg(F.sort_array(F.collect_list("vec_id")).alias("ids"))
+    distinct = vectors.withColumn("rn", F.row_number().over(w)).where(F.col("rn") <= k + 1).groupBy("v").agg(F.sort_array(F.collect_list("vec_id")).alias("ids"))
     distinct = shared_table(distinct, "vectors")
     n = distinct.count()
     shards = max(1, round(n / (shard or min(MOST_SHARD, max(SHARD, math.isqrt(40 * n))))))
@@ -179,13 +182,16 @@ def index(vectors: DataFrame, k: int, shard: int | None = None) -> DataFrame:
 
 
 def search(queries: DataFrame, graphs: DataFrame, k: int = 5, beam: int = BEAM, block: int = QUERY_BLOCK) -> DataFrame:
-    """(query_id, rank, vec_id, score): the k nearest of each query (vec_id, v), itself left out."""
+    """(query_id, rank, vec_id, score): the k nearest of each query (vec_id, v), itself left out.
+
+    An id with several vectors, asked or found, counts once, by its best pair.
+    """
     spark = queries.sparkSession
     queries = shared_table(queries, "queries")
     blocks = max(1, -(-queries.count() // block))
     names = graphs.select("shard", "dim")
     # each query block meets each shard of its dimension once; nothing else is paired
-    asked = queries.withColumn("qblock", F.pmod(F.xxhash64("vec_id"), F.lit(blocks))).groupBy("qblock", F.size("v").alias("dim")).agg(F.sort_array(F.collect_list(F.struct("vec_id", "v"))).alias("qs"))
+    asked = queries.withColumn("qblock", F.pmod(F.xxhash64("vec_id", "v"), F.lit(blocks))).groupBy("qblock", F.size("v").alias("dim")).agg(F.sort_array(F.collect_list(F.struct("vec_id", "v"))).alias("qs"))
     work = asked.join(names, "dim").join(graphs.drop("dim"), "shard")
     work = work.repartition(int(spark.conf.get("spark.sql.shuffle.partitions")), "shard", "qblock")
 
@@ -205,8 +211,11 @@ def search(queries: DataFrame, graphs: DataFrame, k: int = 5, beam: int = BEAM,
         q = np.array([x["v"] for x in qs], np.float64)
         g, unit = Graph(_unit(v), levels), _unit(q)
         wide = int(beam * max(1.0, len(v) / SHARD) ** 0.5)  # a larger graph takes a wider beam for the same recall
-        parts = [g.search(unit[a : a + ASKED], wide)[:, : 4 * (k + 1)] for a in range(0, len(q), ASKED)]
-        got = np.concatenate([np.pad(x, ((0, 0), (0, 4 * (k + 1) - x.shape[1])), constant_values=-1) for x in parts])
+        most = 4 * (k + 1) * int(np.unique(ids, return_counts=True)[1].max())  # room for ids with several vectors
+        wide = max(wide, min(most, len(v)))
+        parts = [g.search(unit[a : a + ASKED], wide)[:, :most] for a in range(0, len(q), ASKED)]
+        width = max(x.shape[1] for x in parts)
+        got = np.concatenate([np.pad(x, ((0, 0), (0, width - x.shape[1])), constant_values=-1) for x in parts])
         scale = np.abs(v).max(1)
         norm = np.linalg.norm(v / scale[:, None], axis=1)
         out = []
@@ -214,12 +223,16 @@ def search(queries: DataFrame, graphs: DataFrame, k: int = 5, beam: int = BEAM,
             near = near[near >= 0]
             m = np.abs(vec).max()
             score = ((v[near] / scale[near, None]) @ (vec / m)) / (norm[near] * np.linalg.norm(vec / m))
-            found = [(-s, int(c)) for s, nn in zip(score, near, strict=True) for c in ids[first[nn] : first[nn] + counts[nn]] if c != x["vec_id"]]
-            out += [(x["vec_id"], c, -s) for s, c in sorted(found)[:k]]
+            best: dict[int, float] = {}
+            for s, nn in zip(score, near, strict=True):
+                for c in ids[first[nn] : first[nn] + counts[nn]].tolist():
+                    if c != x["vec_id"] and s > best.get(c, -np.inf):
+                        best[c] = s
+            out += [(x["vec_id"], c, s) for c, s in sorted(best.items(), key=lambda e: (-e[1], e[0]))[:k]]
         if out:
             yield pa.RecordBatch.from_arrays([pa.array(c) for c in zip(*out, strict=True)], schema=pa.schema([("query_id", pa.int64()), ("vec_id", pa.int64()), ("score", pa.float64())]))
 
-    found = work.mapInArrow(run, "query_id bigint, vec_id bigint, score double")
+    found = work.mapInArrow(run, "query_id bigint, vec_id bigint, score double").groupBy("query_id", "vec_id").agg(F.max("score").alias("score"))
     w = Window.partitionBy("query_id").orderBy(F.col("score").desc(), "vec_id")
     return found.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
 

@@ -288,6 +288,28 @@ def test_ann(spark):
     assert ann.nearest(df.limit(0)).count() == 0
 
 
+def test_ann_of_repeated_queries(spark):
+    from simspark.llm import ann
+
+    rng = np.random.default_rng(4)
+    v = rng.standard_normal((400, 8))
+    own = [v[0] + 0.001 * k for k in range(1, 40)]  # id 7 has many vectors, all of them near that of query 0
+    rows = [(i, [float(x) for x in v[i]]) for i in range(400)] + [(7, [float(x) for x in u]) for u in own] + [(50, [float(x) for x in v[0] + 0.1])]
+    once = spark.createDataFrame(rows, "vec_id bigint, embedding array<double>")
+    df = spark.createDataFrame(rows + [rows[0]] * 2 + [rows[100]] * 6, once.schema)
+    got = {}
+    for r in ann.nearest(df).collect():
+        got.setdefault(r["query_id"], []).append((r["rank"], r["vec_id"]))
+    unit = lambda x: np.array(x) / np.linalg.norm(x)
+    for q in range(0, 400, 50):
+        best = {}
+        for i, x in rows:
+            if i != q:
+                best[i] = max(best.get(i, -2.0), *[unit(x) @ unit(y) for j, y in rows if j == q])
+        assert sorted(got[q]) == [(n + 1, i) for n, i in enumerate(sorted(best, key=lambda i: (-round(best[i], 12), i))[:5])]
+    assert pairs(ann.nearest(df)) == pairs(ann.nearest(once))
+
+
 def test_large_shard():
     from simspark.llm import ann
 
