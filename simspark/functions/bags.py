@@ -101,9 +101,10 @@ class ScoreMap:
     plain: Callable[[Sequence[float]], float]
     order_preserving: bool = True
     direction: int = 1
+    best: float | None = None  # the most it gives for scores of 0 to 100; None: not declared
 
 
-PERCENT = ScoreMap("percent", lambda r: F.element_at(r, 1) / 100, lambda r: r[0] / 100)
+PERCENT = ScoreMap("percent", lambda r: F.element_at(r, 1) / 100, lambda r: r[0] / 100, best=1.0)
 IDENTITY = ScoreMap("identity", lambda r: F.element_at(r, 1), lambda r: r[0])
 VECTOR_SUM = ScoreMap("vector_sum", _total, sum, order_preserving=False)
 FROM_DISTANCE = ScoreMap("from_distance", lambda r: 1 / (1 + F.element_at(r, 1)), lambda r: 1 / (1 + r[0]), direction=-1)

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Mapping
 
 from pyspark import StorageLevel
@@ -123,15 +124,23 @@ class Runtime:
         rows = a.db.select(F.lit(a.query).alias("q_id"), F.col(a.key).cast("long").alias("o_id"), tau_column(tuple(sorted({*e.left.tau, *e.right.tau}))).alias("tau"), F.array_sort(F.array(s1, s2)).alias("bag"))
         return Measure(rows, X.possible_taus(e))
 
+    def _most(self, side: X.Expr, rows: DataFrame) -> float:
+        """The best score of a side: as its score map declares, else of its data (no score, or NaN: no bound)."""
+        if isinstance(side, X.Rank) and side.f.best is not None:
+            return side.f.best
+        most = rows.agg(F.max("score")).first()[0]
+        return float("inf") if most is None or math.isnan(most) else float(most)
+
     def _early(self, e: X.FilterJoin) -> Measure:
         """Floors below the join; a top-n first probes for a safe bound."""
         left, right = ((m := self.run(x)).df.select("q_id", "o_id", F.element_at("bag", 1).alias("score")) for x in (e.left, e.right))
+        best = (self._most(e.left, left), self._most(e.right, right)) if e.g.floor and e.g.on_pairs else None
         if e.n is not None:
-            won = filters.inverted_topn(left, right, e.g, e.n, best=(1.0, 1.0))
+            won = filters.inverted_topn(left, right, e.g, e.n, best=best)
             keys = F.broadcast(won.select("q_id", "o_id"))  # n rows
             left, right = left.join(keys, ["q_id", "o_id"], "left_semi"), right.join(keys, ["q_id", "o_id"], "left_semi")
         else:
-            f1, f2 = invert_bounds(e.g, e.lb, 1.0, 1.0)
+            f1, f2 = invert_bounds(e.g, e.lb, *(best or (0.0, 0.0)))  # without a floor of g no side is filtered
             left = left.where(F.col("score") >= f1) if f1 is not None else left
             right = right.where(F.col("score") >= f2) if f2 is not None else right
         joined = left.withColumnRenamed("score", "s1").join(right.withColumnRenamed("score", "s2"), ["q_id", "o_id"])

@@ -272,3 +272,19 @@ def test_optimizer_reads_views():
             env = env_of(random.Random(seed))
             assert evaluate(plan.expr, env) == evaluate(e, env)
     assert "R28" not in optimize(X.Rank("other", None, P), views=cat).trace
+
+
+@pytest.mark.parametrize("f", [B.IDENTITY, B.scale(3.0), B.PERCENT], ids=lambda f: f.name)
+def test_early_joins_know_the_best_score(spark, f):
+    """Floors follow the scores of a side, whatever its score map."""
+    from simspark.workloads import order_engines
+
+    rt, t = Runtime(spark, order_engines(spark, SF)), ("D", "P")
+    join = X.Join("union", X.Rank("P", None, ("P",), f), X.Rank("D", None, ("D",), f))
+    bound = 60 * f.plain([1.0])
+    for g in (B.AVG, B.MIN, B.SUM):
+        for e in (X.Select(X.BagPred(g, ">=", bound), join), X.Best(5, t, g, join)):
+            early = optimize(e, "heuristic").expr
+            assert any(isinstance(x, X.FilterJoin) for x in early.walk())
+            found = as_dict(rt.run(early))
+            assert found == as_dict(rt.run(e)) and found
