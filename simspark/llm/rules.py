@@ -33,9 +33,9 @@ THRESHOLDS = [
     ("few_words", "n_words", 10, None, 0),
     ("repeated_windows", "repeat_pct", None, 20, 0),
     ("word_length", "mean_word_chars", 1.5, 30, 10),
-    ("symbols", "symbols_per_word", None, 0.5, 10),
-    ("repeated_lines", "dup_line_share", None, 0.6, 10),
-    ("stop_words", "stop_share", 0.002, None, 300),
+    ("symbols", "symbols_per_word", None, 0.1, 10),
+    ("repeated_lines", "dup_line_share", None, 0.4, 10),
+    ("stop_words", "stop_share", 0.02, None, 30),
 ]
 
 

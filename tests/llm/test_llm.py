@@ -210,6 +210,17 @@ def test_rules(odd, odd_texts, none):
     assert rules.as_query(none).count() == 0
 
 
+def test_rules_judge_short_and_noisy_texts(spark):
+    from simspark.llm import rules
+
+    good = " ".join(f"w{k} the" for k in range(20))
+    texts = {1: good, 2: good + " # # # # # #", 3: " ".join(f"w{k}" for k in range(40)), 4: "\n".join([*[f"the w{k} x{k}" for k in range(4)], *["same"] * 4]), 5: " ".join(f"w{k}" for k in range(29))}
+    got = {r["doc_id"]: (r["kept"], r["failed_rules"]) for r in rules.as_query(spark.createDataFrame(list(texts.items()), "doc_id bigint, text string")).collect()}
+    assert got == {1: (True, ""), 2: (False, "symbols"), 3: (False, "stop_words"), 4: (True, ""), 5: (True, "")}
+    more = "\n".join([*[f"the w{k} x{k}" for k in range(4)], *["same"] * 5])
+    assert rules.as_query(spark.createDataFrame([(6, more)], "doc_id bigint, text string")).first()["failed_rules"] == "repeated_lines"
+
+
 def test_line_dedup(spark, odd, odd_texts, none):
     from simspark.llm import linededup
 
