@@ -20,13 +20,18 @@ def _folder(spark: SparkSession) -> str:
 
 
 def source(spark: SparkSession, path: str, per_trigger: int | None = None) -> DataFrame:
-    """A Parquet file as a stream."""
+    """A Parquet table as a stream: a folder of part files, or a single file, which is picked out of its folder."""
     schema = spark.read.parquet(path).schema
+    sc = spark.sparkContext
+    at = sc._jvm.org.apache.hadoop.fs.Path(path)
+    folder = at.getFileSystem(sc._jsc.hadoopConfiguration()).getFileStatus(at).isDirectory()
     where, _, name = path.rpartition("/")
-    reader = spark.readStream.schema(schema).option("pathGlobFilter", name if name.endswith(".parquet") else "*.parquet")
+    reader = spark.readStream.schema(schema)
+    if not folder:
+        reader = reader.option("pathGlobFilter", name)
     if per_trigger:
         reader = reader.option("maxFilesPerTrigger", per_trigger)
-    return reader.parquet(where if name.endswith(".parquet") else path)
+    return reader.parquet(path if folder else where)
 
 
 def drain(df: DataFrame, mode: str = "append") -> DataFrame:

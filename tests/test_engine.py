@@ -274,6 +274,17 @@ def test_optimizer_reads_views():
     assert "R28" not in optimize(X.Rank("other", None, P), views=cat).trace
 
 
+def test_streams_read_tables_of_several_files(spark, tmp_path):
+    from simspark.surface import QUERIES
+
+    events = spark.read.parquet(f"{SF}/events.parquet")
+    events.repartition(3).write.parquet(f"{tmp_path}/events.parquet")
+    for name in ("stream_source", "stream_topn", "stream_merge"):
+        whole, parts = (sorted(map(tuple, QUERIES[name](spark, d).collect())) for d in (SF, str(tmp_path)))
+        assert whole == parts and whole, name
+    assert QUERIES["stream_source"](spark, str(tmp_path)).count() == events.count()
+
+
 @pytest.mark.parametrize("f", [B.IDENTITY, B.scale(3.0), B.PERCENT], ids=lambda f: f.name)
 def test_early_joins_know_the_best_score(spark, f):
     """Floors follow the scores of a side, whatever its score map."""
