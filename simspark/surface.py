@@ -5,6 +5,8 @@ from __future__ import annotations
 import uuid
 from functools import partial
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -130,18 +132,58 @@ for _n, _k in (("join_left", "left"), ("join_right", "right"), ("join_semi", "le
 
 @query("join_similarity_lsh")
 def similarity_lsh(spark, sf):
-    """Near copies by banded min-hashes of five-word shingles, checked by their exact overlap."""
-    d = table(spark, sf, "documents").select("doc_id", S.tokens().alias("t")).where(F.size("t") >= 5)
-    sh = F.array_distinct(F.transform(F.sequence(F.lit(0), F.size("t") - 5), lambda i: F.xxhash64(*[F.get(F.col("t"), i + k) for k in range(5)])))
-    d = d.select("doc_id", sh.alias("sh"))
-    same = d.withColumn("h", F.xxhash64("sh"))
-    reps = same.groupBy("h").agg(F.min("doc_id").alias("doc_id")).join(d, "doc_id").select("doc_id", "sh")  # copies are one
-    mins = [F.array_min(F.transform("sh", lambda x, k=k: F.xxhash64(x, F.lit(k)))) for k in range(30)]
-    bands = F.array(*[F.xxhash64(F.lit(b), *mins[3 * b : 3 * b + 3]) for b in range(10)])
-    keyed = reps.select("doc_id", F.explode(bands).alias("band"))
-    pairs = keyed.alias("a").join(keyed.alias("b"), "band").where("a.doc_id < b.doc_id").selectExpr("a.doc_id AS a_id", "b.doc_id AS b_id").distinct()
-    both = pairs.join(reps.withColumnsRenamed({"doc_id": "a_id", "sh": "x"}), "a_id").join(reps.withColumnsRenamed({"doc_id": "b_id", "sh": "y"}), "b_id")
-    return both.select("a_id", "b_id", F.round(F.size(F.array_intersect("x", "y")) / F.size(F.array_union("x", "y")), 6).alias("overlap")).where("overlap >= 0.8")
+    """All near copies: pairs of an overlap of 0.8 or more of five-word shingles, found by prefixes and lengths."""
+    return near_copies(table(spark, sf, "documents").select("doc_id", S.tokens().alias("t")))
+
+
+def near_copies(docs: DataFrame, least: int = 80) -> DataFrame:
+    """(a_id, b_id, overlap, a_class, b_class) of texts (doc_id, t: words) that share ``least`` percent of their shingles.
+
+    Texts of one set of shingles are a class, named by its hash and shown by its least id.  A class gives a row
+    for each text (a_class = b_class, b_id the text), and each near pair of classes one row.  Fewer words than
+    five are one shingle.  Exact: two sets that share so much meet in the first |x| - ceil(least% of |x|) + 1
+    shingles of any common order, here that of how many classes hold a shingle, roughly, then of its hash.
+    """
+    words = F.coalesce("t", F.array().cast("array<string>"))
+    grams = F.transform(F.sequence(F.lit(0), F.size("t") - 5), lambda i: F.xxhash64(*[F.get(F.col("t"), i + k) for k in range(5)]))
+    sh = F.array_sort(F.array_distinct(F.when(F.size("t") >= 5, grams).otherwise(F.array(F.xxhash64("t")))))
+    d = docs.withColumn("t", words).select("doc_id", sh.alias("sh")).withColumn("h", F.xxhash64("sh"))
+    reps = shared_table(d.groupBy("h").agg(F.min("doc_id").alias("id"), F.first("sh").alias("sh")).withColumn("n", F.size("sh").cast("long")), "classes")
+    slots = 1 << 20
+    # a sketch of bounded size: it sets the order only, so its errors cost time and no pair
+    common = reps.select(F.explode("sh").alias("s")).groupBy(F.pmod("s", F.lit(slots)).cast("int").alias("slot")).count().toArrow()
+    counts = np.zeros(slots, np.int64)
+    counts[common["slot"].to_numpy()] = common["count"].to_numpy()
+    order = docs.sparkSession.sparkContext.broadcast(counts)
+
+    def prefixes(it):
+        for batch in it:
+            n = batch.column(1).to_numpy(zero_copy_only=False)
+            flat = batch.column(2).flatten().to_numpy(zero_copy_only=False)
+            at = np.repeat(np.arange(len(n)), n)
+            first = np.cumsum(n) - n
+            flat = flat[np.lexsort((flat, order.value[np.mod(flat, slots)], at))]
+            mine = np.arange(len(flat)) - first[at] < (n - (least * n + 99) // 100 + 1)[at]
+            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(at[mine])), pa.array(n[at[mine]]), pa.array(flat[mine])], names=["h", "n", "s"])
+
+    keyed = shared_table(reps.select("h", "n", "sh").mapInArrow(prefixes, "h bigint, n bigint, s bigint"), "prefixes")
+    keyed = keyed.join(keyed.groupBy("s").count().where("count > 1").select("s"), "s")
+    pairs = keyed.alias("a").join(keyed.alias("b"), "s").where(f"a.h < b.h AND 100 * a.n >= {least} * b.n AND 100 * b.n >= {least} * a.n").selectExpr("a.h AS a_class", "b.h AS b_class").distinct()
+    side = lambda x, y: reps.select(F.col("h").alias(f"{x}_class"), F.col("id").alias(f"{x}_id"), F.col("sh").alias(y))
+    both = pairs.join(side("a", "x"), "a_class").join(side("b", "y"), "b_class").withColumn("both", F.size(F.array_intersect("x", "y")).cast("long"))
+    both = both.withColumn("all", F.size("x") + F.size("y") - F.col("both")).where(100 * F.col("both") >= least * F.col("all"))
+    turn = F.coalesce(F.col("a_id") > F.col("b_id"), F.lit(False))
+    put = lambda u, v: F.when(turn, F.col(v)).otherwise(F.col(u)).alias(u)
+    near = both.select(put("a_id", "b_id"), put("b_id", "a_id"), F.round(F.col("both") / F.col("all"), 6).alias("overlap"), put("a_class", "b_class"), put("b_class", "a_class"))
+    own = d.select("doc_id", "h").join(reps.select("h", "id"), "h").select(F.col("id").alias("a_id"), F.col("doc_id").alias("b_id"), F.lit(1.0).alias("overlap"), F.col("h").alias("a_class"), F.col("h").alias("b_class"))
+    return near.unionByName(own)
+
+
+def shared_table(df: DataFrame, name: str) -> DataFrame:
+    """Write once to the shared folder and read back."""
+    path = f"{shared_dir(df.sparkSession)}/tables/{name}-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
 # Aggregates.

@@ -299,3 +299,28 @@ def test_early_joins_know_the_best_score(spark, f):
             assert any(isinstance(x, X.FilterJoin) for x in early.walk())
             found = as_dict(rt.run(early))
             assert found == as_dict(rt.run(e)) and found
+
+
+def test_near_copies_against_all_pairs(spark):
+    from simspark.surface import near_copies
+
+    rng = random.Random(5)
+    texts = [None, [], ["a"], ["a"], ["a", "b"]]
+    for _ in range(12):
+        base = [rng.choice("abcdefghij") + str(rng.randint(0, 30)) for _ in range(rng.randint(5, 120))]
+        texts += [base, base]
+        for _ in range(6):
+            copy = list(base)
+            for _ in range(rng.randint(1, 3)):
+                copy[rng.choice([0, -1, rng.randrange(len(copy))])] = "new" + str(rng.randint(0, 9))
+            texts.append(copy)
+    ids = [None if k == 7 else 20 if k in (21, 22) else k for k in range(len(texts))]
+    sets = [frozenset(tuple(t[i : i + 5]) for i in range(len(t) - 4)) if len(t) >= 5 else frozenset([tuple(t)]) for t in (x or [] for x in texts)]
+    got = near_copies(spark.createDataFrame(list(zip(ids, texts)), "doc_id bigint, t array<string>").repartition(3)).collect()
+    own = sorted(str(r["b_id"]) for r in got if r["a_class"] == r["b_class"])
+    assert own == sorted(map(str, ids)) and len({r["a_class"] for r in got if r["a_class"] == r["b_class"]}) == len({*sets})
+    rep = {x: min((i for i, y in zip(ids, sets) if x == y and i is not None), default=None) for x in sets}
+    kinds = list(rep)
+    want = [(*sorted((str(rep[x]), str(rep[y]))), round(len(x & y) / len(x | y), 6)) for k, x in enumerate(kinds) for y in kinds[:k] if 100 * len(x & y) >= 80 * len(x | y)]
+    near = [(*sorted((str(r["a_id"]), str(r["b_id"]))), r["overlap"]) for r in got if r["a_class"] != r["b_class"]]
+    assert sorted(near) == sorted(want) and len(want) > 20
