@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from simspark.llm import textbytes as T
-from simspark.llm._io import batches, column, shared_table
+from simspark.llm._io import batches, column, drop_table, hot_keys, lookup, shared_table
 from simspark.llm.components import connected, labels
 
 BITS = 64
@@ -193,17 +193,20 @@ def links(prints: DataFrame, budget: int = 3, split: int = 20_000) -> DataFrame:
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 3, budget: int = 3, split: int = 20_000) -> DataFrame:
     """(doc_id, fp, h, root, component_id): the least id that is reachable over links, for every row.
 
-    ``root`` names the component by its least fingerprint, also where all its ids are null.
+    ``root`` names the component by its least fingerprint, also where all its ids are null.  Fingerprints
+    of very many rows and components of very many fingerprints are looked up without a shuffle.
     """
     rows = shared_table(fingerprints(docs, id_col, text_col, shingle), "prints")
-    each = rows.groupBy("fp").agg(F.min("doc_id").alias("least_id"))
+    each = shared_table(rows.groupBy("fp").agg(F.min("doc_id").alias("least_id"), F.count("*").alias("n")), "each")
     tied = connected(links(each, budget, split))
-    rooted = each.join(tied.select(F.col("a").alias("fp"), F.col("b").alias("root")), "fp", "left").select("fp", "least_id", F.coalesce("root", "fp").alias("root"))
+    rooted = each.join(tied.select(F.col("a").alias("fp"), F.col("b").alias("root")), "fp", "left").select("fp", "least_id", "n", F.coalesce("root", "fp").alias("root"))
     rooted = shared_table(rooted, "roots")
-    inside = rooted.join(tied.select(F.col("b").alias("root")).distinct(), "root", "left_semi")
-    best = inside.groupBy("root").agg(F.min("least_id").alias("best"))
-    settled = rooted.join(best, "root", "left").select("fp", "root", F.coalesce("best", "least_id").alias("component_id"))
-    return rows.join(settled, "fp", "left").select("doc_id", "fp", "h", "root", "component_id")
+    best = shared_table(rooted.groupBy("root").agg(F.min("least_id").alias("best"), F.count("*").alias("prints")), "best")
+    settled = lookup(rooted, best.select("root", F.col("best").alias("component_id")), "root", hot_keys(best, "root", "prints"))
+    settled = shared_table(settled.select("fp", "n", "root", "component_id"), "settled")
+    for t in (each, tied, rooted, best):
+        drop_table(t)
+    return lookup(rows, settled.drop("n"), "fp", hot_keys(settled, "fp")).select("doc_id", "fp", "h", "root", "component_id")
 
 
 def one_of_each(docs: DataFrame, budget: int = 3) -> DataFrame:
