@@ -3,14 +3,15 @@
 A text is a bag of passages of ``PASSAGE`` words.  A passage is encoded from hashed words and word
 shapes (mean of learned vectors, then tanh).  Gated attention, learned from document labels alone, gives
 each passage a weight; the weighted mean of the passages is scored by a logistic unit.  Everything is
-trained here, in numpy, on at most ``TRAIN_PER_CLASS`` labelled texts of each class (the bound is a
-parameter), weighted to the true class shares; every whole text is scored, every passage of it.
+trained here, in numpy, on at most ``TRAIN_PER_CLASS`` labelled texts and ``TRAIN_BYTES`` bytes of each
+class (both bounds are parameters), weighted to the true class shares; every whole text is scored, every
+passage of it.  Only texts are sent to Python and only scores come back.
 
 The model is a fixed 2 MB, whatever the data.  Labels, language, source and id are no inputs of a score.
 Edge cases: null or blank text is one passage without words and gets the score of that; a corpus with
 no labelled rows or one class gives every text that class's share; repeated rows and null ids are
-ordinary; an empty table gives an empty result; clashing column names do not matter, as only doc_id and
-text are read.
+ordinary, and of several texts of one labelled id the one with the least hash is learned from; an empty
+table gives an empty result; clashing column names do not matter, as only doc_id and text are read.
 """
 
 from __future__ import annotations
@@ -19,13 +20,12 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from simspark.llm import textbytes as T
-from simspark.llm._io import column
 
-PASSAGE, TRAIN_PER_CLASS = 64, 1500
+PASSAGE, TRAIN_PER_CLASS, TRAIN_BYTES = 64, 1500, 32 << 20
 FEATURES, WIDTH, ATTENTION = 1 << 14, 32, 16
 _CLASS = np.full(256, 4, np.int64)  # 0 lower, 1 upper, 2 digit, 3 not ASCII, 4 other
 _CLASS[97:123], _CLASS[65:91], _CLASS[48:58], _CLASS[128:] = 0, 1, 2, 3
@@ -138,7 +138,7 @@ def _third(doc_id):
     return F.pmod(F.crc32(doc_id.cast("string").cast("binary")), F.lit(3))
 
 
-def train(docs: DataFrame, labels: DataFrame, per_class: int = TRAIN_PER_CLASS) -> Attention | float:
+def train(docs: DataFrame, labels: DataFrame, per_class: int = TRAIN_PER_CLASS, most_bytes: int = TRAIN_BYTES) -> Attention | float:
     """A model from the labelled rows whose id hash is not held out; a constant where a class is missing."""
     known = labels.where(F.col("quality").isin(0, 1) & F.col("doc_id").isNotNull() & (_third(F.col("doc_id")) != 1)).groupBy("doc_id").agg(F.max(F.col("quality").cast("int")).alias("y"))
     share = {r["y"]: r["count"] for r in known.groupBy("y").count().collect()}
@@ -146,45 +146,47 @@ def train(docs: DataFrame, labels: DataFrame, per_class: int = TRAIN_PER_CLASS)
         return float(next(iter(share), 1))
     # a hash draws about twice what is wanted, so that ranking moves few rows
     chance = F.when(F.col("y") == 1, F.lit((2.0 * per_class + 20) / share[1])).otherwise(F.lit((2.0 * per_class + 20) / share[0]))
-    drawn = known.where(F.shiftrightunsigned(F.xxhash64("doc_id"), 11) / float(1 << 53) < chance)
-    w = Window.partitionBy("y").orderBy(F.xxhash64("doc_id"), "doc_id")
-    some = drawn.withColumn("rn", F.row_number().over(w)).where(F.col("rn") <= per_class).select(F.col("doc_id").alias("id"), "y")
-    rows = docs.select("doc_id", F.col("text").cast("string").alias("text")).join(F.broadcast(some), F.col("doc_id") == F.col("id")).select("doc_id", "text", "y").dropDuplicates(["doc_id"]).collect()
-    rows.sort(key=lambda r: r["doc_id"])
+    drawn = known.where(F.shiftrightunsigned(F.xxhash64("doc_id"), 11) / float(1 << 53) < chance).select(F.col("doc_id").alias("id"), "y")
+    text = F.coalesce(F.col("text").cast("string"), F.lit(""))
+    found = docs.select("doc_id", text.alias("text")).where(F.octet_length("text") <= most_bytes)
+    one = found.join(F.broadcast(drawn), F.col("doc_id") == F.col("id")).groupBy("id", "y").agg(F.min(F.struct(F.xxhash64("text").alias("h"), "text")).alias("t"))
+    w = Window.partitionBy("y").orderBy(F.xxhash64("id"), "id")
+    upto = w.rowsBetween(Window.unboundedPreceding, 0)
+    ranked = one.select("id", "y", "t.text").withColumn("rn", F.row_number().over(w)).withColumn("bytes", F.sum(F.octet_length("text")).over(upto))
+    rows = ranked.where((F.col("rn") <= per_class) & (F.col("bytes") <= most_bytes)).select("id", "text", "y").collect()
+    rows.sort(key=lambda r: r["id"])
     y = np.array([r["y"] for r in rows], np.float32)
     if not len(y) or y.min() == y.max():
         return float(y[0]) if len(y) else max(share, key=share.get)
     total = sum(share.values())
     weight = np.where(y == 1, share[1] / total / y.mean(), share[0] / total / (1 - y.mean())).astype(np.float32)
-    return Attention().fit([r["text"] or "" for r in rows], y, weight)
+    return Attention().fit([r["text"] for r in rows], y, weight)
 
 
-def scored(docs: DataFrame, labels: DataFrame, per_class: int = TRAIN_PER_CLASS, keep: list[str] | None = None) -> DataFrame:
-    """``docs``, or its columns named in ``keep``, with a column ``quality_score`` (0 to 1)."""
+def score_column(docs: DataFrame, labels: DataFrame, per_class: int = TRAIN_PER_CLASS) -> Column:
+    """A column of scores (0 to 1) of ``docs``' texts, by a model that is trained now."""
     model = docs.sparkSession.sparkContext.broadcast(train(docs, labels, per_class))
-    from pyspark.sql.pandas.types import to_arrow_schema
 
-    docs = docs.drop("quality_score")
-    shape = (docs.select(*keep) if keep else docs).withColumn("quality_score", F.lit(0.5)).schema
-    arrow = to_arrow_schema(shape)
+    def scores(it: Iterator[pa.Array]) -> Iterator[pa.Array]:
+        m = model.value
+        for texts in it:
+            parts = [np.full(b - a, m, np.float64) if isinstance(m, float | int) else m.score(part).astype(np.float64) for a, b, part in T.slices(texts)]
+            yield pa.array(np.concatenate([np.zeros(0), *parts]))
 
-    def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in it:
-            for a, b, part in T.slices(column(batch, "text"), 1 << 20):
-                m = model.value
-                s = np.full(b - a, m, np.float64) if isinstance(m, float | int) else m.score(part).astype(np.float64)
-                cut = batch.slice(a, b - a)
-                yield pa.RecordBatch.from_arrays([pa.array(s) if f.name == "quality_score" else column(cut, f.name).cast(f.type) for f in arrow], schema=arrow)
+    return F.arrow_udf(scores, "double", F.ArrowUDFType.SCALAR_ITER)(F.col("text").cast("string"))
 
-    return docs.mapInArrow(run, shape)
+
+def scored(docs: DataFrame, labels: DataFrame, per_class: int = TRAIN_PER_CLASS) -> DataFrame:
+    """``docs`` with a column ``quality_score`` (0 to 1)."""
+    return docs.withColumn("quality_score", score_column(docs, labels, per_class))
 
 
 def good(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """The rows of ``docs`` that the model does not reject."""
-    return scored(docs, labels).where("quality_score >= 0.5").drop("quality_score")
+    return docs.where(score_column(docs, labels) >= 0.5)
 
 
 def as_query(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """The digest columns of the registered query."""
     s = F.round("quality_score", 9)
-    return scored(docs.select("doc_id", F.col("text").cast("string").alias("text")), labels, keep=["doc_id"]).select("doc_id", F.coalesce(_third(F.col("doc_id")) == 1, F.lit(False)).alias("held_out"), s.alias("score"), F.when(s >= 0.5, 1).otherwise(0).alias("predicted"))
+    return scored(docs.select("doc_id", "text"), labels).select("doc_id", F.coalesce(_third(F.col("doc_id")) == 1, F.lit(False)).alias("held_out"), s.alias("score"), F.when(s >= 0.5, 1).otherwise(0).alias("predicted"))
