@@ -72,3 +72,15 @@ def rule_measures(t):
     covered = {p for k in range(len(w) - 4) if c[tuple(w[k : k + 5])] > 1 for p in range(k, k + 5)}
     lines = [x for x in t.split("\n") if WORD.search(x)]
     return len(w), sum(map(len, w)), sum(x in "#*$%&|<>" for x in t), len(lines) - len(set(lines)), len(covered)
+
+
+def targets(sizes, weights, most=3):
+    """Round by round: share the rest by weight, and stop the sources that would go over their bound."""
+    out, free = [0.0] * len(sizes), set(range(len(sizes)))
+    while free:
+        unit = (sum(sizes) - sum(out[i] for i in range(len(sizes)) if i not in free)) / sum(weights[i] for i in free)
+        over = {i for i in free if unit * weights[i] > most * sizes[i]}
+        for i in over or free:
+            out[i] = most * sizes[i] if over else unit * weights[i]
+        free -= over or free
+    return out

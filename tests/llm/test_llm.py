@@ -91,8 +91,16 @@ def test_pii_terms_that_reveal(spark):
 def test_mixing(spark, odd, none):
     from simspark.llm import mixing
 
-    assert mixing.targets([100, 100, 100], [1, 2, 3]) == pytest.approx([50, 100, 150])
-    assert mixing.targets([10, 500, 490], [1, 2, 3]) == pytest.approx([30, 388, 582])
+    def targets(sizes, weights):
+        rows = spark.createDataFrame([(i, s, w) for i, (s, w) in enumerate(zip(sizes, weights, strict=True))], "sid long, words long, weight long")
+        return [r["target"] for r in mixing.with_targets(rows).orderBy("sid").collect()]
+
+    assert targets([100, 100, 100], [1, 2, 3]) == pytest.approx([50, 100, 150])
+    assert targets([10, 500, 490], [1, 2, 3]) == pytest.approx([30, 388, 582])
+    rng = random.Random(9)
+    for _ in range(6):
+        sizes, weights = [rng.choice([0, 1, 5, 70, 3000]) for _ in range(9)], [1 + i % 3 for i in range(9)]
+        assert targets(sizes, weights) == pytest.approx(plain.targets(sizes, weights))
     got = mixing.as_query(odd).collect()
     assert len(got) == odd.count() and all(r["taken"] <= 3 * r["size"] for r in got)
     per = {}
@@ -227,7 +235,9 @@ def test_line_dedup(spark, odd, odd_texts, none):
     got = sorted((str(r["doc_id"]), r["n_lines"], r["n_dropped"], r["kept_sha256"]) for r in linededup.as_query(odd).collect())
     assert got == sorted((str(r[0]), *k) for r, k in zip(rows_of(odd_texts), plain.kept_lines(odd_texts), strict=True))
     assert linededup.as_query(none).count() == 0
-    assert set(linededup.dedup_lines(odd).columns) >= {"doc_id", "text", "fp", "size", "n_lines", "n_dropped"}
+    whole = linededup.dedup_lines(odd)
+    assert whole.columns == ["doc_id", "lang", "source", "n_chars", "fp", "size", "quality_score", "text", "n_lines", "n_dropped"]
+    assert sorted(hashlib.sha256(r["text"].encode()).hexdigest() for r in whole.collect()) == sorted(r[3] for r in got)
     # several passes over groups of shards give the same
     docs = odd.select("doc_id", "text")
     many = linededup.dedup_lines(docs, min_docs=2, digest=True).select("doc_id", "n_dropped", "kept_sha256")
@@ -243,8 +253,11 @@ def test_perfect_hash():
     assert sorted(PerfectHash(keys)(keys)) == list(range(len(keys)))
     other = np.setdiff1d(np.random.default_rng(2).integers(0, 1 << 63, 50_000, dtype=np.uint64), keys)
     shard = (keys >> np.uint64(61)).astype(int)
-    index = LineIndex({k: LineIndex.shard(keys[shard == k], np.arange((shard == k).sum()) + 10) for k in np.unique(shard)}, 3)
-    assert (index.counts(keys) >= 10).all() and (index.counts(other) == 0).all()
+    index = LineIndex({k: LineIndex.shard(keys[shard == k], keys[shard == k] + np.uint64(1), np.arange((shard == k).sum()) + 10) for k in np.unique(shard)}, 3)
+    assert (index.counts(keys, keys + np.uint64(1)) >= 10).all() and (index.counts(other, other) == 0).all()
+    assert (index.counts(keys, keys) == 0).all()  # a first hash alone is not enough
+    same = LineIndex({0: LineIndex.shard(keys[[0, 0, 1]], np.array([5, 6, 7], np.uint64), np.array([10, 20, 30]))}, 0)
+    assert same.counts(keys[[0, 0, 1, 1]], np.array([5, 6, 7, 5], np.uint64)).tolist() == [10, 20, 30, 0]
 
 
 def test_bpe(odd, odd_texts, none):
