@@ -34,7 +34,7 @@ from pyspark.sql import functions as F
 from simspark.llm._io import column
 
 #: Words that a task remembers; when there are more, it starts afresh.
-CACHE_WORDS = 400_000
+CACHE_WORDS = 100_000
 
 
 def default_path() -> str:
@@ -211,7 +211,7 @@ def _run(docs: DataFrame, path: str, kind: str, names: list[str], row) -> DataFr
 
         code = coder(path)
         for batch in it:
-            for a, b, part in T.slices(column(batch, "text"), 2 << 20):
+            for a, b, part in T.slices(column(batch, "text")):
                 made = [row(x) for x in code.encode(part.to_pylist())]
                 yield pa.RecordBatch.from_arrays([column(batch, "doc_id").slice(a, b - a), *(pa.array(x) for x in zip(*made, strict=True))], names=["doc_id", *names])
 
