@@ -4,6 +4,7 @@ import collections
 import hashlib
 import re
 
+import numpy as np
 import xxhash
 
 WORD, WS = re.compile(r"[^\x20\x09-\x0D]+"), " \t\n\x0b\x0c\r"
@@ -84,3 +85,25 @@ def targets(sizes, weights, most=3):
             out[i] = most * sizes[i] if over else unit * weights[i]
         free -= over or free
     return out
+
+
+def ngrams(text):
+    b = lower(text or "").encode()
+    return {b[k : k + n] for n in (1, 2, 3) for k in range(len(b) - n + 1)}
+
+
+def kernel(x, y):
+    a, b = ngrams(x), ngrams(y)
+    return len(a & b) / max((len(a) * len(b)) ** 0.5, 1)
+
+
+def kernel_ridge(train, marks, langs, ask, ridge=1e-2):
+    """One-versus-rest ridge regression on Nystroem features, classes of equal weight; scores of ``ask``."""
+    values, vectors = np.linalg.eigh(marks)
+    good = values > 1e-6 * values.max()
+    features = lambda k: np.c_[k @ vectors[:, good] / np.sqrt(values[good]), np.ones(len(k))]
+    x, names = features(train), sorted(set(langs))
+    root = np.sqrt([1 / langs.count(a) for a in langs])[:, None]
+    left = (x * root).T @ (x * root)
+    left += ridge * np.trace(left) / len(left) * np.eye(len(left))
+    return features(ask) @ np.linalg.solve(left, (x * root).T @ (np.array([[1.0 if a == b else -1.0 for b in names] for a in langs]) * root))

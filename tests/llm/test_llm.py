@@ -209,6 +209,44 @@ def test_langid(spark, odd, none):
     assert np.mean([r["lang_pred"] == r["lang"] for r in rows]) >= 0.97
 
 
+def test_kernels_are_exact():
+    """Kernels with the landmarks, and the scores made of them, against plain sets of n-grams and a plain ridge regression."""
+    from simspark.llm.langid import KernelModel
+
+    rng = random.Random(6)
+    word = lambda abc: "".join(rng.choice(abc) for _ in range(rng.randint(2, 6)))
+    texts = [" ".join(word("abcdE" if i % 2 else "vwxyzé") for _ in range(rng.randint(1, 30))) for i in range(40)]
+    langs = ["one" if i % 2 else "two" for i in range(40)]
+    m = KernelModel(texts, langs, landmarks=10)
+    more = [*texts, "", "日本", "qq", "a"]
+    pick = np.random.default_rng(11)
+    marks = [int(k) for lang in ("one", "two") for k in pick.permutation([i for i in range(40) if langs[i] == lang])[:5]]
+    want = np.array([[plain.kernel(t, texts[k]) for k in marks] for t in more])
+    assert np.abs(m.kernels(pa.array(more)) - want).max() < 1e-5
+    scores = plain.kernel_ridge(want[:40], np.array([[plain.kernel(texts[i], texts[j]) for j in marks] for i in marks]), langs, want)
+    best, _ = m.predict(pa.array(more))
+    assert best.tolist() == scores.argmax(1).tolist()
+    assert np.abs(m.kernels(pa.array(more)) @ m.map + m.bias - scores).max() < 1e-2
+
+
+def test_langid_learns_from_repeated_ids(spark):
+    """One id with very many texts or very many equal rows takes no language out of the sample, and makes it no larger."""
+    from simspark.llm import langid
+
+    rng = random.Random(8)
+    say = lambda abc: " ".join("".join(rng.choice(abc) for _ in range(5)) for _ in range(12))
+    one = [(2, say("abcde"), "aa") for _ in range(2000)]
+    two = [(3, "vwxyz wvxyz zzyxw", "bb")] * 3000
+    docs = spark.createDataFrame([*one, *two, (4, say("abcde"), None), (5, "zyxwv vvwxy", None)], "doc_id long, text string, lang string")
+    got = langid.sample(docs)
+    assert {r["lang"] for r in got} == {"aa", "bb"} and sum(r["lang"] == "aa" for r in got) == langid.PER_LANGUAGE and sum(r["lang"] == "bb" for r in got) == 1
+    out = {(r["doc_id"], r["lang_pred"]) for r in langid.as_query(docs).collect()}
+    assert out == {(2, "aa"), (3, "bb"), (4, "aa"), (5, "bb")}
+    assert sorted(map(tuple, got)) == sorted(map(tuple, langid.sample(docs.repartition(7))))
+    many = spark.range(1500).selectExpr("id as doc_id", "concat('text ', id) as text", "concat('l', id) as lang")
+    assert len(langid.sample(many, languages=50)) <= 50
+
+
 def test_rules(odd, odd_texts, none):
     from simspark.llm import rules
 
