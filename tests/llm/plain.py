@@ -2,6 +2,7 @@
 
 import collections
 import hashlib
+import math
 import re
 
 import numpy as np
@@ -107,3 +108,35 @@ def kernel_ridge(train, marks, langs, ask, ridge=1e-2):
     left = (x * root).T @ (x * root)
     left += ridge * np.trace(left) / len(left) * np.eye(len(left))
     return features(ask) @ np.linalg.solve(left, (x * root).T @ (np.array([[1.0 if a == b else -1.0 for b in names] for a in langs]) * root))
+
+
+def disclosing(texts, threshold, support, near=16):
+    """term: (kind, disclosure) by counting lines, classes and terms around entities one by one."""
+    kinds = [k for k, _ in PATTERNS] + ["secret"]
+    lines, held, joint, seen = 0, collections.Counter(), collections.defaultdict(dict), collections.Counter()
+    for text in texts:
+        for line in (text or "").split("\n"):
+            lines += 1
+            found = [(k, int(a), int(b)) for k, a, b in (x.split(":") for x in spans(line))]
+            found += [("secret", m.start(), m.end()) for m in re.finditer(r"(?<![A-Za-z0-9])[A-Za-z0-9]{16,}", line) if re.search("[0-9]", m[0]) and re.search("[A-Za-z]", m[0]) and not any(a < m.end() and b > m.start() for _, a, b in found)]
+            terms = [(m.start(), m.end(), lower(m[0])) for m in re.finditer(r"[A-Za-z0-9_\x80-\U0010ffff]+", line)]
+            seen.update({t for _, _, t in terms})
+            free = [x for x in terms if not any(a < x[1] and b > x[0] for _, a, b in found)]
+            here = set()
+            for k, a, b in found:
+                v, digits = line[a:b], re.sub("[^0-9]", "", line[a:b])
+                group = {"email": v.rpartition("@")[2].lower(), "ip": ".".join(v.split(".")[:2]), "card": digits[:6], "phone": digits[:4], "secret": v[:4]}[k]
+                left, right = [x for x in free if x[1] <= a][-near:], [x for x in free if x[0] >= b][:near]
+                for c in (k, (k, group)):
+                    here.add(c)
+                    for _, _, t in left + right:
+                        joint[t, c].setdefault(lines, set()).add(v)
+            held.update(here)
+    out = {}
+    for (t, c), by in joint.items():
+        n, p = len(by), held[c] / lines
+        value = math.log(n / seen[t] / p) / -math.log(p)
+        if len(set().union(*by.values())) >= support and value >= threshold:
+            kind = kinds.index(c if isinstance(c, str) else c[0])
+            out[t] = max(out.get(t, (9, -9.0)), (kind, value), key=lambda x: (x[1], -x[0]))
+    return out
