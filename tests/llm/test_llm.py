@@ -208,6 +208,24 @@ def test_mixed_rows_without_distinct_ids(spark):
     assert got == +want
 
 
+def test_mixing_spreads_equal_rows_and_many_sources(spark):
+    from simspark.llm import mixing
+
+    same = [(1, "one two three", "a")] * 4000 + [(k, f"w{k} x", "a") for k in range(100)] + [(k, "x y z", "b") for k in range(2000)]
+    docs = spark.createDataFrame(same, "doc_id bigint, text string, source string")
+    m = mixing.mix(docs, block=16)
+    placed = mixing._placed(m)
+    most = max(r["count"] for r in placed.where("sid = 0").groupBy("bucket").count().collect())
+    assert most < 2500 and placed.select("sid", "at").distinct().count() == len(same)  # buckets of about 2,000 rows
+    assert pairs(mixing.taken(m)) == pairs(mixing.taken(mixing.mix(docs.repartition(6), block=16)))
+    many = spark.range(9000).selectExpr("id as doc_id", "concat('text of ', id, ' and more') as text", "concat('s', id % 3000) as source")
+    got = mixing.as_query(many).collect()
+    per = {}
+    for r in got:
+        per.setdefault(r["source_size"], []).append(r)
+    assert len(got) == 9000 and abs(sum(r["taken"] for r in got) - 9000 * 5) <= 3000 and all(r["taken"] <= 15 for r in got)
+
+
 def test_permutation_is_one(spark):
     from simspark.llm import mixing
 
@@ -234,8 +252,13 @@ def test_sharding(spark, odd, odd_texts, none):
         assert all(abs(sum(r["size"] for r in v) - total / 8) <= most + total / 8 / 50 for v in sums.values())
     assert sharding.as_query(none).count() == 0
     big = spark.createDataFrame([(i, "same text") for i in range(5000)], "doc_id bigint, text string")
-    counts = [r["count"] for r in sharding.as_query(big).groupBy("shard").count().collect()]
-    assert len(counts) == 8 and max(counts) - min(counts) <= 1
+    same = spark.createDataFrame([(None, "same text")] * 5000, "doc_id bigint, text string")
+    for rows in (big, same):
+        got = sharding.as_query(rows).collect()
+        counts = [sum(r["shard"] == k for r in got) for k in range(8)]
+        assert max(counts) - min(counts) <= 1 and all(sorted(r["slot"] for r in got if r["shard"] == k) == list(range(counts[k])) for k in range(8))
+    cells = sharding._subdivided(sharding._subdivided(sharding._records(same).withColumn("cell", F.array(F.lit(0))), F.col("tie"), 256, 2), F.col("place"), 256, 3)
+    assert max(r["count"] for r in cells.groupBy("cell").count().collect()) <= 1000  # equal rows are spread
 
 
 def test_quality(spark, odd, none):
@@ -450,6 +473,56 @@ def test_large_shard():
     assert sum(len({*a} & {*b}) for a, b in zip(exact.tolist(), got.tolist(), strict=True)) >= 0.95 * exact.size
 
 
+@pytest.mark.parametrize("kind", ["given", "loose", "lumps"])
+def test_ann_asks_cells(spark, kind):
+    """Many small shards: queries go to the cells that a sample shows to be enough, and copies fill one cell."""
+    from simspark.llm import ann
+
+    rng = np.random.default_rng(6)
+    if kind == "given":
+        rows = [(r["vec_id"], r["embedding"], 0) for r in spark.read.parquet("/root/testdata/sf0.01/embeddings.parquet").collect()]
+    else:
+        v = rng.standard_normal((3000, 12)) if kind == "loose" else rng.standard_normal((30, 12))[rng.integers(0, 30, 3000)] + 0.05 * rng.standard_normal((3000, 12))
+        v[1000:1600] = v[1000] + 1e-3 * rng.standard_normal((600, 12))
+        rows = [(i, [float(y) for y in x], i) for i, x in enumerate(v)]
+    df = spark.createDataFrame(rows, "vec_id bigint, embedding array<double>, cell int").withColumn("v", F.lit("x")).withColumn("dim", F.lit(2)).withColumn("query_id", F.lit(7))
+    vectors = ann.shared_table(ann._valid(df, "vec_id", "embedding"), "valid")
+    ix = ann.index(vectors, 5, shard=60)
+    assert len(ix.cells.centres) == 1 and ix.graphs.count() >= len(ix.cells.centres[len(rows[0][1])])
+    asked = vectors.where("vec_id % 20 = 0")
+    depth = ann.probes(asked, ix, 5)
+    assert 1 <= depth <= ix.parts.count() and (kind != "lumps" or depth < ix.parts.count() // 2)
+    got = {}
+    for r in ann.search(asked, ix, 5).collect():
+        got.setdefault(r["query_id"], []).append(r["vec_id"])
+    ids, x = np.array([r[0] for r in rows]), np.array([r[1] for r in rows], float)
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    hits = 0
+    for q in got:
+        s = x @ x[ids == q][0]
+        s[ids == q] = -9
+        hits += len({*ids[np.argsort(-s)[:5]].tolist()} & {*got[q]})
+    assert set(got) == {i for i in ids.tolist() if i % 20 == 0} and hits >= 0.95 * 5 * len(got)
+
+
+def test_ann_recall_on_the_given_table(spark):
+    from simspark.llm import ann
+
+    df = spark.read.parquet("/root/testdata/sf0.1/embeddings.parquet")
+    got = {}
+    for r in ann.as_query(df).collect():
+        got.setdefault(r["query_id"], set()).add(r["vec_id"])
+    t = df.toArrow()
+    ids, x = np.array(t["vec_id"]), np.array(t["embedding"].to_pylist(), float)
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    hits = 0
+    for i in np.flatnonzero(ids % 50 == 0):
+        s = x @ x[i]
+        s[i] = -9
+        hits += len({*ids[np.argsort(-s)[:5]].tolist()} & got[int(ids[i])])
+    assert hits >= 0.95 * 5 * len(got)
+
+
 def test_simhash(spark, odd, odd_texts, none):
     from simspark.llm import simhash
 
