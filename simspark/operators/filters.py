@@ -48,6 +48,7 @@ class RankedSource:
     limit: int | None = None
     pulled: int = 0
     calls: int = field(default=1)
+    cost: tuple[int, int] | None = None  # pages and rows behind a single page of a shortened ranking
 
     @property
     def exhausted(self) -> bool:
@@ -60,14 +61,24 @@ class RankedSource:
     def prefix(self) -> DataFrame:
         return self.df.where(F.col("stage") < self.pulled).drop("stage")
 
+    def first(self, n: int) -> tuple[DataFrame, int, int]:
+        """The first n rows, and the pages and rows that are read for them."""
+        pages, rows = 0, 0
+        while rows < n and pages < len(self.sizes):
+            rows += self.sizes[pages]
+            pages += 1
+        return self.df.where(F.col("stage") < pages).drop("stage").orderBy(F.desc("score"), "o_id").limit(n), pages, rows
+
 
 def prepare(scores: DataFrame, page: int, path: str | None = None, limit: int | None = None) -> RankedSource:
     """Cut (q_id, o_id, score) into pages of about ``page`` rows by score; written by stage, if a path is given.
 
-    With ``limit`` only the first rows by (score, o_id) take part.
+    With ``limit`` only the first rows by (score, o_id) take part.  Scores are computed once: counting, cutting
+    and laying out read them where they are kept.  A page is never less than a part in 10,000 of the rows.
     """
     if limit is not None:
         scores = scores.orderBy(F.desc("score"), "o_id").limit(limit)
+    scores = kept = scores.persist(StorageLevel.MEMORY_AND_DISK)
     n = scores.count()
     pages = max(1, min(10_000, math.ceil(n / page)))
     cuts = scores.agg(F.percentile_approx("score", [1 - k / pages for k in range(1, pages)] or [0.5], 20_000).alias("c")).first()["c"] if pages > 1 and n else []
@@ -79,7 +90,7 @@ def prepare(scores: DataFrame, page: int, path: str | None = None, limit: int |
     staged = scores.withColumn("stage", far if bounds else F.lit(0))
     if path:
         where = f"{path}/ranked-{uuid.uuid4().hex}"
-        staged.write.partitionBy("stage").parquet(where)
+        staged.repartition("stage").write.partitionBy("stage").parquet(where)
         staged = scores.sparkSession.read.parquet(where)
     else:
         staged = staged.persist(StorageLevel.MEMORY_AND_DISK)
@@ -89,6 +100,8 @@ def prepare(scores: DataFrame, page: int, path: str | None = None, limit: int |
     if found != list(range(len(found))):
         renumber = F.create_map(*[F.lit(x) for kv in order.items() for x in kv])
         staged = staged.withColumn("stage", renumber[F.col("stage")])
+    if path:
+        kept.unpersist()
     return RankedSource(staged, [counts[s] for s in found], limit)
 
 
@@ -98,20 +111,29 @@ def prepare_all(jobs: list[Callable[[], RankedSource]]) -> list[RankedSource]:
         return list(pool.map(lambda job: job(), jobs))
 
 
-def _state(a: RankedSource, b: RankedSource, g: BagFn) -> tuple[DataFrame, dict]:
+def _state(a: RankedSource, b: RankedSource, g: BagFn) -> tuple[DataFrame, Callable[[], dict]]:
+    """What the pages read so far join to, and a job that finds the scores at their ends."""
     left, right = a.prefix().withColumnRenamed("score", "s1"), b.prefix().withColumnRenamed("score", "s2")
     both = left.join(right, ["q_id", "o_id"], "full_outer")
     lone1, lone2 = F.when(F.col("s2").isNull(), F.col("s1")), F.when(F.col("s1").isNull(), F.col("s2"))
-    row = both.agg(F.max(lone1).alias("h1"), F.max(lone2).alias("h2"), F.min("s1").alias("l1"), F.min("s2").alias("l2")).first().asDict()
-    row["h1"] = row["l1"] if row["h1"] is None else row["h1"]
-    row["h2"] = row["l2"] if row["h2"] is None else row["h2"]
-    joined = both.where(F.col("s1").isNotNull() & F.col("s2").isNotNull()).select("q_id", "o_id", F.round(g.of_pair(F.col("s1"), F.col("s2")), 9).alias("score"))
-    return joined, row
+
+    def ends() -> dict:
+        row = both.agg(F.max(lone1).alias("h1"), F.max(lone2).alias("h2"), F.min("s1").alias("l1"), F.min("s2").alias("l2")).first().asDict()
+        row["h1"] = row["l1"] if row["h1"] is None else row["h1"]
+        row["h2"] = row["l2"] if row["h2"] is None else row["h2"]
+        return row
+
+    joined = both.where(F.col("s1").isNotNull() & F.col("s2").isNotNull()).select("q_id", "o_id", F.round(g.of_pair(F.col("s1"), F.col("s2")), 9).alias("score"), "s1", "s2")
+    return joined, ends
 
 
 def _pull(s: RankedSource, policy: BatchPolicy, pulls: int, m: QueryMetrics, gap: float = 0.0) -> None:
     before, rows = s.pulled, s.rows
     s.pulled = min(len(s.sizes), s.pulled + max(1, policy.pages(pulls, gap)))
+    if s.cost and s.pulled > before:
+        m.fetches += s.cost[0]
+        m.tuples += s.cost[1]
+        return
     m.fetches += s.pulled - before
     m.tuples += s.rows - rows
 
@@ -125,8 +147,8 @@ def _loop(a: RankedSource, b: RankedSource, g: BagFn, policy: BatchPolicy, bound
     _pull(a, policy, pulls, m)
     _pull(b, policy, pulls, m)
     while True:
-        joined, s = _state(a, b, g)
-        x = bound(joined)
+        joined, ends = _state(a, b, g)
+        s, x = prepare_all([ends, lambda now=joined: bound(now)])
         reach = lambda u, v: x is None or u is None or v is None or round(g([u, v]), 9) >= x
         need2 = not b.exhausted and reach(s["h1"], s["l2"])
         need1 = not a.exhausted and reach(s["l1"], s["h2"])
@@ -142,21 +164,21 @@ def _loop(a: RankedSource, b: RankedSource, g: BagFn, policy: BatchPolicy, bound
             _pull(b, policy, pulls, m, gap)
 
 
-def filter_join_topn(a: RankedSource, b: RankedSource, g: BagFn, n: int, policy: BatchPolicy | None = None) -> tuple[DataFrame, QueryMetrics]:
-    """The n best joined pairs by g, with as few pages as bounds allow."""
+def filter_join_topn(a: RankedSource, b: RankedSource, g: BagFn, n: int, policy: BatchPolicy | None = None, members: bool = False) -> tuple[DataFrame, QueryMetrics]:
+    """The n best joined pairs by g, with as few pages as bounds allow; with ``members`` also both scores s1 and s2."""
 
     def nth(joined: DataFrame):
-        best = top_n(joined, n).agg(F.count("*").alias("k"), F.min("score").alias("x")).first()
+        best = top_n(joined.select("q_id", "o_id", "score"), n).agg(F.count("*").alias("k"), F.min("score").alias("x")).first()
         return best["x"] if best["k"] >= n else None
 
     joined, m = _loop(a, b, g, policy or BatchPolicy(), nth)
-    return top_n(joined, n), m
+    return top_n(joined.select("q_id", "o_id", "score") if not members else joined, n), m
 
 
-def filter_join_value(a: RankedSource, b: RankedSource, g: BagFn, lb: float, policy: BatchPolicy | None = None) -> tuple[DataFrame, QueryMetrics]:
+def filter_join_value(a: RankedSource, b: RankedSource, g: BagFn, lb: float, policy: BatchPolicy | None = None, members: bool = False) -> tuple[DataFrame, QueryMetrics]:
     """All joined pairs whose value is at least lb."""
     joined, m = _loop(a, b, g, policy or BatchPolicy(), lambda _: lb)
-    return joined.where(F.col("score") >= lb), m
+    return (joined if members else joined.select("q_id", "o_id", "score")).where(F.col("score") >= lb), m
 
 
 def filter_rank(a: RankedSource, lb: float, policy: BatchPolicy | None = None) -> tuple[DataFrame, QueryMetrics]:
@@ -166,8 +188,8 @@ def filter_rank(a: RankedSource, lb: float, policy: BatchPolicy | None = None) -
     while not a.exhausted:
         pulls += 1
         _pull(a, policy or BatchPolicy(), pulls, m)
-        if a.prefix().agg(F.min("score")).first()[0] < lb:
-            break
+        if a.df.where(F.col("stage") == a.pulled - 1).agg(F.min("score")).first()[0] < lb:
+            break  # the last page read ends below the bound
     m.seconds = time.time() - began
     return a.prefix().where(F.col("score") >= lb), m
 
@@ -182,16 +204,18 @@ def bounded_join(s1: DataFrame, s2: DataFrame, g: BagFn, lb: float, best: tuple[
     return joined.select("q_id", "o_id", F.round(g.of_pair(F.col("s1"), F.col("s2")), 9).alias("score")).where(F.col("score") >= lb)
 
 
-def inverted_topn(s1: DataFrame, s2: DataFrame, g: BagFn, n: int, probe: int = 20, best: tuple[float, float] | None = None) -> DataFrame:
-    """The n best joined pairs with two jobs: a probe for a safe bound, then one bounded join."""
+def inverted_topn(s1: DataFrame, s2: DataFrame, g: BagFn, n: int, probe: int = 20, best: tuple[float, float] | None = None, members: bool = False) -> DataFrame:
+    """The n best joined pairs with two jobs: a probe for a safe bound, then one bounded join.
+
+    With ``members`` also both scores s1 and s2.  Both sides are read twice: give scores that are kept.
+    """
     some1 = s1.orderBy(F.desc("score"), "o_id").limit(probe * n)
-    found = some1.withColumnRenamed("score", "s1").join(s2.withColumnRenamed("score", "s2"), ["q_id", "o_id"]).select("q_id", "o_id", F.round(g.of_pair(F.col("s1"), F.col("s2")), 9).alias("score"))
-    row = top_n(found, n).agg(F.count("*").alias("k"), F.min("score").alias("x")).first()
-    lb = row["x"] if row["k"] >= n else float("-inf")
-    if lb == float("-inf"):
-        joined = s1.withColumnRenamed("score", "s1").join(s2.withColumnRenamed("score", "s2"), ["q_id", "o_id"])
-        return top_n(joined.select("q_id", "o_id", F.round(g.of_pair(F.col("s1"), F.col("s2")), 9).alias("score")), n)
-    return top_n(bounded_join(s1, s2, g, lb, best), n)
+    row = top_n(_joined(some1, s2, g), n).agg(F.count("*").alias("k"), F.min("score").alias("x")).first()
+    if row["k"] >= n and row["x"] != float("-inf"):
+        f1, f2 = invert_bounds(g, row["x"], *(best or (100.0, 100.0)))
+        s1 = s1.where(F.col("score") >= f1) if f1 is not None else s1
+        s2 = s2.where(F.col("score") >= f2) if f2 is not None else s2
+    return top_n(_joined(s1, s2, g, members), n)
 
 
 def inverted_topn_batch(s1: DataFrame, s2: DataFrame, g: BagFn, n: int, probe: int = 20) -> DataFrame:
@@ -213,14 +237,20 @@ def inverted_topn_batch(s1: DataFrame, s2: DataFrame, g: BagFn, n: int, probe: i
     return top_n(_joined(left, right, g), n, "score", "q_id")
 
 
-def _joined(s1: DataFrame, s2: DataFrame, g: BagFn) -> DataFrame:
+def _joined(s1: DataFrame, s2: DataFrame, g: BagFn, members: bool = False) -> DataFrame:
     joined = s1.withColumnRenamed("score", "s1").join(s2.withColumnRenamed("score", "s2"), ["q_id", "o_id"])
-    return joined.select("q_id", "o_id", F.round(g.of_pair(F.col("s1"), F.col("s2")), 9).alias("score"))
+    return joined.select("q_id", "o_id", F.round(g.of_pair(F.col("s1"), F.col("s2")), 9).alias("score"), *(["s1", "s2"] if members else []))
 
 
 def naive_join_topn(s1: DataFrame, s2: DataFrame, g: BagFn, n: int | None) -> DataFrame:
-    joined = s1.withColumnRenamed("score", "s1").join(s2.withColumnRenamed("score", "s2"), ["q_id", "o_id"])
-    return top_n(joined.select("q_id", "o_id", F.round(g.of_pair(F.col("s1"), F.col("s2")), 9).alias("score")), n)
+    return top_n(_joined(s1, s2, g), n)
+
+
+def shortened(source: RankedSource, n: int) -> RankedSource:
+    """A ranking that ends after its first n rows, as one page; its rows are in memory of the executors."""
+    rows, pages, read = source.first(n)
+    rows = rows.withColumn("stage", F.lit(0)).persist(StorageLevel.MEMORY_AND_DISK)
+    return RankedSource(rows, [min(read, n)] if read else [], n, cost=(pages, read))
 
 
 def naive_metrics(a: RankedSource, b: RankedSource) -> QueryMetrics:

@@ -4,18 +4,24 @@ from __future__ import annotations
 
 import math
 from collections.abc import Mapping
+from dataclasses import replace
 
 from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from simspark.functions.bags import invert_bounds
-from simspark.model import MEASURE, Measure, tau_column
+from simspark.functions.bags import ScoreMap, invert_bounds
+from simspark.metrics import QueryMetrics
+from simspark.model import MEASURE, Measure, Tau, tau_column
 from simspark.operators import algebra as A
 from simspark.operators import filters, relational
 from simspark.plans import expr as X
+from simspark.plans.rules import Context
 from simspark.sources.engines import Engine, rank_measure
 
+#: Lists of at most so many objects are sent to the other engine.
+SHORT = 10_000
+
 
 def _compare(a: Column, op: str, v) -> Column:
     return {">=": a >= v, ">": a > v, "<": a < v, "<=": a <= v, "=": a == v, "<>": a != v}[op]
@@ -40,22 +46,33 @@ class Runtime:
     def __init__(self, spark: SparkSession, engines: Mapping[str, Engine], literals: Mapping[str, Measure] | None = None, keep_views: bool = True):
         self.spark, self.engines, self.literals, self.keep_views = spark, engines, literals or {}, keep_views
         self.views: dict[str, Measure] = {}
+        self.kept: list[DataFrame] = []
+        self.metrics: list[QueryMetrics] = []  # what early stops over stored rankings have read
         self.calls = 0
 
     def release(self) -> None:
-        for v in self.views.values():
-            v.df.unpersist()
+        for df in [v.df for v in self.views.values()] + self.kept:
+            df.unpersist()
         self.views.clear()
+        self.kept.clear()
+
+    def context(self, **more) -> Context:
+        """What the rules may know of these engines: which of them rank one database."""
+        return Context(databases={k: f"{e.db.semanticHash()}/{e.key}" for k, e in self.engines.items()}, **more)
+
+    def _asked(self, r: X.Rank) -> Engine:
+        """The engine of a call, over the part of its database that the call names."""
+        engine = self.engines[r.engine]
+        for p in r.where:
+            engine = engine.over(_compare(F.col(engine.key if p.column == "o_id" else p.column), p.op, p.value))
+        return engine
 
     def run(self, e: X.Expr):
         """A Measure for measure expressions, a DataFrame for relations."""
         match e:
             case X.Rank():
                 self.calls += 1
-                engine = self.engines[e.engine]
-                for p in e.where:
-                    engine = engine.over(_compare(F.col(engine.key if p.column == "o_id" else p.column), p.op, p.value))
-                return rank_measure(engine, e.n, e.tau, e.f)
+                return self._read(e) if self.engines[e.engine].index is not None and not e.where else rank_measure(self._asked(e), e.n, e.tau, e.f)
             case X.Lit():
                 return self.literals[e.name]
             case X.Empty():
@@ -80,7 +97,7 @@ class Runtime:
             case X.FilterJoin():
                 return self._early(e)
             case X.FilterRank():
-                return A.select(self.run(e.child), F.round(e.g.column(F.col("bag")), 9) >= e.lb)
+                return self._prefix(e)
             case X.Completed():
                 won, src = self.run(e.winners), self.run(e.source)
                 keys = won.df.select("q_id", "o_id", "tau")
@@ -116,9 +133,7 @@ class Runtime:
 
     def _one_scan(self, e: X.SharedScan) -> Measure:
         self.calls += 1
-        a, b = self.engines[e.left.engine], self.engines[e.right.engine]
-        for p in e.left.where:
-            a = a.over(_compare(F.col(a.key if p.column == "o_id" else p.column), p.op, p.value))
+        a, b = self._asked(e.left), self.engines[e.right.engine]
         s1 = e.left.f.column(F.array(F.round(a.score(a.db), 6)))
         s2 = e.right.f.column(F.array(F.round(b.score(a.db), 6)))
         rows = a.db.select(F.lit(a.query).alias("q_id"), F.col(a.key).cast("long").alias("o_id"), tau_column(tuple(sorted({*e.left.tau, *e.right.tau}))).alias("tau"), F.array_sort(F.array(s1, s2)).alias("bag"))
@@ -131,23 +146,89 @@ class Runtime:
         most = rows.agg(F.max("score")).first()[0]
         return float("inf") if most is None or math.isnan(most) else float(most)
 
+    def _index(self, side: X.Expr) -> filters.RankedSource | None:
+        """The stored ranking of a call, cut at its bound, if its engine has one."""
+        if not isinstance(side, X.Rank) or side.where or not side.f.order_preserving or side.f.direction < 0:
+            return None
+        source = self.engines[side.engine].index
+        if source is None or side.n is None:
+            return source
+        short = filters.shortened(source, side.n)
+        self.kept.append(short.df)
+        return short
+
+    def _read(self, e: X.Rank) -> Measure:
+        """A call that is answered from a stored ranking: all of its pages, or those of its first n rows."""
+        source = self.engines[e.engine].index
+        rows, pages, read = (source.df.drop("stage"), len(source.sizes), sum(source.sizes)) if e.n is None else source.first(e.n)
+        self.metrics.append(QueryMetrics(pages, read, 1))
+        return Measure.scored(rows.withColumn("score", e.f.column(F.array("score"))), e.tau)
+
+    def _mapped(self, source: filters.RankedSource, f: ScoreMap) -> filters.RankedSource:
+        return replace(source, df=source.df.withColumn("score", f.column(F.array("score"))), pulled=0)
+
+    def _prefix(self, e: X.FilterRank) -> Measure:
+        """A lower bound on one engine: a stored ranking is read until a page ends below; else the scores are filtered."""
+        source = self._index(e.child)
+        if source is None or not e.g.strict:
+            return A.select(self.run(e.child), F.round(e.g.column(F.col("bag")), 9) >= e.lb)
+        self.calls += 1
+        value = ScoreMap(e.g.name, lambda r: F.round(e.g.column(F.array(e.child.f.column(r))), 9), lambda r: e.g([e.child.f.plain(r)]))
+        found, m = filters.filter_rank(self._mapped(source, value), e.lb)
+        self.metrics.append(m)
+        rows = source.df.where(F.col("stage") < m.fetches).withColumn("score", e.child.f.column(F.array("score")))
+        return A.select(Measure.scored(rows, e.child.tau), F.round(e.g.column(F.col("bag")), 9) >= e.lb)
+
     def _early(self, e: X.FilterJoin) -> Measure:
-        """Floors below the join; a top-n first probes for a safe bound."""
-        left, right = ((m := self.run(x)).df.select("q_id", "o_id", F.element_at("bag", 1).alias("score")) for x in (e.left, e.right))
-        best = (self._most(e.left, left), self._most(e.right, right)) if e.g.floor and e.g.on_pairs else None
-        if e.n is not None:
-            won = filters.inverted_topn(left, right, e.g, e.n, best=best)
-            keys = F.broadcast(won.select("q_id", "o_id"))  # n rows
-            left, right = left.join(keys, ["q_id", "o_id"], "left_semi"), right.join(keys, ["q_id", "o_id"], "left_semi")
-        else:
-            f1, f2 = invert_bounds(e.g, e.lb, *(best or (0.0, 0.0)))  # without a floor of g no side is filtered
+        """The least work that bounds allow: stored rankings page by page, a bounded side first, else floors below the join."""
+        t = next(iter(X.possible_taus(e)))
+        sides = self._bounded_first(e)
+        if sides is not None:
+            joined = filters._joined(*sides, e.g, True)
+            return _of_pairs(relational.top_n(joined, e.n) if e.n is not None else joined.where(F.col("score") >= e.lb), t)
+        left, right = self._index(e.left), self._index(e.right)
+        if left is not None and right is not None:
+            self.calls += 2
+            pages = self._mapped(left, e.left.f), self._mapped(right, e.right.f)
+            won, m = filters.filter_join_topn(*pages, e.g, e.n, members=True) if e.n is not None else filters.filter_join_value(*pages, e.g, e.lb, members=True)
+            self.metrics.append(m)
+            return _of_pairs(won, t)
+        left, right = (self.run(x).df.select("q_id", "o_id", F.element_at("bag", 1).alias("score")) for x in (e.left, e.right))
+        known = e.g.floor is not None and e.g.on_pairs
+        if e.n is None:
+            if known and any(x.f.best is None for x in (e.left, e.right)):  # the bound of a side is taken from its scores
+                left, right = self._keep(left), self._keep(right)
+            best = (self._most(e.left, left), self._most(e.right, right)) if known else (0.0, 0.0)
+            f1, f2 = invert_bounds(e.g, e.lb, *best)  # without a floor of g no side is filtered
             left = left.where(F.col("score") >= f1) if f1 is not None else left
             right = right.where(F.col("score") >= f2) if f2 is not None else right
-        joined = left.withColumnRenamed("score", "s1").join(right.withColumnRenamed("score", "s2"), ["q_id", "o_id"])
-        if e.n is None:
-            joined = joined.where(F.round(e.g.of_pair(F.col("s1"), F.col("s2")), 9) >= e.lb)
-        t = next(iter(X.possible_taus(e)))
-        return Measure(joined.select("q_id", "o_id", tau_column(t).alias("tau"), F.array_sort(F.array("s1", "s2")).alias("bag")), {t})
+            return _of_pairs(filters._joined(left, right, e.g, True).where(F.col("score") >= e.lb), t)
+        left, right = self._keep(left), self._keep(right)  # probed, then read again: each engine scores once
+        best = (self._most(e.left, left), self._most(e.right, right)) if known else None
+        return _of_pairs(filters.inverted_topn(left, right, e.g, e.n, best=best, members=True), t)
+
+    def _keep(self, df: DataFrame) -> DataFrame:
+        self.kept.append(df.persist(StorageLevel.MEMORY_AND_DISK))
+        return df
+
+    def _bounded_first(self, e: X.FilterJoin) -> tuple[DataFrame, DataFrame] | None:
+        """Where one side is a short list and the other engine can be asked for given objects: the list, then its objects only."""
+        short = [x.n is not None and x.n <= SHORT for x in (e.left, e.right)]
+        if short[0] == short[1]:
+            return None
+        few, all_ = (e.left, e.right) if short[0] else (e.right, e.left)
+        if all_.n is not None or not self.engines[all_.engine].capabilities.random:
+            return None
+        flat = lambda m: m.df.select("q_id", "o_id", F.element_at("bag", 1).alias("score"))
+        rows = self.run(few).df.select("q_id", "o_id", F.element_at("bag", 1).alias("score")).collect()  # at most SHORT rows
+        listed = self.spark.createDataFrame(rows, "q_id string, o_id long, score double")
+        self.calls += 1
+        found = flat(rank_measure(self._asked(all_).of_objects(listed), None, all_.tau, all_.f))
+        return (F.broadcast(listed), found) if short[0] else (found, F.broadcast(listed))
+
+
+def _of_pairs(joined: DataFrame, t: Tau) -> Measure:
+    return Measure(joined.select("q_id", "o_id", tau_column(t).alias("tau"), F.array_sort(F.array("s1", "s2")).alias("bag")), {t})
 
 
 def to_frame(out: Measure | DataFrame) -> DataFrame:

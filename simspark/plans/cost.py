@@ -33,6 +33,7 @@ class Stats:
     selectivity: dict[str, float] = field(default_factory=dict)
     overlap: float = 1.0
     row_time: float = 0.001
+    stored: frozenset[str] = frozenset()  # engines whose rankings are stored in pages
 
     def of(self, p: X.Pred) -> float:
         return self.selectivity.get(repr(p), {X.TauPred: 0.5, X.ObjPred: 0.1, X.BagPred: 0.3}[type(p)])
@@ -74,7 +75,13 @@ def estimate(e: X.Expr, s: Stats, paid: set | None = None) -> CostEstimate:
             out = min(e.n, n) if e.n is not None else n * 0.3
             depth = min(1.0, (out / max(n, 1.0)) ** 0.5)  # independent ranks: a pair of the top part is met at the root depth
             t = next(iter(X.possible_taus(e) or {()}))
-            return CostEstimate({t: out}, time * max(depth, 0.05), out)
+            lists = [x.n is not None for x in (e.left, e.right)]
+            if all(isinstance(x, X.Rank) and x.n is None and x.engine in s.stored for x in (e.left, e.right)):
+                return CostEstimate({t: out}, time * max(depth, 0.05), out)
+            if lists[0] != lists[1]:  # the list in full, then the other engine on its objects
+                few, other = (a, e.right.engine) if lists[0] else (b, e.left.engine)
+                return CostEstimate({t: out}, few.time + rank_time(s, other, few.objects) + s.row_time * out, out)
+            return CostEstimate({t: out}, time + s.row_time * (a.objects + b.objects), out)  # both in full, kept and read again
         case X.Merge():
             a, b = kids
             card = {t: a.card.get(t, 0.0) + b.card.get(t, 0.0) for t in {*a.card, *b.card}}
@@ -94,7 +101,8 @@ def estimate(e: X.Expr, s: Stats, paid: set | None = None) -> CostEstimate:
             return CostEstimate(card, charge(card), k.objects * q)
         case X.FilterRank():
             card = {t: v * 0.3 for t, v in kids[0].card.items()}
-            return CostEstimate(card, time * 0.4, kids[0].objects * 0.3)
+            pages = isinstance(e.child, X.Rank) and e.child.n is None and e.child.engine in s.stored
+            return CostEstimate(card, time * (0.4 if pages else 1.0), kids[0].objects * 0.3)
         case X.Best():
             k = kids[0]
             card = {e.tau: min(float(e.n), k.card.get(e.tau, 0.0))}

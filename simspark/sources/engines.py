@@ -10,6 +10,7 @@ from collections.abc import Callable
 from dataclasses import dataclass, field, replace
 from functools import reduce
 from operator import add
+from typing import TYPE_CHECKING
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -17,6 +18,9 @@ from pyspark.sql import functions as F
 from simspark.functions.bags import PERCENT, ScoreMap
 from simspark.model import Measure, Tau
 
+if TYPE_CHECKING:
+    from simspark.operators.filters import RankedSource
+
 TERMS = ("thble", "thing", "thtion", "attion", "erble")
 DIGITS = 6
 
@@ -42,6 +46,7 @@ class Engine:
     query: str = "q"
     kinds: frozenset[str] = frozenset({"text"})
     capabilities: Capabilities = field(default_factory=Capabilities)
+    index: RankedSource | None = None  # the ranking as stored pages, which are read on request
 
     def can_rank(self, kind: str) -> bool:
         """Whether the engine can be asked about a database of this kind."""
@@ -53,7 +58,14 @@ class Engine:
             return self
         if not self.capabilities.accepts_predicate:
             raise ValueError(f"{self.name} takes no predicate")
-        return replace(self, db=self.db.where(where))
+        return replace(self, db=self.db.where(where), index=None)
+
+    def of_objects(self, ids: DataFrame) -> Engine:
+        """The same engine over the objects of a small table (o_id): they are picked before any is scored."""
+        if not self.capabilities.random:
+            raise ValueError(f"{self.name} cannot be asked for given objects")
+        few = F.broadcast(ids.select(F.col("o_id").alias("_asked")).distinct())
+        return replace(self, db=self.db.join(few, F.col(self.key).cast("long") == F.col("_asked"), "left_semi"), index=None)
 
     def scores(self, extra: list[str] | None = None) -> DataFrame:
         """(q_id, o_id, score) of all objects, unsorted; further columns of the database on request."""
@@ -71,8 +83,10 @@ class Engine:
         return rows
 
     def pair_scores(self, pairs: DataFrame) -> DataFrame:
-        """Scores of given (q_id, o_id) pairs: a join of the pairs with the scored database."""
-        return pairs.select("q_id", "o_id").join(self.scores().drop("q_id"), "o_id").select("q_id", "o_id", "score")
+        """Scores of given (q_id, o_id) pairs; objects that no pair names are left out before the scoring."""
+        named = pairs.select(F.col("o_id").alias("_asked")).distinct()
+        own = replace(self, db=self.db.join(named, F.col(self.key).cast("long") == F.col("_asked"), "left_semi"))
+        return pairs.select("q_id", "o_id").join(own.scores().drop("q_id"), "o_id").select("q_id", "o_id", "score")
 
 
 def rank_measure(e: Engine, n: int | None, t: Tau, f: ScoreMap = PERCENT) -> Measure:
@@ -104,13 +118,18 @@ def _holds(low: Column, term: str) -> Column:
     return F.when(low.contains(term), low.rlike(_whole(term))).otherwise(F.lit(False)) if term.isalpha() else F.lit(False)
 
 
-def _lead(low: Column, words: int) -> Column:
-    """A text up to the end of its token number ``words``."""
-    return F.regexp_extract(low, rf"^(?:[^\p{{L}}]*[\p{{L}}]+){{0,{words}}}", 0)
+_STATS: dict[tuple, tuple[int, dict[str, int]]] = {}
 
 
 def term_stats(db: DataFrame, terms: tuple[str, ...] = TERMS, text: str = "text") -> tuple[int, dict[str, int]]:
-    """Objects, and objects that hold each term: one aggregate of a few counters."""
+    """Objects, and objects that hold each term: one aggregate, taken once for a database in a session."""
+    known = (db.sparkSession.sparkContext.applicationId, db.semanticHash(), tuple(sorted(db.inputFiles())), terms, text)
+    if known not in _STATS:
+        _STATS[known] = _count_terms(db, terms, text)
+    return _STATS[known]
+
+
+def _count_terms(db: DataFrame, terms: tuple[str, ...], text: str) -> tuple[int, dict[str, int]]:
     row = db.select(F.lower(F.col(text)).alias("t")).agg(F.count("*").alias("n"), *[F.coalesce(F.sum(_holds(F.col("t"), x).cast("long")), F.lit(0)).alias(f"d{i}") for i, x in enumerate(terms)]).first()
     return row["n"], {x: row[f"d{i}"] for i, x in enumerate(terms)}
 
@@ -136,18 +155,31 @@ def weighted_text(db: DataFrame, key: str = "doc_id", terms: tuple[str, ...] = T
     return Engine(name, db, key, score, " ".join(terms))
 
 
-def coverage(db: DataFrame, key: str = "doc_id", terms: tuple[str, ...] = TERMS, name: str = "H", lead: int | None = None, text: str = "text") -> Engine:
-    """Share of the terms that a text, or its first ``lead`` words, holds."""
+def coverage(db: DataFrame, key: str = "doc_id", terms: tuple[str, ...] = TERMS, name: str = "H", text: str = "text") -> Engine:
+    """Share of the terms that a text holds."""
 
     def score(_: DataFrame) -> Column:
-        low = F.lower(text)
-        low = _lead(low, lead) if lead else low
-        held = reduce(add, [_holds(low, x).cast("int") for x in dict.fromkeys(terms)])
+        held = reduce(add, [_holds(F.lower(text), x).cast("int") for x in dict.fromkeys(terms)])
         return F.lit(100.0) * held / len(terms)
 
     return Engine(name, db, key, score, " ".join(terms))
 
 
+def _occurrences(low: Column, term: str) -> Column:
+    """How often a lower-cased text has a term among its tokens."""
+    return F.when(low.contains(term), F.regexp_count(low, F.lit(_whole(term)))).otherwise(F.lit(0)) if term.isalpha() else F.lit(0)
+
+
+def hits_text(db: DataFrame, key: str = "doc_id", terms: tuple[str, ...] = TERMS, name: str = "I", half: int = 8) -> Engine:
+    """Occurrences of the terms in the whole text, saturated: ``half`` of them give 50."""
+
+    def score(_: DataFrame) -> Column:
+        n = reduce(add, [_occurrences(F.lower("text"), x) for x in dict.fromkeys(terms)])
+        return F.lit(100.0) * n / (n + half)
+
+    return Engine(name, db, key, score, " ".join(terms))
+
+
 def frequency_text(db: DataFrame, key: str = "doc_id", terms: tuple[str, ...] = TERMS, name: str = "A") -> Engine:
     """Saturated term frequencies, weighted; 100 for all terms held very often."""
     import math
@@ -159,8 +191,7 @@ def frequency_text(db: DataFrame, key: str = "doc_id", terms: tuple[str, ...] =
     def score(_: DataFrame) -> Column:
         out = F.lit(0.0)
         for x in terms:
-            low = F.lower("text")
-            tf = F.when(low.contains(x), F.regexp_count(low, F.lit(_whole(x)))).otherwise(F.lit(0)) if x.isalpha() else F.lit(0)
+            tf = _occurrences(F.lower("text"), x)
             out = out + F.lit(idf[x]) * tf / (tf + 1.2)
         return F.lit(100.0) * out / F.lit(total)
 

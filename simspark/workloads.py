@@ -16,7 +16,7 @@ from simspark.operators import algebra, filters, relational
 from simspark.plans import expr as X
 from simspark.plans.compile import Runtime, to_frame
 from simspark.plans.cost import CostEstimate, Stats, choose_selection_strategy, estimate, selection_costs
-from simspark.plans.graph import QueryGraph, compact_contained, compact_equal, compact_leaves
+from simspark.plans.graph import compact_contained, compact_equal, compact_leaves
 from simspark.plans.optimizer import optimize
 from simspark.plans.rules import Context
 from simspark.sources import engines as S
@@ -46,7 +46,7 @@ def table(spark: SparkSession, sf: str, name: str) -> DataFrame:
 def doc_engines(spark: SparkSession, sf: str, terms=TERMS, where: str | None = None) -> dict[str, S.Engine]:
     d = table(spark, sf, "documents")
     d = d.where(where) if where else d
-    return {"E": S.weighted_text(d, terms=terms), "H": S.coverage(d, terms=terms), "I": S.coverage(d, terms=terms, name="I", lead=60), "A": S.frequency_text(d, terms=terms)}
+    return {"E": S.weighted_text(d, terms=terms), "H": S.coverage(d, terms=terms), "I": S.hits_text(d, terms=terms), "A": S.frequency_text(d, terms=terms)}
 
 
 def order_engines(spark: SparkSession, sf: str) -> dict[str, S.Engine]:
@@ -60,14 +60,14 @@ def docs_sql(terms=TERMS, where: str = "true") -> str:
     n = range(len(terms))
     hit = [f"list_contains(t, '{x}')" for x in terms]
     idf = " + ".join(f"w{k}" for k in n)
-    lead = ", ".join(f"'{x}'" for x in terms)
+    listed = ", ".join(f"'{x}'" for x in terms)
     tf = [f"len(list_filter(t, lambda x: x = '{x}'))" for x in terms]
     return rf"""WITH d AS (SELECT doc_id, source, lang, regexp_extract_all(lower(text), '[\p{{L}}]+') AS t FROM documents WHERE {where}),
 st AS (SELECT count(*) AS n, {', '.join(f'sum(CASE WHEN {h} THEN 1 ELSE 0 END) AS d{k}' for k, h in enumerate(hit))} FROM d),
 w AS (SELECT {', '.join(f'CASE WHEN d{k} > 0 THEN ln(1 + n / d{k}) ELSE 0.0 END AS w{k}' for k in n)} FROM st),
 e AS (SELECT doc_id AS o_id, round(100.0 * ({' + '.join(f'CASE WHEN {h} THEN w{k} ELSE 0.0 END' for k, h in enumerate(hit))}) / CASE WHEN ({idf}) = 0 THEN 1.0 ELSE ({idf}) END, 6) / 100 AS s FROM d, w),
-h AS (SELECT doc_id AS o_id, round(100.0 * len(list_intersect(list_distinct(t), [{lead}])) / {len(terms)}, 6) / 100 AS s FROM d),
-i AS (SELECT doc_id AS o_id, round(100.0 * len(list_intersect(list_distinct(t[1:60]), [{lead}])) / {len(terms)}, 6) / 100 AS s FROM d),
+h AS (SELECT doc_id AS o_id, round(100.0 * len(list_intersect(list_distinct(t), [{listed}])) / {len(terms)}, 6) / 100 AS s FROM d),
+i AS (SELECT doc_id AS o_id, round(100.0 * ({' + '.join(tf)}) / ({' + '.join(tf)} + 8), 6) / 100 AS s FROM d),
 a AS (SELECT doc_id AS o_id, round(100.0 * ({' + '.join(f'w{k} * {f} / ({f} + 1.2)' for k, f in zip(n, tf))}) / CASE WHEN ({idf}) = 0 THEN 1.0 ELSE ({idf}) END, 6) / 100 AS s FROM d, w)
 """
 
@@ -104,8 +104,8 @@ def _w1_sql(terms=TERMS, left="e", bound="i") -> str:
 
 def w1(spark, sf, mode="naive", terms=TERMS, bound="I"):
     e = X.q1() if bound == "I" else X.q1("I", "E")
-    plan = optimize(e, mode, Context(databases={k: "documents" for k in "EHIA"}))
-    return to_frame(runtime(spark, doc_engines(spark, sf, terms), keep_views=mode != "naive").run(plan.expr))
+    rt = runtime(spark, doc_engines(spark, sf, terms), keep_views=mode != "naive")
+    return to_frame(rt.run(optimize(e, mode, rt.context()).expr))
 
 
 def w1_staged(spark, sf, policy="doubling", page=50, terms=TERMS):
@@ -124,7 +124,11 @@ for _p in ("fixed", "gap"):
 query("w1_bounded_e", _w1_sql(bound="e"))(partial(w1, mode="heuristic", bound="E"))
 
 
-@query("w1_approximate_recall")
+def _recall_sql(name: str, exact: str, other: str) -> str:
+    return f", x AS ({exact}), y AS ({other}) SELECT '{name}' AS workload, round(count(y.o_id) / count(*), 9) AS recall FROM x LEFT JOIN y USING (o_id)"
+
+
+@query("w1_approximate_recall", docs_sql() + _recall_sql("w1", f"SELECT x.o_id FROM e x JOIN {top_sql('i', 60)} y USING (o_id) ORDER BY round((x.s + y.s) / 2, 9) DESC, o_id LIMIT 5", f"SELECT x.o_id FROM {top_sql('e', 5)} x JOIN (SELECT * FROM {top_sql('i', 60)} ORDER BY s DESC, o_id LIMIT 5) y USING (o_id) ORDER BY round((x.s + y.s) / 2, 9) DESC, o_id LIMIT 5"))
 def w1_approximate(spark, sf):
     """The inexact rewrite against the exact answer: recall is what it loses."""
     rt = runtime(spark, doc_engines(spark, sf))
@@ -132,7 +136,7 @@ def w1_approximate(spark, sf):
     t = ("E", "I")
     cut = X.Best(5, t, B.AVG, X.Join("union", X.Best(5, ("E",), B.AVG, X.Rank("E", None, ("E",))), X.Best(5, ("I",), B.AVG, X.Rank("I", 60, ("I",)))))
     other = to_frame(rt.run(X.Relation(B.AVG, t, cut)))
-    return spark.createDataFrame([("w1", recall_at(exact, other))], "workload string, recall double")
+    return spark.createDataFrame([("w1", round(recall_at(exact, other), 9))], "workload string, recall double")
 
 
 # All whose minimum over two engines is at least a bound.
@@ -142,10 +146,10 @@ def w2_expr(lb: float, a: str, b: str) -> X.Expr:
     return X.RProject(("o_id", "score"), X.RSelect(">=", lb, X.Relation(B.MIN, t, X.Join("union", X.Rank(a, None, (a,)), X.Rank(b, None, (b,))))))
 
 
-def w2(spark, sf, lb=0.6, mode="naive", carrier="documents"):
-    engines, (a, b) = (doc_engines(spark, sf), "EI") if carrier == "documents" else (order_engines(spark, sf), "PD")
-    plan = optimize(w2_expr(lb, a, b), mode)
-    return to_frame(runtime(spark, engines, keep_views=mode != "naive").run(plan.expr))
+def w2(spark, sf, lb=0.6, mode="naive", carrier="documents", terms=TERMS):
+    engines, (a, b) = (doc_engines(spark, sf, terms), "EI") if carrier == "documents" else (order_engines(spark, sf), "PD")
+    rt = runtime(spark, engines, keep_views=mode != "naive")
+    return to_frame(rt.run(optimize(w2_expr(lb, a, b), mode, rt.context()).expr))
 
 
 def w2_staged(spark, sf, lb=0.6, carrier="documents"):
@@ -164,6 +168,62 @@ for _c, _base, _x, _y in (("documents", docs_sql(), "e", "i"), ("orders", ORDERS
         query(f"{_tag}_value_filter", _sql)(partial(w2_staged, lb=_lb, carrier=_c))
 
 
+for _t, _terms in (("mixed", MIXED), ("rare", RARE)):
+    _sql = docs_sql(_terms) + "SELECT x.o_id, round(least(x.s, y.s), 9) AS score FROM e x JOIN i y USING (o_id) WHERE least(x.s, y.s) >= 0.4"
+    for _m in ("naive", "heuristic"):
+        query(f"w2_{_t}_terms_{_m}", _sql)(partial(w2, lb=0.4, mode=_m, terms=_terms))
+
+
+# The same over engines whose rankings are stored in pages, and which can only be read from the top.
+
+_STORED: dict[tuple, filters.RankedSource] = {}
+
+
+def stored(spark, sf, engines: dict[str, S.Engine], names: str, page: int) -> dict[str, S.Engine]:
+    """Engines with their rankings laid out once in a session; a request reads the pages that it names and no others."""
+    from dataclasses import replace
+
+    from simspark.scratch import shared_dir
+
+    out = {}
+    for k in names:
+        known = (spark.sparkContext.applicationId, sf, k, engines[k].query, page)
+        if known not in _STORED:
+            _STORED[known] = filters.prepare(engines[k].scores(), page, shared_dir(spark))
+        out[k] = replace(engines[k], index=_STORED[known], capabilities=S.Capabilities(random=False, page_size=page))
+    return out
+
+
+def paged(spark, sf, which: str, mode="heuristic"):
+    """A workload over stored rankings: its rows, and the page requests and rows read."""
+    if which == "w1":
+        engines, e = stored(spark, sf, doc_engines(spark, sf), "EI", 50), X.q1()
+    elif which == "w19":
+        engines, e = stored(spark, sf, order_engines(spark, sf), "P", 1000), X.RProject(("o_id", "score"), X.Relation(B.ONLY, ("P",), X.Select(X.BagPred(B.ONLY, ">=", 0.9), X.Rank("P", None, ("P",)))))
+    elif which.startswith("w2_documents"):
+        engines, e = stored(spark, sf, doc_engines(spark, sf), "EI", 50), w2_expr(0.6, "E", "I")
+    elif which.startswith("w2_"):
+        engines, e = stored(spark, sf, order_engines(spark, sf), "PD", 1000), w2_expr(0.8, "P", "D")
+    else:  # w20: the best n by average or minimum of two engines over orders
+        _, g, n, page = which.split("_")
+        engines, t = stored(spark, sf, order_engines(spark, sf), "PD", int(page)), tau("P", "D")
+        e = X.RProject(("o_id", "score"), X.Relation(B.REGISTRY[g], t, X.Best(int(n), t, B.REGISTRY[g], X.Join("union", X.Rank("P", None, ("P",)), X.Rank("D", None, ("D",))))))
+    rt = runtime(spark, engines)
+    rows = to_frame(rt.run(optimize(e, mode).expr))  # without the databases, so that no plan scores anew
+    return rows, QueryMetrics(sum(m.fetches for m in rt.metrics), sum(m.tuples for m in rt.metrics), rt.calls)
+
+
+PAGED = {"w1": _w1_sql(), "w2_documents_60": SQL["w2_documents_60_naive"], "w2_orders_80": SQL["w2_orders_80_naive"], "w19": ORDERS_SQL + "SELECT o_id, round(s, 9) AS score FROM p WHERE s >= 0.9"}
+for _g, _v in (("avg", "(p.s + d.s) / 2"), ("min", "least(p.s, d.s)")):
+    for _n in (5, 50, 500):
+        for _page in (100, 1000, 10_000):
+            PAGED[f"w20_{_g}_{_n}_{_page}"] = ORDERS_SQL + f"SELECT o_id, round({_v}, 9) AS score FROM p JOIN d USING (o_id) ORDER BY score DESC, o_id LIMIT {_n}"
+for _k, _sql in PAGED.items():
+    query(f"{_k}_paged", _sql)(lambda spark, sf, k=_k: paged(spark, sf, k)[0])
+    if not _k.startswith("w20"):
+        query(f"{_k}_paged_naive", _sql)(lambda spark, sf, k=_k: paged(spark, sf, k, "naive")[0])
+
+
 # Merge of two first-20 lists; average if in both, half of the only score else.
 
 def w3_expr(a="E", b="H", n=20) -> X.Expr:
@@ -171,11 +231,15 @@ def w3_expr(a="E", b="H", n=20) -> X.Expr:
     return X.RUnion(X.RUnion(X.Relation(B.AVG, tau(a, b), X.Join("union", l, r)), X.Relation(B.HALF, (a,), X.Subtract(l, r))), X.Relation(B.HALF, (b,), X.Subtract(r, l)))
 
 
-def w3(spark, sf, how="naive", a="E", b="H", halves=False, terms=TERMS):
+def turns(spark, sf) -> DataFrame:
+    """A second database of texts: the turns of conversations, under ids below zero."""
+    return table(spark, sf, "conversations").select((-1 - F.col("conv_id") * 1000 - F.col("turn")).alias("turn_id"), "text")
+
+
+def w3(spark, sf, how="naive", a="E", b="H", other=False, terms=TERMS):
     engines = doc_engines(spark, sf, terms)
-    if halves:
-        left, right = doc_engines(spark, sf, terms, "doc_id % 2 = 0"), doc_engines(spark, sf, terms, "doc_id % 2 = 1")
-        engines = engines | {a: left[a], b: right[b]}
+    if other:
+        engines |= {b: S.coverage(turns(spark, sf), "turn_id", terms)}
     e = w3_expr(a, b)
     e = {"naive": lambda x: x, "leaves": compact_leaves, "equal": compact_equal, "contained": compact_contained}[how](e)
     return to_frame(runtime(spark, engines, keep_views=how != "naive").run(e)).select("o_id", "score")
@@ -208,10 +272,11 @@ def w3_merge(spark, sf):
     return m.df.select("o_id", F.round(F.when(F.size("bag") == 1, F.element_at("bag", 1) / 2).otherwise(B.AVG.column(F.col("bag"))), 9).alias("score"))
 
 
-@query("w3b_disjoint", rf"""WITH l AS ({docs_sql(where='doc_id % 2 = 0')} SELECT * FROM e ORDER BY s DESC, o_id LIMIT 20), r AS ({docs_sql(where='doc_id % 2 = 1')} SELECT * FROM h ORDER BY s DESC, o_id LIMIT 20)
-SELECT o_id, round(s / 2, 9) AS score FROM l UNION ALL SELECT o_id, round(s / 2, 9) FROM r""")
+@query("w3b_disjoint", docs_sql() + rf""", u AS (SELECT -1 - conv_id * 1000 - turn AS o_id, round(100.0 * len(list_intersect(list_distinct(regexp_extract_all(lower(text), '[\p{{L}}]+')), {list(TERMS)})) / {len(TERMS)}, 6) / 100 AS s FROM conversations)
+SELECT o_id, round(s / 2, 9) AS score FROM {top_sql('e', 20)} UNION ALL SELECT o_id, round(s / 2, 9) FROM {top_sql('u', 20)}""")
 def w3b(spark, sf):
-    return w3(spark, sf, "leaves", halves=True)
+    """The two lists come from two databases, so no object is in both."""
+    return w3(spark, sf, "leaves", other=True)
 
 
 # Nearest vectors in one database, in the union of two, by a part of the components, under a condition.
@@ -230,9 +295,9 @@ def vec_engines(spark, sf, where: str | None = None) -> dict[str, S.Engine]:
     return {"V": S.vector(d, q, "0"), "L": S.vector(d, q, "0", "L", (1, 32)), "U": S.vector(d, q, "0", "U", (33, 32))}
 
 
-@query("w4_nearest", VEC_SQL + "SELECT o_id, round(s, 9) AS score FROM v WHERE o_id % 2 = 0 ORDER BY s DESC, o_id LIMIT 10")
+@query("w4_nearest", VEC_SQL + "SELECT o_id, round(s, 9) AS score FROM v ORDER BY s DESC, o_id LIMIT 10")
 def w4(spark, sf):
-    return fractions(vec_engines(spark, sf, "vec_id % 2 = 0")["V"], 10).select("o_id", F.round("score", 9).alias("score"))
+    return fractions(vec_engines(spark, sf)["V"], 10).select("o_id", F.round("score", 9).alias("score"))
 
 
 _W5 = VEC_SQL + "SELECT o_id, score FROM (SELECT v.o_id, round((v.s + lo.s) / 2, 9) AS score FROM v JOIN lo USING (o_id) WHERE v.o_id % 2 = 0 UNION ALL SELECT o_id, round(s, 9) FROM v WHERE o_id % 2 = 1) ORDER BY score DESC, o_id LIMIT 10"
@@ -265,24 +330,27 @@ _RECENT = X.ObjPred("o", "o_orderdate", ">", "1997-01-01")
 _W7 = ORDERS_SQL + "SELECT o_id, round(p.s, 9) AS score FROM p JOIN orders ON o_id = o_orderkey WHERE o_orderdate > TIMESTAMP '1997-01-01' ORDER BY p.s DESC, o_id LIMIT 10"
 
 
-def w7(spark, sf, way="P2"):
+_W7V = VEC_SQL + "SELECT o_id, round(s, 9) AS score FROM v WHERE label >= 3 ORDER BY s DESC, o_id LIMIT 10"
+
+
+def w7(spark, sf, way="P2", carrier="orders"):
     """A selection over an engine call, in each of the four ways."""
-    e = order_engines(spark, sf)["P"]
+    e, column, where = (order_engines(spark, sf)["P"], "o_orderdate", "o_orderdate > '1997-01-01'") if carrier == "orders" else (vec_engines(spark, sf)["V"], "label", "label >= 3")
     if way == "P1":  # select into a table of its own, then rank it
-        kept = e.db.where("o_orderdate > '1997-01-01'").persist()
+        kept = e.db.where(where).persist()
         from dataclasses import replace
 
         out = fractions(replace(e, db=kept), 10)
     elif way == "P2":  # the engine evaluates it
-        out = fractions(e.over("o_orderdate > '1997-01-01'"), 10)
+        out = fractions(e.over(where), 10)
     elif way == "P3":  # rank everything, then select
-        ranked = e.scores(["o_orderdate"]).persist()
-        out = ranked.where("o_orderdate > '1997-01-01'").orderBy(F.desc("score"), "o_id").limit(10).withColumn("score", F.col("score") / 100)
+        ranked = e.scores([column]).persist()
+        out = ranked.where(where).orderBy(F.desc("score"), "o_id").limit(10).withColumn("score", F.col("score") / 100)
     else:  # pull pages until ten qualify
-        src = filters.prepare(e.scores(["o_orderdate"]), 1000)
+        src = filters.prepare(e.scores([column]), 1000)
         while True:
             src.pulled = min(len(src.sizes), 2 * src.pulled + 1)
-            got = src.prefix().where("o_orderdate > '1997-01-01'")
+            got = src.prefix().where(where)
             if src.exhausted or got.count() >= 10:
                 break
         out = got.orderBy(F.desc("score"), "o_id").limit(10).withColumn("score", F.col("score") / 100)
@@ -291,6 +359,7 @@ def w7(spark, sf, way="P2"):
 
 for _w in ("P1", "P2", "P3", "P4"):
     query(f"w7_selection_{_w.lower()}", _W7)(partial(w7, way=_w))
+    query(f"w7_vectors_{_w.lower()}", _W7V)(partial(w7, way=_w, carrier="embeddings"))
 
 
 # Conjunctions over several engines and provenance by labels.
@@ -301,11 +370,11 @@ def w8(spark, sf):
     e = doc_engines(spark, sf)
     either = X.Select(X.BagPred(B.MAX, ">=", 0.4), X.Join("union", X.Rank("E", None, ("E",)), X.Rank("H", None, ("H",))))
     m = runtime(spark, e).run(either)
-    lead = S.rank_measure(e["I"], None, ("I",))
-    lead = algebra.select(lead, F.element_at("bag", 1) >= 0.4)
+    often = S.rank_measure(e["I"], None, ("I",))
+    often = algebra.select(often, F.element_at("bag", 1) >= 0.4)
     first = S.rank_measure(e["A"], 100, ("A",)).df.select("o_id")
     own = fractions(e["E"]).select("o_id", F.round("score", 9).alias("e_score"))
-    return m.df.select("o_id").join(first, "o_id", "left_semi").join(lead.df.select("o_id", F.round(F.element_at("bag", 1), 9).alias("i_score")), "o_id").join(own, "o_id").select("o_id", "e_score", "i_score")
+    return m.df.select("o_id").join(first, "o_id", "left_semi").join(often.df.select("o_id", F.round(F.element_at("bag", 1), 9).alias("i_score")), "o_id").join(own, "o_id").select("o_id", "e_score", "i_score")
 
 
 @query("w9_provenance", docs_sql() + "SELECT o_id, 'E,I' AS tau, round((e.s + i.s) / 2, 9) AS score FROM e JOIN i USING (o_id) WHERE e.s >= 0.4 AND i.s >= 0.4 UNION ALL SELECT o_id, 'E,H', round((e.s + h.s) / 2, 9) FROM e JOIN h USING (o_id) WHERE e.s >= 0.4 AND h.s >= 0.4")
@@ -409,11 +478,15 @@ for _w in ("naive", "inverted", "shared", "filter"):
     query(f"w16_min_{_w}", _W16)(partial(w16, way=_w))
 
 
-@query("w16_approximate_recall")
+_W16_CUT = f"SELECT lo.o_id FROM {top_sql('lo', 5)} lo JOIN {top_sql('hi', 5)} hi USING (o_id) ORDER BY round(least(lo.s, hi.s), 9) DESC, o_id LIMIT 5"
+_W16_BEST = "SELECT lo.o_id FROM lo JOIN hi USING (o_id) ORDER BY round(least(lo.s, hi.s), 9) DESC, o_id LIMIT 5"
+
+
+@query("w16_approximate_recall", VEC_SQL + _recall_sql("w16", _W16_BEST, _W16_CUT))
 def w16_recall(spark, sf):
     e = vec_engines(spark, sf)
     cut = filters.naive_join_topn(fractions(e["L"], 5), fractions(e["U"], 5), B.MIN, 5)
-    return spark.createDataFrame([("w16", recall_at(w16(spark, sf), cut))], "workload string, recall double")
+    return spark.createDataFrame([("w16", round(recall_at(w16(spark, sf), cut), 9))], "workload string, recall double")
 
 
 @query("w17_cost_example", "SELECT * FROM (VALUES ('p', 2.0::DOUBLE, 2::BIGINT, 1.0::DOUBLE), ('r', 3.0, 2, 1.5)) t(tau, expected, actual, q_error)")
@@ -471,33 +544,47 @@ query("w20_min_50_filter", ORDERS_SQL + "SELECT o_id, round(least(p.s, d.s), 9)
 query("w20_correlated_filter", ORDERS_SQL + "SELECT o_id, round((n.s + p.s) / 2, 9) AS score FROM p JOIN n USING (o_id) ORDER BY score DESC, o_id LIMIT 50")(lambda spark, sf: filters.filter_join_topn(prepared(order_engines(spark, sf)["P"], 1000), filters.prepare(order_engines(spark, sf)["N"].rank().withColumn("score", F.col("score") / 100), 1000), B.AVG, 50)[0].select("o_id", "score"))
 
 
-def economy(spark, sf, n=(5, 50, 500), pages=(100, 1000)) -> list[tuple]:
-    """Fetches, tuples and seconds of naive and early-stopping plans, with their ratios."""
+def economy(spark, sf, which=None) -> list[tuple]:
+    """Page requests, rows and seconds of reading stored rankings in full and with early stops, and their ratios."""
     out = []
-    e = order_engines(spark, sf)
-    for pair, g, lb in (("PD", B.AVG, None), ("PD", B.MIN, 0.8), ("PN", B.AVG, None)):
-        for page in pages:
-            a, b = prepared(e[pair[0]], page), prepared(e[pair[1]], page)
-            naive = filters.naive_metrics(a, b)
+    for k in which or PAGED:
+        runs = []
+        for mode in ("naive", "heuristic"):
+            paged(spark, sf, k, mode)[0].count()  # lays the rankings out and warms up
             began = time.time()
-            filters.naive_join_topn(fractions(e[pair[0]]), fractions(e[pair[1]]), g, 50).count()
-            naive.seconds = time.time() - began
-            for k in n if lb is None else (0,):
-                found, m = filters.filter_join_topn(a, b, g, k) if lb is None else filters.filter_join_value(a, b, g, lb)
-                ratio = compare(naive, m)
-                out.append((f"{pair} {g.name} {'n=' + str(k) if lb is None else '>=' + str(lb)}", page, naive.fetches, m.fetches, naive.tuples, m.tuples, round(naive.seconds, 3), round(m.seconds, 3), round(ratio["fetches"], 3), round(ratio["tuples"], 3)))
+            rows, m = paged(spark, sf, k, mode)
+            rows.count()
+            m.seconds = time.time() - began
+            runs.append(m)
+        ratio = compare(*runs)
+        out.append((k, runs[0].fetches, runs[1].fetches, runs[0].tuples, runs[1].tuples, round(runs[0].seconds, 3), round(runs[1].seconds, 3), round(ratio["fetches"], 3), round(ratio["tuples"], 3), round(ratio["seconds"], 3)))
     return out
 
 
 @query("w20_economy")
 def w20_economy(spark, sf):
-    return spark.createDataFrame(economy(spark, sf, (5, 50), (1000,)), "workload string, page int, naive_fetches long, fetches long, naive_tuples long, tuples long, naive_seconds double, seconds double, fetch_ratio double, tuple_ratio double")
+    """Requests and rows of early stops over stored rankings against reading them in full."""
+    rows = [(k, *[v for m in (paged(spark, sf, k, "naive")[1], paged(spark, sf, k)[1]) for v in (m.fetches, m.tuples)]) for k in PAGED]
+    df = spark.createDataFrame(rows, "workload string, naive_fetches long, naive_tuples long, fetches long, tuples long")
+    return df.withColumn("fetch_ratio", F.round(F.col("naive_fetches") / F.col("fetches"), 3)).withColumn("tuple_ratio", F.round(F.col("naive_tuples") / F.col("tuples"), 3))
+
+
+@query("w20_naive_tuples", "SELECT k AS workload, 2 * (SELECT count(*) FROM orders) AS tuples FROM (VALUES ('w2_orders_80'), ('w20_avg_50_1000'), ('w20_min_5_10000')) t(k) UNION ALL SELECT 'w19', (SELECT count(*) FROM orders) UNION ALL SELECT 'w2_documents_60', 2 * (SELECT count(*) FROM documents)")
+def w20_naive_tuples(spark, sf):
+    """Rows that plans without early stops read from stored rankings: all of them."""
+    return spark.createDataFrame([(k, paged(spark, sf, k, "naive")[1].tuples) for k in ("w2_orders_80", "w20_avg_50_1000", "w20_min_5_10000", "w19", "w2_documents_60")], "workload string, tuples long")
+
+
+def calls(spark, sf, how: str) -> int:
+    """Engine calls that a run of the merge makes."""
+    rt = runtime(spark, doc_engines(spark, sf), keep_views=how != "naive")
+    rt.run(w3_expr() if how == "naive" else compact_leaves(w3_expr()))
+    return rt.calls
 
 
 @query("w3_calls", "SELECT 'q3' AS workload, 6 AS naive_calls, 2 AS shared_calls, 3.0::DOUBLE AS ratio")
 def w3_calls(spark, sf):
-    e = w3_expr()
-    naive, shared = QueryGraph.from_expr(e).leaf_calls(), QueryGraph.from_expr(e, "leaves").leaf_calls()
+    naive, shared = (calls(spark, sf, how) for how in ("naive", "leaves"))
     return spark.createDataFrame([("q3", naive, shared, naive / shared)], "workload string, naive_calls int, shared_calls int, ratio double")
 
 
@@ -526,7 +613,20 @@ def w21(spark, sf):
     return relational.in_blocks(queries, answer)
 
 
-@query("w22_estimates")
+def _w22_sql() -> str:
+    n, e, h, i = "(SELECT count(*) FROM d)", top_sql("e", 20), top_sql("h", 20), top_sql("i", 20)
+    rows = [
+        ("q1 join", f"least({n}, 60)::DOUBLE", f"(SELECT count(*) FROM e JOIN {top_sql('i', 60)} USING (o_id))"),
+        ("q3 join", f"least({n}, 20)::DOUBLE", f"(SELECT count(*) FROM {e} JOIN {h} USING (o_id))"),
+        ("q3 merge", f"2 * least({n}, 20)::DOUBLE", f"(SELECT count(DISTINCT o_id) FROM (SELECT o_id FROM {e} UNION ALL SELECT o_id FROM {h}))"),
+        ("q3 subtract", "0.0::DOUBLE", f"(SELECT count(*) FROM {e} ANTI JOIN {i} USING (o_id))"),
+        ("q2 select", f"{n} * 0.3::DOUBLE", "(SELECT count(*) FROM e JOIN i USING (o_id) WHERE least(e.s, i.s) >= 0.6)"),
+    ]
+    return docs_sql() + ", t AS (" + " UNION ALL ".join(f"SELECT '{w}' AS workload, {est} AS est_rows, {real} AS real_rows" for w, est, real in rows) + """), u AS (SELECT *, greatest(est_rows, 1e-9::DOUBLE) AS a, greatest(real_rows, 1e-9::DOUBLE) AS b FROM t)
+SELECT workload, est_rows, real_rows, round(greatest(a / b, b / a), 6) AS q_error FROM u"""
+
+
+@query("w22_estimates", _w22_sql())
 def w22(spark, sf):
     """Estimated against real rows for the workloads' joins."""
     e = doc_engines(spark, sf)
@@ -556,27 +656,32 @@ def c10(spark, sf):
     return precision_at_k(doc_engines(spark, sf)["E"].rank(), table(spark, sf, "labels").select("doc_id", "quality"), 50)
 
 
-@query("c3_selection_costs")
+@query("c3_selection_costs", """WITH n AS (SELECT count(*)::DOUBLE AS n FROM orders), c AS (SELECT 'P1' AS way, 0.001 * n + 0.001 * 5 * n * 0.2 + 10 + 0.01 * n * 0.2 AS cost FROM n UNION ALL SELECT 'P2', 10 + 0.01 * n * 0.2 FROM n UNION ALL SELECT 'P3', 10 + 0.01 * n + 0.001 * n FROM n UNION ALL SELECT 'P4', (10 + 0.01 * n + 0.001 * n) * 0.5 FROM n)
+SELECT way, round(cost::DOUBLE, 6) AS cost, cost = min(cost) OVER () AS chosen FROM c""")
 def c3(spark, sf):
     r, p = X.Rank("P", None, ("P",)), _RECENT
     s = Stats(sizes={"P": table(spark, sf, "orders").count()}, selectivity={repr(p): 0.2})
     costs = selection_costs(p, r, s, stops_early=True)
     best = choose_selection_strategy(p, r, s, stops_early=True)
-    return spark.createDataFrame([(k, float(v), k == best) for k, v in costs.items()], "way string, cost double, chosen boolean")
+    return spark.createDataFrame([(k, round(float(v), 6), k == best) for k, v in costs.items()], "way string, cost double, chosen boolean")
+
+
+def _b3_sql() -> str:
+    forms = [("after", -1, _W16_BEST)] + [(f, k, _W16_CUT.replace("LIMIT 5)", f"LIMIT {k})")) for f, k in (("before and after", 5), ("before and after, wide", 100))]
+    parts = [f"SELECT '{f}' AS form, {k} AS \"limit\", round(count(y.o_id) / 5, 9) AS recall FROM ({_W16_BEST}) x LEFT JOIN ({sql}) y USING (o_id)" for f, k, sql in forms]
+    return VEC_SQL + " UNION ALL ".join(parts)
 
 
-@query("b3_order_of_operations")
+@query("b3_order_of_operations", _b3_sql())
 def b3(spark, sf):
-    """Top-n after a join, or before and after: seconds, rows in, recall."""
+    """Top-n after a join, or before and after: what the limit before costs in recall."""
     e = vec_engines(spark, sf)
     rows, exact = [], None
     for name, k in (("after", None), ("before and after", 5), ("before and after, wide", 100)):
-        began = time.time()
         out = filters.naive_join_topn(fractions(e["L"], k), fractions(e["U"], k), B.MIN, 5).persist()
-        out.count()
         exact = exact or out
-        rows.append((name, k or -1, time.time() - began, recall_at(exact, out)))
-    return spark.createDataFrame(rows, "form string, limit int, seconds double, recall double")
+        rows.append((name, k or -1, round(recall_at(exact, out), 9)))
+    return spark.createDataFrame(rows, "form string, limit int, recall double")
 
 
 # The other engines, and what they can be asked.

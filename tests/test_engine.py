@@ -124,7 +124,7 @@ def test_bag_functions_agree(spark, g):
 
 def test_engine_contract(spark):
     d = spark.read.parquet(f"{SF}/documents.parquet")
-    for e in (S.weighted_text(d), S.coverage(d), S.coverage(d, lead=60), S.frequency_text(d), S.set_overlap(d, ["the", "thing"])):
+    for e in (S.weighted_text(d), S.coverage(d), S.hits_text(d), S.frequency_text(d), S.set_overlap(d, ["the", "thing"])):
         ranked = [(r["o_id"], r["score"]) for r in e.rank(30).collect()]
         assert ranked == sorted(ranked, key=lambda r: (-r[1], r[0])) and len(ranked) == 30
         assert [(r["o_id"], r["score"]) for r in e.rank(10).collect()] == ranked[:10]
