@@ -270,7 +270,9 @@ _DECLARED: dict[str, BagFn] = {}
 
 
 def register_filter(fn: str, z: BagFn) -> None:
-    """Declare the stop function of a user's bag function."""
+    """Declare the stop function of a user's bag function: one that keeps order and is never below it."""
+    if not z.on_pairs:
+        raise ValueError(f"{z.name} does not keep the order of its members")
     _DECLARED[fn] = z
 
 

@@ -10,14 +10,14 @@ from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from simspark.functions.bags import ScoreMap, invert_bounds
+from simspark.functions.bags import ONLY, ScoreMap, invert_bounds
 from simspark.metrics import QueryMetrics
 from simspark.model import MEASURE, Measure, Tau, tau_column
 from simspark.operators import algebra as A
 from simspark.operators import filters, relational
 from simspark.plans import expr as X
 from simspark.plans.rules import Context
-from simspark.sources.engines import Engine, rank_measure
+from simspark.sources.engines import Engine, rank_measure, relax
 
 #: Lists of at most so many objects are sent to the other engine.
 SHORT = 10_000
@@ -40,11 +40,30 @@ def condition(p: X.Pred) -> Column:
     return _compare(F.col("q_id" if p.side == "q" else p.column), p.op, p.value)
 
 
+class ViewStore:
+    """Views as tables of a folder, which outlive the runtime that made them."""
+
+    def __init__(self, spark: SparkSession, path: str):
+        self.spark, self.path = spark, path.rstrip("/")
+
+    def get(self, name: str, taus) -> Measure | None:
+        from pyspark.errors import AnalysisException
+
+        try:
+            return Measure(self.spark.read.schema(MEASURE).parquet(f"{self.path}/{name}"), taus)
+        except AnalysisException:  # no such table yet
+            return None
+
+    def put(self, name: str, m: Measure) -> Measure:
+        m.df.write.mode("overwrite").parquet(f"{self.path}/{name}")
+        return Measure(self.spark.read.schema(MEASURE).parquet(f"{self.path}/{name}"), m.taus)
+
+
 class Runtime:
     """Engines and stored measures of a session; runs expressions and keeps views until released."""
 
-    def __init__(self, spark: SparkSession, engines: Mapping[str, Engine], literals: Mapping[str, Measure] | None = None, keep_views: bool = True):
-        self.spark, self.engines, self.literals, self.keep_views = spark, engines, literals or {}, keep_views
+    def __init__(self, spark: SparkSession, engines: Mapping[str, Engine], literals: Mapping[str, Measure] | None = None, keep_views: bool = True, store: ViewStore | None = None):
+        self.spark, self.engines, self.literals, self.keep_views, self.store = spark, engines, literals or {}, keep_views, store
         self.views: dict[str, Measure] = {}
         self.kept: list[DataFrame] = []
         self.metrics: list[QueryMetrics] = []  # what early stops over stored rankings have read
@@ -61,18 +80,59 @@ class Runtime:
         return Context(databases={k: f"{e.db.semanticHash()}/{e.key}" for k, e in self.engines.items()}, **more)
 
     def _asked(self, r: X.Rank) -> Engine:
-        """The engine of a call, over the part of its database that the call names."""
+        """The engine of a call, over the part of its database that the call names and the engine understands."""
         engine = self.engines[r.engine]
-        for p in r.where:
+        for p in relax(engine, r.where)[0]:
             engine = engine.over(_compare(F.col(engine.key if p.column == "o_id" else p.column), p.op, p.value))
         return engine
 
+    def _call(self, r: X.Rank) -> Measure:
+        """An engine's answer; what it does not understand of the call is checked on a full ranking."""
+        rest = relax(self.engines[r.engine], r.where)[1]
+        if not rest:
+            return rank_measure(self._asked(r), r.n, r.tau, r.f)
+        m = rank_measure(self._asked(r), None, r.tau, r.f)
+        for p in rest:
+            m = A.select(m, condition(p)) if p.column == "o_id" else self._by_property(m, p, self.engines[r.engine])
+        if r.n is None:
+            return m
+        return relational.measure_top_n(m, r.n, r.tau, ONLY) if r.f.direction > 0 else Measure(m.df.orderBy(F.element_at("bag", 1), "o_id").limit(r.n), m.taus)
+
+    def _digest(self, e: X.Expr) -> DataFrame:
+        """(q_id, o_id, tau, n, sum, min, max) of a measure: united bags are never built."""
+        flat = lambda df: df.select("q_id", "o_id", "tau", "digest.*")
+        parts = [F.sum("n").cast("int").alias("n"), F.sum("sum").alias("sum"), F.min("min").alias("min"), F.max("max").alias("max")]
+        value = lambda g: F.round(g.digest(F.struct("n", "sum", "min", "max")), 9)
+        match e:
+            case X.Merge():
+                return self._digest(e.left).unionByName(self._digest(e.right)).groupBy("q_id", "o_id", "tau").agg(*parts)
+            case X.Join():
+                right = self._digest(e.right).select("q_id", "o_id", *[F.col(c).alias(f"{c}_r") for c in ("tau", "n", "sum", "min", "max")])
+                rows = self._digest(e.left).join(right, ["q_id", "o_id"])
+                t = F.array_sort(A._LABELS[e.op]("tau", "tau_r")).alias("tau")
+                rows = rows.select("q_id", "o_id", t, (F.col("n") + F.col("n_r")).alias("n"), (F.col("sum") + F.col("sum_r")).alias("sum"), F.least("min", "min_r").alias("min"), F.greatest("max", "max_r").alias("max"))
+                taus = X.possible_taus(e.left), X.possible_taus(e.right)
+                return rows if all(x is not None and len(x) == 1 for x in taus) else rows.groupBy("q_id", "o_id", "tau").agg(*parts)
+            case X.Subtract():
+                return self._digest(e.left).join(self.run(e.right).df.select("q_id", "o_id").distinct(), ["q_id", "o_id"], "left_anti")
+            case X.Select(pred=X.BagPred() as p):
+                return self._digest(e.child).where(_compare(value(p.g), p.op, p.value))
+            case X.Select(pred=X.TauPred() as p):
+                return self._digest(e.child).where(condition(p))
+            case X.Best():
+                own = self._digest(e.child).where(F.col("tau") == tau_column(e.tau))
+                return own.orderBy(F.desc(value(e.g)), "q_id", "o_id").limit(e.n)
+            case X.Map():
+                v = e.f.digest(F.struct("n", "sum", "min", "max"))
+                return self._digest(e.child).withColumn("v", v).select("q_id", "o_id", "tau", F.lit(1).alias("n"), F.col("v").alias("sum"), F.col("v").alias("min"), F.col("v").alias("max"))
+        return flat(self.run(e).digest())
+
     def run(self, e: X.Expr):
         """A Measure for measure expressions, a DataFrame for relations."""
         match e:
             case X.Rank():
                 self.calls += 1
-                return self._read(e) if self.engines[e.engine].index is not None and not e.where else rank_measure(self._asked(e), e.n, e.tau, e.f)
+                return self._read(e) if self.engines[e.engine].index is not None and not e.where else self._call(e)
             case X.Lit():
                 return self.literals[e.name]
             case X.Empty():
@@ -103,14 +163,21 @@ class Runtime:
                 keys = won.df.select("q_id", "o_id", "tau")
                 return Measure(src.df.join(F.broadcast(keys), ["q_id", "o_id", "tau"], "left_semi"), won.taus)  # n rows
             case X.View():
+                if e.name not in self.views and self.store is not None:
+                    self.views[e.name] = self.store.get(e.name, X.possible_taus(e.child)) or self.store.put(e.name, self.run(e.child))
                 if e.name not in self.views:
                     m = self.run(e.child)
                     if not self.keep_views:
                         return m
                     self.views[e.name] = Measure(m.df.persist(StorageLevel.MEMORY_AND_DISK), m.taus)
                 return self.views[e.name]
+            case X.Relation(child=X.Digested() as d):
+                rows = self._digest(d.child).where(F.col("tau") == tau_column(e.tau))
+                return rows.select("q_id", "o_id", F.round(e.f.digest(F.struct("n", "sum", "min", "max")), 9).alias("score"))
             case X.Relation():
                 return relational.relationalise(self.run(e.child), e.f, e.tau)
+            case X.Digested():
+                return self.run(e.child)
             case X.TopN():
                 return relational.top_n(self.run(e.child), e.n)
             case X.RSelect():
@@ -121,11 +188,21 @@ class Runtime:
                 return relational.union(self.run(e.left), self.run(e.right))
             case X.RDiff():
                 return relational.difference(self.run(e.left), self.run(e.right))
+            case X.RIntersect():
+                return relational.intersection(self.run(e.left), self.run(e.right))
+            case X.RWhere():
+                return self.run(e.child).where(condition(e.pred))
+            case X.RJoin():
+                return filters._joined(self.run(e.left), self.run(e.right), e.g)
+            case X.RProduct():
+                return self.run(e.left).join(self.run(e.right).toDF("q_id", "o_id_2", "score_2"), "q_id")
+            case X.RRename():
+                return self.run(e.child).toDF(*e.columns)
         raise TypeError(e)
 
-    def _by_property(self, m: Measure, p: X.ObjPred) -> Measure:
+    def _by_property(self, m: Measure, p: X.ObjPred, *first: Engine) -> Measure:
         """A property that the measure does not carry: a semi-join with the objects that have it."""
-        for engine in self.engines.values():
+        for engine in (*first, *self.engines.values()):
             if p.column in engine.db.columns:
                 have = engine.db.where(_compare(F.col(p.column), p.op, p.value)).select(F.col(engine.key).cast("long").alias("o_id"))
                 return Measure(m.df.join(have, "o_id", "left_semi"), m.taus)
@@ -217,7 +294,7 @@ class Runtime:
         if short[0] == short[1]:
             return None
         few, all_ = (e.left, e.right) if short[0] else (e.right, e.left)
-        if all_.n is not None or not self.engines[all_.engine].capabilities.random:
+        if all_.n is not None or not self.engines[all_.engine].capabilities.random or relax(self.engines[all_.engine], all_.where)[1]:
             return None
         flat = lambda m: m.df.select("q_id", "o_id", F.element_at("bag", 1).alias("score"))
         rows = self.run(few).df.select("q_id", "o_id", F.element_at("bag", 1).alias("score")).collect()  # at most SHORT rows

@@ -167,6 +167,45 @@ class RDiff(Expr):
     right: Expr
 
 
+@dataclass(frozen=True)
+class RIntersect(Expr):
+    left: Expr
+    right: Expr
+
+
+@dataclass(frozen=True)
+class RWhere(Expr):
+    """A condition on the query object or the found object of a relation."""
+
+    pred: ObjPred
+    child: Expr
+
+
+@dataclass(frozen=True)
+class RJoin(Expr):
+    """The natural join of two relations by their pairs; the score is g of both."""
+
+    g: BagFn
+    left: Expr
+    right: Expr
+
+
+@dataclass(frozen=True)
+class RProduct(Expr):
+    """Pairs of rows for one query object: (q_id, o_id, score, o_id_2, score_2)."""
+
+    left: Expr
+    right: Expr
+
+
+@dataclass(frozen=True)
+class RRename(Expr):
+    """Columns of a relation under new names, in order."""
+
+    columns: tuple[str, ...]
+    child: Expr
+
+
 # Physical nodes that rules put in.
 
 @dataclass(frozen=True)
@@ -204,6 +243,13 @@ class Completed(Expr):
     source: Expr
 
 
+@dataclass(frozen=True)
+class Digested(Expr):
+    """A measure whose bags are kept as (n, sum, min, max) on the way to a relation."""
+
+    child: Expr
+
+
 @dataclass(frozen=True)
 class View(Expr):
     """A stored sub-query; ``residual`` is what is still to be checked on its rows."""
@@ -238,7 +284,7 @@ def possible_taus(e: Expr) -> frozenset[Tau] | None:
             return frozenset({e.tau}) if t is None else t & {e.tau}
         case Completed():
             return possible_taus(e.winners)
-        case Select() | Map() | FilterRank() | View():
+        case Select() | Map() | FilterRank() | View() | Digested():
             return possible_taus(e.child)
     return None
 

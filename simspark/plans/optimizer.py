@@ -9,7 +9,7 @@ from simspark.plans.cost import CostEstimate, Stats, estimate
 from simspark.plans.graph import ViewCatalog, compact_leaves, use_views
 from simspark.plans.rules import RULES, Context, Rule
 
-_HEURISTIC = ["R26", "R4", "R6", "R16", "R1", "R3i-ii", "R3iii", "R5", "R7-R9a", "R9b", "R10a", "R10b", "R14", "R18", "R19", "R20", "R21", "R27", "R23", "R24", "R25"]
+_HEURISTIC = ["R26", "R4", "R6", "R16", "R1", "R3i-ii", "R5a", "R10c", "R3iii", "R5", "R5a-left", "R7-R9a", "R9b", "R10a", "R10b", "R14", "R18", "R19", "R20", "R21", "R27", "R23", "R24", "R24-and", "R25", "R29"]
 
 
 @dataclass

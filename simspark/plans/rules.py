@@ -6,6 +6,7 @@ from collections.abc import Callable
 from dataclasses import dataclass, field, replace
 
 from simspark.operators.algebra import combine_taus
+from simspark.operators.filters import Filter, combine_filters, derive_filter
 from simspark.plans import expr as X
 from simspark.plans.expr import Best, BagPred, Empty, Expr, FilterJoin, Join, Map, Merge, ObjPred, Rank, Relation, RDiff, RProject, RSelect, RUnion, Select, SharedScan, Subtract, TauPred, TopN, possible_taus, singleton_bags
 
@@ -17,7 +18,6 @@ class Context:
     databases: dict[str, str] = field(default_factory=dict)
     sizes: dict[str, int] = field(default_factory=dict)
     query_holds: Callable[[ObjPred], bool | None] = lambda p: None
-    no_ties: bool = False
     allow_approximate: bool = False
     disjoint: Callable[[Expr, Expr], bool] = lambda a, b: False
 
@@ -82,12 +82,40 @@ def _push_object(e, c):
     p, m = e.pred, e.child
     if isinstance(m, Join | Merge):
         return replace(m, left=Select(p, m.left), right=Select(p, m.right))
-    if isinstance(m, Subtract):  # on both sides: the right one gets smaller too
+    if isinstance(m, Subtract) and not isinstance(m.right, X.View):  # on both sides: the right one gets smaller too
         return Subtract(Select(p, m.left), Select(p, m.right))
     if isinstance(m, Map):
         return Map(m.f, Select(p, m.child))
 
 
+@rule("R5a")
+def _object_into_relation(e, c):
+    """Object selections go through the relational operators and, at a relation, into its measure."""
+    if isinstance(e, X.RWhere):
+        m = e.child
+        if isinstance(m, Relation):
+            return replace(m, child=Select(e.pred, m.child))
+        if isinstance(m, RUnion | RDiff | X.RIntersect | X.RJoin):  # both sides hold the same pairs in what is kept
+            return replace(m, left=X.RWhere(e.pred, m.left), right=X.RWhere(e.pred, m.right))
+        if isinstance(m, RSelect):
+            return replace(m, child=X.RWhere(e.pred, m.child))
+        if isinstance(m, X.RProduct) and e.pred.side == "q":
+            return replace(m, left=X.RWhere(e.pred, m.left), right=X.RWhere(e.pred, m.right))
+
+
+@rule("R5a-left")
+def _object_left_of_subtract(e, c):
+    """The form that leaves the subtracted side alone, for a side that others share."""
+    if isinstance(e, Select) and isinstance(e.pred, ObjPred) and isinstance(e.child, Subtract) and isinstance(e.child.right, X.View):
+        return Subtract(Select(e.pred, e.child.left), e.child.right)
+
+
+@rule("R10c")
+def _value_through_sets(e, c):
+    if isinstance(e, RSelect) and isinstance(e.child, RUnion | RDiff | X.RIntersect):
+        return replace(e.child, left=RSelect(e.op, e.value, e.child.left), right=RSelect(e.op, e.value, e.child.right))
+
+
 @rule("R6")
 def _push_label(e, c):
     if isinstance(e, Select) and isinstance(e.pred, TauPred):
@@ -262,6 +290,23 @@ def _best_below_join(e, c):
             return replace(e, child=replace(j, left=Best(e.n, next(iter(a)), e.g, j.left), right=Best(e.n, next(iter(b)), e.g, j.right)))
 
 
+@rule("R22b", "approximate")
+def _best_of_pairs_below_join(e, c):
+    """The second form, over all pairs of label sets that make the wanted one: each pair's join is limited, too."""
+    if not (c.allow_approximate and isinstance(e, Best) and isinstance(e.child, Join)):
+        return None
+    j = e.child
+    a, b = possible_taus(j.left), possible_taus(j.right)
+    if not a or not b or len(a) * len(b) < 2:
+        return None
+    own = [(x, y) for x in sorted(a) for y in sorted(b) if combine_taus(j.op, x, y) == e.tau]
+    parts = [Best(e.n, e.tau, e.g, replace(j, left=Best(e.n, x, e.g, j.left), right=Best(e.n, y, e.g, j.right))) for x, y in own]
+    out = parts[0] if parts else Empty()
+    for p in parts[1:]:
+        out = Merge(out, p)
+    return replace(e, child=out)
+
+
 def _ranks(j: Expr) -> bool:
     return isinstance(j, Join) and j.op == "union" and all(isinstance(x, Rank) and x.f.order_preserving and x.f.direction > 0 for x in (j.left, j.right))
 
@@ -272,16 +317,35 @@ def _early_top(e, c):
         return FilterJoin(e.child.left, e.child.right, e.g, n=e.n)
 
 
+def _stop(p) -> Filter | None:
+    """The stop rule of a selection by value: that of its function, or one declared for it."""
+    return derive_filter(p.g, p.op, p.value) if isinstance(p, BagPred) and not p.inner else None
+
+
+def _checked(p: BagPred, f: Filter, stopped: Expr) -> Expr:
+    """A stop rule that says less than the selection leaves it to be checked."""
+    return stopped if f.z == p.g and p.op == ">=" else Select(p, stopped)
+
+
 @rule("R24")
 def _early_value(e, c):
-    if isinstance(e, Select) and isinstance(e.pred, BagPred) and not e.pred.inner and e.pred.op == ">=" and _ranks(e.child) and e.pred.g.on_pairs:
-        return FilterJoin(e.child.left, e.child.right, e.pred.g, lb=e.pred.value)
+    if isinstance(e, Select) and _ranks(e.child) and (f := _stop(e.pred)) is not None:
+        return _checked(e.pred, f, FilterJoin(e.child.left, e.child.right, f.z, lb=f.lb))
+
+
+@rule("R24-and")
+def _tighter(e, c):
+    """Of two bounds on one function the higher stops the join."""
+    if isinstance(e, Select) and isinstance(e.child, FilterJoin) and e.child.lb is not None and (f := _stop(e.pred)) is not None:
+        both = combine_filters(Filter(e.child.g, e.child.lb), f)
+        if len(both) == 1 and f.z == e.pred.g and e.pred.op == ">=":
+            return replace(e.child, lb=both[0].lb)
 
 
 @rule("R25")
 def _early_rank(e, c):
-    if isinstance(e, Select) and isinstance(e.pred, BagPred) and not e.pred.inner and e.pred.op == ">=" and isinstance(e.child, Rank) and e.child.f.order_preserving and e.pred.g.strict:
-        return X.FilterRank(e.child, e.pred.g, e.pred.value)
+    if isinstance(e, Select) and isinstance(e.child, Rank) and e.child.f.order_preserving and (f := _stop(e.pred)) is not None and f.z.strict:
+        return _checked(e.pred, f, X.FilterRank(e.child, f.z, f.lb))
 
 
 @rule("R26")
@@ -317,8 +381,22 @@ def _reassociate(e, c):
 
 
 def digestible(e: Expr) -> bool:
-    """Whether all bag functions above can work on (n, sum, min, max) instead of bags."""
-    return all(g.digest is not None for x in e.walk() for f in ("g", "f") if (g := getattr(x, f, None)) is not None and hasattr(g, "digest")) and not any(isinstance(x, Select) and isinstance(x.pred, BagPred) and x.pred.g.digest is None for x in e.walk())
+    """Whether all bag functions of a measure can work on (n, sum, min, max) instead of bags."""
+    for x in e.walk():
+        if isinstance(x, Select) and isinstance(x.pred, BagPred) and (x.pred.g.digest is None or x.pred.inner):
+            return False
+        if isinstance(x, Best) and x.g.digest is None or isinstance(x, Map) and x.f.digest is None:
+            return False
+        if not isinstance(x, Select | Best | Map | Merge | Join | Subtract | Rank | X.Lit | X.View):
+            return False
+    return True
+
+
+@rule("R29")
+def _digests(e, c):
+    """Where only min, max, average, sum and count are asked of united bags, four numbers take their place."""
+    if isinstance(e, Relation) and e.f.digest is not None and not isinstance(e.child, X.Digested) and any(isinstance(x, Merge) for x in e.child.walk()) and digestible(e.child):
+        return replace(e, child=X.Digested(e.child))
 
 
 def valid_singletons(e: Expr) -> list[str]:

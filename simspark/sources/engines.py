@@ -6,7 +6,7 @@ before any ordering so that ties are the same everywhere and go to the smaller o
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Sequence
 from dataclasses import dataclass, field, replace
 from functools import reduce
 from operator import add
@@ -75,6 +75,8 @@ class Engine:
         """The first n objects (None: all, without a sort unless ranks are asked for)."""
         rows = self.scores()
         if n is not None:
+            if not self.capabilities.sorted:
+                raise ValueError(f"{self.name} does not sort: ask for all and take the best")
             rows = rows.orderBy(F.desc("score"), "o_id").limit(n)
         if ranks:
             from pyspark.sql import Window
@@ -90,7 +92,9 @@ class Engine:
 
 
 def rank_measure(e: Engine, n: int | None, t: Tau, f: ScoreMap = PERCENT) -> Measure:
-    """Singleton bags of the mapped scores of an engine's first n objects."""
+    """Singleton bags of the mapped scores of an engine's first n objects; of their ranks, where scores are not shown."""
+    if not e.capabilities.scores_visible:
+        return Measure.scored(e.rank(n, ranks=True).withColumn("score", f.column(F.array(F.col("rank").cast("double")))), t)
     return Measure.scored(e.rank(n).withColumn("score", f.column(F.array("score"))), t)
 
 
@@ -98,9 +102,12 @@ def score_measure(e: Engine, pairs: DataFrame, t: Tau, f: ScoreMap = PERCENT) ->
     return Measure.scored(e.pair_scores(pairs).withColumn("score", f.column(F.array("score"))), t)
 
 
-def relax(request: dict, understood: set[str]) -> tuple[dict, dict]:
-    """Split a request into what an engine understands and the rest, which the algebra must check."""
-    return {k: v for k, v in request.items() if k in understood}, {k: v for k, v in request.items() if k not in understood}
+def relax(engine: Engine, request: Sequence) -> tuple[list, list]:
+    """Split the conditions of a call into what the engine understands and the rest, which the algebra must check."""
+    takes = engine.capabilities.accepts_predicate
+    known = {engine.key, "o_id", *engine.db.columns}
+    understood = [p for p in request if takes and p.side == "o" and p.column in known]
+    return understood, [p for p in request if p not in understood]
 
 
 # Text.

@@ -737,14 +737,86 @@ def engine_score_pairs(spark, sf):
 @query("engine_rank_only", docs_sql() + "SELECT o_id, round(1 - (row_number() OVER (ORDER BY s DESC, o_id) - 1) / (SELECT count(*) FROM documents), 9) AS score FROM a ORDER BY s DESC, o_id LIMIT 100")
 def engine_rank_only(spark, sf):
     """An engine that shows ranks alone: the score is made from the rank."""
-    e = doc_engines(spark, sf)["A"]
-    n = e.db.count()
-    f = B.from_rank(n)
-    from pyspark.sql import Window
-
-    best = e.rank(100)
-    ranked = best.withColumn("rank", F.row_number().over(Window.partitionBy("q_id").orderBy(F.desc("score"), "o_id")))
-    return ranked.select("o_id", F.round(f.column(F.array(F.col("rank").cast("double"))), 9).alias("score"))
+    from dataclasses import replace
+
+    e = replace(doc_engines(spark, sf)["A"], capabilities=S.Capabilities(scores_visible=False))
+    return S.rank_measure(e, 100, ("A",), B.from_rank(e.db.count())).df.select("o_id", F.round(F.element_at("bag", 1), 9).alias("score"))
+
+
+@query("engine_relaxed", docs_sql() + "SELECT e.o_id, round(s, 9) AS score FROM e JOIN d ON d.doc_id = o_id WHERE lang = 'en' AND o_id >= 5 ORDER BY s DESC, o_id LIMIT 30")
+def engine_relaxed(spark, sf):
+    """A call with conditions that the engine does not understand: it ranks all, and the rest is checked on its answer."""
+    from dataclasses import replace
+
+    e = replace(doc_engines(spark, sf)["E"], capabilities=S.Capabilities(accepts_predicate=False))
+    asked = X.Rank("E", 30, ("E",), where=(X.ObjPred("o", "lang", "=", "en"), X.ObjPred("o", "o_id", ">=", 5)))
+    return to_frame(runtime(spark, {"E": e}).run(X.Relation(B.ONLY, ("E",), asked))).select("o_id", "score")
+
+
+GEO = B.register("geometric", lambda b: (max(b) * min(b)) ** 0.5, lambda b: F.sqrt(F.array_max(b) * F.array_min(b)))
+filters.register_filter("geometric", B.AVG)  # the mean is never below it, and keeps order
+
+
+@query("filter_declared", docs_sql() + "SELECT o_id, round(sqrt(e.s * i.s), 9) AS score FROM e JOIN i USING (o_id) WHERE round(sqrt(e.s * i.s), 9) >= 0.5")
+def filter_declared(spark, sf):
+    """A function of the user's, for which the mean is declared as what stops the join; the function is checked on what is left."""
+    t = tau("E", "I")
+    e = X.Relation(GEO, t, X.Select(X.BagPred(GEO, ">=", 0.5), X.Join("union", X.Rank("E", None, ("E",)), X.Rank("I", None, ("I",)))))
+    plan = optimize(e)  # without the databases, so that the two engines are joined
+    assert "R24" in plan.trace
+    return to_frame(runtime(spark, doc_engines(spark, sf)).run(plan.expr)).select("o_id", "score")
+
+
+@query("view_stored", docs_sql() + f"SELECT o_id, round(s, 9) AS score FROM {top_sql('e', 40)} WHERE s >= 0.3")
+def view_stored(spark, sf):
+    """A view is stored by one runtime and read by another, which has no engine."""
+    import uuid
+
+    from simspark.plans.compile import ViewStore
+    from simspark.scratch import shared_dir
+
+    store = ViewStore(spark, f"{shared_dir(spark)}/views-{uuid.uuid4().hex}")
+    e = X.View("first_forty", X.Rank("E", 40, ("E",)))
+    runtime(spark, doc_engines(spark, sf), store=store).run(e)
+    return to_frame(runtime(spark, {}, store=store).run(X.Relation(B.ONLY, ("E",), X.Select(X.BagPred(B.ONLY, ">=", 0.3), e)))).select("o_id", "score")
+
+
+@query("digest_merge", docs_sql() + "SELECT o_id, round(avg(s), 9) AS score FROM (SELECT * FROM e UNION ALL SELECT * FROM h UNION ALL SELECT * FROM i) GROUP BY o_id ORDER BY score DESC, o_id LIMIT 25")
+def digest_merge(spark, sf):
+    """The mean of three engines' united bags, of which four numbers are kept."""
+    r = lambda k: X.Rank(k, None, ("x",))
+    plan = optimize(X.RProject(("o_id", "score"), X.TopN(25, X.Relation(B.AVG, ("x",), X.Merge(r("E"), X.Merge(r("H"), r("I")))))))
+    assert "R29" in plan.trace
+    return to_frame(runtime(spark, doc_engines(spark, sf)).run(plan.expr))
+
+
+_REL = docs_sql() + ", a1 AS (SELECT o_id, round(s, 9) AS s FROM e WHERE round(s, 9) >= 0.2 AND o_id >= 10), b1 AS (SELECT o_id, round(s, 9) AS s FROM h WHERE o_id >= 10) "
+_REL_EXPR = {
+    "join": ("SELECT o_id, round((a1.s + b1.s) / 2, 9) AS score FROM a1 JOIN b1 USING (o_id)", lambda a, b: X.RJoin(B.AVG, a, b)),
+    "intersection": ("SELECT o_id, s AS score FROM (SELECT * FROM a1 INTERSECT SELECT * FROM b1)", X.RIntersect),
+    "difference": ("SELECT o_id, s AS score FROM (SELECT * FROM a1 EXCEPT SELECT * FROM b1)", X.RDiff),
+}
+
+
+def relational_ir(spark, sf, how: str):
+    """Relational operators in the optimised language; a selection of objects above them reaches both scans."""
+    a = X.RSelect(">=", 0.2, X.Relation(B.ONLY, ("E",), X.Rank("E", None, ("E",))))
+    b = X.Relation(B.ONLY, ("H",), X.Rank("H", None, ("H",)))
+    plan = optimize(X.RWhere(X.ObjPred("o", "o_id", ">=", 10), _REL_EXPR[how][1](a, b)))
+    assert "R5a" in plan.trace and all(x.where for x in plan.expr.walk() if isinstance(x, X.Rank))
+    return to_frame(runtime(spark, doc_engines(spark, sf)).run(plan.expr)).select("o_id", "score")
+
+
+for _k, (_sql, _) in _REL_EXPR.items():
+    query(f"ir_{_k}", _REL + _sql)(partial(relational_ir, how=_k))
+
+
+@query("ir_product_renamed", docs_sql() + f"SELECT a.o_id AS a_id, b.o_id AS b_id, round(a.s - b.s, 9) AS gap FROM {top_sql('e', 6)} a, {top_sql('h', 5)} b")
+def ir_product(spark, sf):
+    """Pairs of the first objects of two engines for one query object, under new names."""
+    rel = lambda k, n: X.Relation(B.ONLY, (k,), X.Rank(k, n, (k,)))
+    e = X.RRename(("q", "a_id", "a", "b_id", "b"), X.RProduct(rel("E", 6), rel("H", 5)))
+    return to_frame(runtime(spark, doc_engines(spark, sf)).run(optimize(e).expr)).select("a_id", "b_id", F.round(F.col("a") - F.col("b"), 9).alias("gap"))
 
 
 @query("objects_intervals", f"SELECT p_partkey AS o_id, round({_PART_SQL['interval']}, 6) AS size_score, round(CASE WHEN p_brand = 'Brand#2' THEN 100.0::DOUBLE ELSE 0.0 END, 6) AS brand_score FROM part")

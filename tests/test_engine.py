@@ -134,7 +134,28 @@ def test_engine_contract(spark):
     assert not S.coverage(d).can_rank("vector")
     with pytest.raises(ValueError):
         S.udf_engine(d, "doc_id", "n_chars", len).over("true")
-    assert S.relax({"a": 1, "b": 2}, {"a"}) == ({"a": 1}, {"b": 2})
+    asked = [X.ObjPred("o", "lang", "=", "en"), X.ObjPred("o", "color", "=", "red")]
+    assert S.relax(S.coverage(d), asked) == (asked[:1], asked[1:]) and S.relax(S.udf_engine(d, "doc_id", "n_chars", len), asked) == ([], asked)
+
+
+def test_stored_rankings_are_read_from_the_top(spark):
+    """The same rows as full plans, with fewer page requests and rows read."""
+    from simspark.workloads import paged
+
+    for which in ("w1", "w2_orders_80", "w19", "w20_avg_5_100", "w20_min_50_1000"):
+        (naive, whole), (early, part) = paged(spark, SF, which, "naive"), paged(spark, SF, which)
+        assert sorted(map(tuple, naive.collect())) == sorted(map(tuple, early.collect())), which
+        assert part.fetches <= whole.fetches and part.tuples <= whole.tuples, which
+    assert paged(spark, SF, "w20_avg_5_100")[1].tuples < paged(spark, SF, "w20_avg_5_100", "naive")[1].tuples / 2
+
+
+def test_short_lists_are_asked_first(spark):
+    """The other engine scores the objects of the list, picked before its scan's texts are looked at."""
+    from simspark.workloads import doc_engines
+
+    rt = Runtime(spark, doc_engines(spark, SF))
+    left, right = rt._bounded_first(optimize(X.Best(5, ("E", "I"), B.AVG, X.Join("union", X.Rank("E", None, ("E",)), X.Rank("I", 60, ("I",))))).expr)
+    assert right.count() == left.count() == 60 and "LeftSemi" in plan_of(left)
 
 
 def test_sharing_of_calls():
@@ -193,6 +214,9 @@ def test_prepared_and_explained(spark):
 
     p = PreparedQuery(X.q1())
     assert "R23" in p.plan.trace and "FilterJoin" in explain(p.plan)
+    stored = Stats(sizes={"E": 10_000, "I": 10_000}, stored=frozenset("EI"))
+    j = X.FilterJoin(X.Rank("E", None, ("E",)), X.Rank("I", None, ("I",)), B.AVG, n=5)
+    assert estimate(j, stored).time < estimate(X.Join("union", j.left, j.right), stored).time < estimate(j, Stats(sizes=stored.sizes)).time
     rt = Runtime(spark, doc_engines(spark, SF))
     exact = Runtime(spark, doc_engines(spark, SF)).run(X.q1())
     assert recall_at(exact, p.run(rt)) == 1.0

@@ -62,6 +62,7 @@ def rooted(rng):
     rel2 = X.Relation(rng.choice(GS), rng.choice(TAUS), some(rng, 1))
     n = rng.randint(1, 4)
     g = rng.choice(GS)
+    obj = X.ObjPred(*rng.choice([("o", "o_id", "<", 3), ("o", "o_id", "=", 2), ("q", "q_id", "=", "z")]))
     return rng.choice([
         m, X.Select(pred(rng), rank), X.Select(pred(rng), X.Select(pred(rng), m)), X.RSelect(">=", 0.5, rel), X.TopN(n, rel), X.TopN(n, X.RUnion(rel, rel2)),
         X.Select(pred(rng), X.Merge(*rng.sample(lits(), 2))), X.Select(pred(rng), X.Map(g, rng.choice(lits()))), X.Select(pred(rng), X.Subtract(*rng.sample(lits(), 2))),
@@ -71,6 +72,8 @@ def rooted(rng):
         X.Best(n, PR, g, X.Join("union", SINGLE[0], SINGLE[1])), X.Select(X.BagPred(g, ">=", 0.5), X.Join("union", SINGLE[0], SINGLE[3])), X.Select(X.BagPred(B.MIN, ">=", 0.5), rank),
         X.Best(n, P, g, X.Select(pred(rng), lit)), X.Select(pred(rng), X.Best(n, P, g, lits()[0])), X.Select(pred(rng), X.Join(rng.choice(["union", "intersection", "difference"]), *rng.sample(lits(), 2))),
         X.Join("union", X.Join("union", SINGLE[0], SINGLE[1]), X.Lit("mp", frozenset({P}))), X.Select(X.BagPred(B.MAX, ">=", 0.5), X.Best(n, P, B.MAX, lits()[0])), X.TopN(n, X.RDiff(rel, rel2)),
+        X.RWhere(obj, rng.choice([rel, X.RUnion(rel, rel2), X.RDiff(rel, rel2), X.RIntersect(rel, rel2), X.RJoin(g, rel, rel2), X.RSelect(">=", 0.5, rel)])), X.RSelect(">=", 0.3, rng.choice([X.RUnion, X.RDiff, X.RIntersect])(rel, rel2)),
+        X.Select(obj, X.Subtract(lit, X.View("v", m))), X.Relation(g, P, X.Merge(lits()[0], lits()[2])), X.Select(X.BagPred(B.MIN, ">=", 0.4), X.FilterJoin(SINGLE[0], SINGLE[1], B.MIN, lb=0.6)), X.RWhere(obj, X.RProduct(rel, rel2)),
     ])
 
 
