@@ -53,13 +53,21 @@ def drain(df: DataFrame, mode: str = "append") -> DataFrame:
     return spark.read.schema(df.schema).parquet(*(done.values() if mode == "append" else [done[max(done)]]))
 
 
-def drain_batches(df: DataFrame, each: Callable[[DataFrame, int], None]) -> None:
-    """Run a stream, giving each micro-batch to a function."""
+def drain_batches(df: DataFrame, each: Callable[[DataFrame, int], None], checkpoint: str | None = None) -> None:
+    """Run a stream, giving each micro-batch to a function; with a checkpoint kept from an earlier run it goes on from there."""
     spark = df.sparkSession
-    q = df.writeStream.foreachBatch(each).option("checkpointLocation", f"{_folder(spark)}/{uuid.uuid4().hex}").trigger(availableNow=True).start()
+    where = checkpoint or f"{_folder(spark)}/{uuid.uuid4().hex}"
+    q = df.writeStream.foreachBatch(each).option("checkpointLocation", where).trigger(availableNow=True).start()
     q.awaitTermination()
 
 
+def in_memory(df: DataFrame, mode: str = "complete") -> DataFrame:
+    """A small result of a drained stream as a table of the driver: for aggregates of few rows only."""
+    name = f"stream_{uuid.uuid4().hex}"
+    df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", f"{_folder(df.sparkSession)}/{name}").trigger(availableNow=True).start().awaitTermination()
+    return df.sparkSession.table(name)
+
+
 def once(df: DataFrame, key: str, delay: str = "1 hour") -> DataFrame:
     """The first delivery of each key; a key is remembered for ``delay`` of event time."""
     return df.withWatermark("ts", delay).dropDuplicatesWithinWatermark([key])
@@ -80,47 +88,64 @@ def sessions(df: DataFrame, gap: str = "1 hour") -> DataFrame:
     return w.select("user_id", F.col("session_window.start").alias("start"), "n")
 
 
-class RunningTop:
-    """The n best per query across micro-batches: state is n rows per query, merged with each batch."""
+class Running:
+    """A result that grows with every micro-batch, kept as one table for each batch number in a folder.
+
+    A batch reads the table of the batch before it and overwrites its own, so a batch that runs again does no
+    harm; only the last two tables stay.  A stream goes on after a restart when it is given the same folder
+    and the same checkpoint.
+    """
 
-    def __init__(self, spark: SparkSession, n: int, q: str, o: str, score: str):
-        self.spark, self.n, self.q, self.o, self.score = spark, n, q, o, score
-        self.path: str | None = None
-        self.base = _folder(spark)
+    def __init__(self, spark: SparkSession, folder: str | None = None):
+        self.spark, self.base = spark, folder or f"{_folder(spark)}/{uuid.uuid4().hex}"
+
+    def _done(self) -> list[int]:
+        """Numbers of the batches whose tables are whole."""
+        sc = self.spark.sparkContext
+        at = sc._jvm.org.apache.hadoop.fs.Path(self.base)
+        fs = at.getFileSystem(sc._jsc.hadoopConfiguration())
+        if not fs.exists(at):
+            return []
+        names = [f.getPath().getName() for f in fs.listStatus(at)]
+        whole = lambda n: fs.exists(sc._jvm.org.apache.hadoop.fs.Path(f"{self.base}/{n}/_SUCCESS"))
+        return sorted(int(n) for n in names if n.isdigit() and whole(n))
 
     def __call__(self, batch: DataFrame, number: int) -> None:
+        before = [n for n in self._done() if n < number]
+        state = batch.sparkSession.read.parquet(f"{self.base}/{before[-1]}") if before else None
+        self.step(batch, state).write.mode("overwrite").parquet(f"{self.base}/{number}")
+        for old in before[:-1]:
+            sc = self.spark.sparkContext
+            at = sc._jvm.org.apache.hadoop.fs.Path(f"{self.base}/{old}")
+            at.getFileSystem(sc._jsc.hadoopConfiguration()).delete(at, True)
+
+    def step(self, batch: DataFrame, state: DataFrame | None) -> DataFrame:
+        raise NotImplementedError
+
+    def result(self) -> DataFrame:
+        return self.spark.read.parquet(f"{self.base}/{self._done()[-1]}")
+
+
+class RunningTop(Running):
+    """The n best per query across micro-batches: state is n rows per query, merged with each batch."""
+
+    def __init__(self, spark: SparkSession, n: int, q: str, o: str, score: str, folder: str | None = None):
+        super().__init__(spark, folder)
+        self.n, self.q, self.o, self.score = n, q, o, score
+
+    def step(self, batch: DataFrame, state: DataFrame | None) -> DataFrame:
         from simspark.operators.relational import top_n
 
         rows = batch.select(F.col(self.q).cast("string").alias("q_id"), F.col(self.o).alias("o_id"), F.col(self.score).alias("score"))
         best = top_n(rows, self.n, "score", "q_id")
-        if self.path:
-            best = top_n(best.unionByName(batch.sparkSession.read.parquet(self.path)), self.n, "score", "q_id")
-        new = f"{self.base}/top-{uuid.uuid4().hex}"
-        best.write.parquet(new)
-        self.path = new
-
-    def result(self) -> DataFrame:
-        return self.spark.read.parquet(self.path)
+        return best if state is None else top_n(best.unionByName(state), self.n, "score", "q_id")
 
 
-class RunningMerge:
+class RunningMerge(Running):
     """Bags of the same pair and label set grow with every micro-batch."""
 
-    def __init__(self, spark: SparkSession):
-        self.spark, self.path, self.base = spark, None, _folder(spark)
-
-    def __call__(self, batch: DataFrame, number: int) -> None:
+    def step(self, batch: DataFrame, state: DataFrame | None) -> DataFrame:
         from simspark.model import Measure
         from simspark.operators.algebra import merge
 
-        m = Measure(batch)
-        if self.path:
-            m = merge(m, Measure(batch.sparkSession.read.parquet(self.path)))
-        else:
-            m = merge(m)
-        new = f"{self.base}/merge-{uuid.uuid4().hex}"
-        m.df.write.parquet(new)
-        self.path = new
-
-    def result(self) -> DataFrame:
-        return self.spark.read.parquet(self.path)
+        return (merge(Measure(batch)) if state is None else merge(Measure(batch), Measure(state))).df

@@ -55,6 +55,17 @@ for _f, _o in (("json", {}), ("csv", {"header": "true"}), ("orc", {})):
     query(f"scan_{_f}_roundtrip", "SELECT p_partkey, p_name, p_size, p_retailprice FROM part")(partial(_round_trip, fmt=_f, **_o))
 
 
+@query("sink_bucketed", "SELECT o_orderkey, count(*) AS n FROM orders JOIN lineitem ON l_orderkey = o_orderkey GROUP BY o_orderkey")
+def sink_bucketed(spark, sf):
+    """Two tables written in buckets of one key: their join needs no shuffle."""
+    names = []
+    for frame, key in (("orders", "o_orderkey"), ("lineitem", "l_orderkey")):
+        names.append(f"bucketed_{frame}_{uuid.uuid4().hex}")
+        table(spark, sf, frame).select(key).write.bucketBy(8, key).sortBy(key).option("path", _scratch(spark)).saveAsTable(names[-1])
+    o, li = map(spark.table, names)
+    return o.join(li.hint("merge"), F.col("o_orderkey") == F.col("l_orderkey")).groupBy("o_orderkey").agg(F.count("*").alias("n"))
+
+
 @query("sink_stage_layout", ORDERS_SQL + "SELECT o_id, round(s, 9) AS score FROM p WHERE s >= 0.95")
 def sink_stage_layout(spark, sf):
     """Scores laid out by page; a bound on the score prunes files by their statistics."""
@@ -98,13 +109,19 @@ query("join_theta_pairs", "SELECT a.p_partkey AS a_id, b.p_partkey AS b_id FROM
 
 
 @query("join_range_interval", "SELECT s_suppkey, p_partkey FROM supplier JOIN part ON p_size - 2 <= (s_suppkey % 50) + 1 AND (s_suppkey % 50) - 1 <= p_size + 2")
-def range_join(spark, sf):
-    """Overlap of intervals: both sides are put in buckets as wide as an interval; each pair is kept in its first common one."""
+def range_join(spark, sf, salts=8):
+    """Overlap of intervals: both sides are put in cells as wide as an interval, and the rows of a cell are dealt to parts.
+
+    Every pair is kept in its first common cell.  A cell holds as many rows as have near values, so the larger side
+    is dealt to ``salts`` parts of each cell and the smaller one is there for each of them.
+    """
     width = 5
     a = table(spark, sf, "supplier").select("s_suppkey", F.expr("s_suppkey % 50 - 1").alias("lo1"), F.expr("s_suppkey % 50 + 1").alias("hi1"))
     b = table(spark, sf, "part").select("p_partkey", F.expr("p_size - 2").alias("lo2"), F.expr("p_size + 2").alias("hi2"))
     cut = lambda d, lo, hi: d.withColumn("cell", F.explode(F.sequence(F.floor(F.col(lo) / width), F.floor(F.col(hi) / width))))
-    pairs = cut(a, "lo1", "hi1").join(cut(b, "lo2", "hi2"), "cell")
+    left = cut(a, "lo1", "hi1").withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
+    right = cut(b, "lo2", "hi2").withColumn("salt", F.pmod(F.xxhash64("p_partkey"), F.lit(salts)).cast("int"))
+    pairs = left.join(right, ["cell", "salt"])
     return pairs.where((F.col("lo1") <= F.col("hi2")) & (F.col("lo2") <= F.col("hi1")) & (F.col("cell") == F.floor(F.greatest("lo1", "lo2") / width))).select("s_suppkey", "p_partkey")
 
 
@@ -130,10 +147,21 @@ for _n, _k in (("join_left", "left"), ("join_right", "right"), ("join_semi", "le
     query(_n, _s)(lambda spark, sf, k=_k: table(spark, sf, "documents").select("doc_id").join(table(spark, sf, "labels").select("doc_id", "quality"), "doc_id", k))
 
 
-@query("join_similarity_lsh")
+_NEAR = r"""WITH d AS (SELECT doc_id, coalesce(regexp_extract_all(lower(text), '[\p{L}]+'), []) AS t FROM documents),
+s AS (SELECT doc_id, list_sort(list_distinct(CASE WHEN len(t) >= 5 THEN list_transform(range(1, len(t) - 3), lambda k: array_to_string(t[k:k + 4], ' ')) ELSE [array_to_string(t, ' ')] END)) AS sh FROM d),
+r AS (SELECT sh, min(doc_id) AS id, len(sh) AS n FROM s GROUP BY sh), x AS (SELECT id, n, unnest(sh) AS g FROM r),
+p AS (SELECT a.id AS a_id, b.id AS b_id, a.n AS an, b.n AS bn, count(*) AS c FROM x a JOIN x b ON a.g = b.g AND a.id < b.id GROUP BY ALL)
+SELECT a_id, b_id, round(c / (an + bn - c), 6) AS overlap FROM p WHERE 100 * c >= 80 * (an + bn - c) UNION ALL SELECT r.id, s.doc_id, 1.0 FROM s JOIN r ON s.sh = r.sh"""
+
+
+@query("join_similarity_lsh", _NEAR)
 def similarity_lsh(spark, sf):
-    """All near copies: pairs of an overlap of 0.8 or more of five-word shingles, found by prefixes and lengths."""
-    return near_copies(table(spark, sf, "documents").select("doc_id", S.tokens().alias("t")))
+    """All near copies: pairs of an overlap of 0.8 or more of five-word shingles, found by prefixes and lengths.
+
+    A text stands for all that have its shingles: a row for each text with the least id of its class, and a row
+    for each near pair of classes.
+    """
+    return near_copies(table(spark, sf, "documents").select("doc_id", S.tokens().alias("t"))).select("a_id", "b_id", "overlap")
 
 
 def near_copies(docs: DataFrame, least: int = 80) -> DataFrame:
@@ -191,7 +219,14 @@ def shared_table(df: DataFrame, name: str) -> DataFrame:
 query("agg_digest", "SELECT l_orderkey, count(*) AS n, round(sum(l_quantity), 4) AS total, min(l_quantity) AS least, max(l_quantity) AS most FROM lineitem GROUP BY l_orderkey")(lambda spark, sf: table(spark, sf, "lineitem").groupBy("l_orderkey").agg(F.count("*").alias("n"), F.round(F.sum("l_quantity"), 4).alias("total"), F.min("l_quantity").alias("least"), F.max("l_quantity").alias("most")))
 query("agg_bags", "SELECT l_orderkey, array_to_string(list_sort(list(l_linenumber)), ',') AS bag FROM lineitem GROUP BY l_orderkey")(lambda spark, sf: table(spark, sf, "lineitem").groupBy("l_orderkey").agg(F.array_join(F.array_sort(F.collect_list("l_linenumber")).cast("array<string>"), ",").alias("bag")))
 query("agg_distinct", "SELECT l_returnflag, count(DISTINCT l_partkey) AS n FROM lineitem GROUP BY l_returnflag")(lambda spark, sf: table(spark, sf, "lineitem").groupBy("l_returnflag").agg(F.count_distinct("l_partkey").alias("n")))
-query("agg_approx_distinct")(lambda spark, sf: table(spark, sf, "lineitem").groupBy("l_returnflag").agg(F.approx_count_distinct("l_partkey").alias("n"), F.hll_sketch_estimate(F.hll_sketch_agg("l_partkey")).alias("hll")))
+@query("agg_approx_distinct", "SELECT l_returnflag, count(DISTINCT l_partkey) AS n, true AS near, true AS hll_near FROM lineitem GROUP BY l_returnflag")
+def agg_approx_distinct(spark, sf):
+    """Sketched counts of distinct keys, against the exact one: within three of their standard errors."""
+    d = table(spark, sf, "lineitem").groupBy("l_returnflag").agg(F.count_distinct("l_partkey").alias("n"), F.approx_count_distinct("l_partkey", 0.05).alias("a"), F.hll_sketch_estimate(F.hll_sketch_agg("l_partkey")).alias("h"))
+    near = lambda c, e: F.abs(F.col(c) - F.col("n")) <= 3 * e * F.col("n")
+    return d.select("l_returnflag", "n", near("a", 0.05).alias("near"), near("h", 0.0163).alias("hll_near"))
+
+
 for _n, _g in (("agg_cube", "CUBE"), ("agg_rollup", "ROLLUP")):
     query(_n, f"SELECT lang, source, count(*) AS n FROM documents GROUP BY {_g} (lang, source)")(lambda spark, sf, g=_g.lower(): getattr(table(spark, sf, "documents"), g)("lang", "source").agg(F.count("*").alias("n")))
 
@@ -269,7 +304,10 @@ query("win_tumbling", _TUMBLE)(lambda spark, sf: streams.tumbling(table(spark, s
 query("stream_tumbling", _TUMBLE)(lambda spark, sf: streams.drain(streams.tumbling(_events(spark, sf)), "complete"))
 query("win_sliding", "SELECT start, count(*) AS n, round(max(value), 6) AS best FROM (SELECT unnest([date_trunc('day', ts), date_trunc('day', ts) - INTERVAL 1 DAY]) AS start, value FROM events) GROUP BY start")(lambda spark, sf: streams.sliding(table(spark, sf, "events")))
 query("win_session", "SELECT user_id, min(ts) AS start, count(*) AS n FROM (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS s FROM (SELECT *, CASE WHEN lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) IS NULL OR ts >= lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) + INTERVAL 1 HOUR THEN 1 ELSE 0 END AS new FROM events)) GROUP BY user_id, s")(lambda spark, sf: streams.sessions(table(spark, sf, "events")))
-query("stream_watermark")(lambda spark, sf: streams.drain(streams.tumbling(_events(spark, sf).withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", "2 hours"))))
+query("stream_watermark", _TUMBLE + " HAVING date_trunc('day', ts) + INTERVAL 1 DAY <= (SELECT max(ts) - INTERVAL 2 HOUR FROM events)")(lambda spark, sf: streams.drain(streams.tumbling(_events(spark, sf).withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", "2 hours"))))
+
+
+query("stream_memory_sink", "SELECT event_type, count(*) AS n FROM events GROUP BY event_type")(lambda spark, sf: streams.in_memory(_events(spark, sf).groupBy("event_type").agg(F.count("*").alias("n"))))
 
 
 @query("stream_deduplicated", "SELECT event_id, value FROM events")
@@ -382,4 +420,13 @@ query("sql_q2", docs_sql() + "SELECT e.o_id, round(least(e.s, i.s), 9) AS score
 query("sql_q3", docs_sql() + "SELECT o_id, round(CASE WHEN count(*) = 2 THEN sum(s) / 2 ELSE max(s) / 2 END, 9) AS score FROM ((SELECT * FROM e ORDER BY s DESC, o_id LIMIT 20) UNION ALL (SELECT * FROM h ORDER BY s DESC, o_id LIMIT 20)) GROUP BY o_id")(lambda spark, sf: _views(spark, sf) or spark.sql("WITH a AS (SELECT * FROM sim_e ORDER BY score DESC, o_id LIMIT 20), b AS (SELECT * FROM sim_h ORDER BY score DESC, o_id LIMIT 20) SELECT o_id, round(sum(score) / 2, 9) AS score FROM (SELECT * FROM a UNION ALL SELECT * FROM b) GROUP BY o_id"))
 _SUB = "SELECT o_orderkey FROM orders o WHERE o_totalprice > (SELECT avg(o_totalprice) FROM orders) AND EXISTS (SELECT 1 FROM lineitem l WHERE l.l_orderkey = o.o_orderkey AND l.l_quantity > 45) AND o_custkey IN (SELECT c_custkey FROM customer WHERE c_acctbal > 0)"
 query("sql_subqueries", _SUB)(lambda spark, sf: _sql(spark, sf, _SUB, "orders", "lineitem", "customer"))
-query("sample_stats")(lambda spark, sf: table(spark, sf, "orders").sample(0.1, seed=3).groupBy("o_orderstatus").agg(F.count("*").alias("n"), F.avg("o_totalprice").alias("mean")))
+
+
+@query("sample_stats", "SELECT o_orderstatus, count(*) AS n, true AS near FROM orders GROUP BY o_orderstatus")
+def sample_stats(spark, sf):
+    """A tenth of the rows by chance: the share of each group is within six standard errors."""
+    d = table(spark, sf, "orders")
+    some = d.sample(0.1, seed=3).groupBy("o_orderstatus").agg(F.count("*").alias("k"))
+    whole = d.groupBy("o_orderstatus").agg(F.count("*").alias("n"))
+    return whole.join(some, "o_orderstatus", "left").select("o_orderstatus", "n", (F.abs(F.coalesce("k", F.lit(0)) - 0.1 * F.col("n")) <= 6 * F.sqrt(0.09 * F.col("n"))).alias("near"))
+

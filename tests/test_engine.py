@@ -309,6 +309,29 @@ def test_streams_read_tables_of_several_files(spark, tmp_path):
     assert QUERIES["stream_source"](spark, str(tmp_path)).count() == events.count()
 
 
+def test_streams_go_on_after_a_restart(spark, tmp_path):
+    """The second run has a new state object, the kept folder and checkpoint, and more files to read."""
+    from simspark.streaming import streams
+
+    events = spark.read.parquet(f"{SF}/events.parquet").select("event_id", "user_id", "value").withColumn("part", F.pmod("event_id", F.lit(3)))
+    for part in (0, 1, 2):
+        events.where(F.col("part") == part).coalesce(1).write.mode("append").parquet(f"{tmp_path}/in")
+        keep = streams.RunningTop(spark, 3, "user_id", "event_id", "value", folder=f"{tmp_path}/state")
+        streams.drain_batches(streams.source(spark, f"{tmp_path}/in"), keep, f"{tmp_path}/check")
+        seen = events.where(F.col("part") <= part).select(F.col("user_id").cast("string").alias("q_id"), F.col("event_id").alias("o_id"), F.col("value").alias("score"))
+        want = sorted(map(tuple, relational.top_n(seen, 3, "score", "q_id").collect()))
+        assert sorted(map(tuple, keep.result().collect())) == want
+    number = keep._done()[-1]
+    keep(events.where(F.col("part") == 2), number)  # the last batch once more changes nothing
+    assert sorted(map(tuple, keep.result().collect())) == want
+
+
+def test_bucketed_tables_join_without_a_shuffle(spark):
+    from simspark.surface import sink_bucketed
+
+    assert "Exchange" not in plan_of(sink_bucketed(spark, SF))
+
+
 @pytest.mark.parametrize("f", [B.IDENTITY, B.scale(3.0), B.PERCENT], ids=lambda f: f.name)
 def test_early_joins_know_the_best_score(spark, f):
     """Floors follow the scores of a side, whatever its score map."""
