@@ -4,6 +4,8 @@ from __future__ import annotations
 
 import uuid
 from collections.abc import Callable, Iterable, Iterator
+from contextlib import contextmanager
+from contextvars import ContextVar
 
 import numpy as np
 import pyarrow as pa
@@ -22,9 +24,27 @@ def shared_table(df: DataFrame, name: str) -> DataFrame:
     df.write.parquet(path)
     out = df.sparkSession.read.schema(df.schema).parquet(path)
     out._shared_path = path
+    if (made := _MADE.get()) is not None:
+        made.append(out)
     return out
 
 
+_MADE: ContextVar[list[DataFrame] | None] = ContextVar("made", default=None)
+
+
+@contextmanager
+def passing_tables() -> Iterator[list[DataFrame]]:
+    """Tables written inside are deleted at the end, but for those that are taken out of the list."""
+    made: list[DataFrame] = []
+    token = _MADE.set(made)
+    try:
+        yield made
+    finally:
+        _MADE.reset(token)
+        for table in made:
+            drop_table(table)
+
+
 def drop_table(df: DataFrame) -> None:
     """Delete a table that ``shared_table`` wrote and nothing reads any more."""
     path = getattr(df, "_shared_path", None)

@@ -67,6 +67,18 @@ def kept_lines(texts, least=10):
     return out
 
 
+def kept_texts(texts, least=10):
+    key = lambda s: lower(s.strip(WS))
+    seen = collections.Counter(k for t in texts for k in {key(x) for x in (t or "").split("\n")})
+    return ["\n".join(x for x in (t or "").split("\n") if not (key(x) and seen[key(x)] >= least)) for t in texts]
+
+
+def passages(text, size):
+    """Words in each passage of a text; one without words where it has none."""
+    n = len(WORD.findall(text))
+    return [size] * (n // size) + ([n % size] if n % size or not n else [])
+
+
 def rule_measures(t):
     t = t or ""
     w = WORD.findall(t)

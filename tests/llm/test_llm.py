@@ -275,6 +275,46 @@ def test_quality(spark, odd, none):
     assert np.mean([r["predicted"] == r["quality"] for r in rows]) >= 0.95
 
 
+def test_attention_is_the_plain_sum():
+    """Scores of a model against a passage-by-passage computation, and the gradient against differences."""
+    from simspark.llm import quality
+
+    rng = random.Random(2)
+    texts = [" ".join(rng.choice(["one", "Two", "3", "vier,", "5%"]) for _ in range(n)) for n in (1, 5, 64, 65, 200, 700)] + [""]
+    m = quality.Attention(3)
+    feats, passage, text_of, words = quality._features(pa.array(texts))
+    assert words.tolist() == [n for t in texts for n in plain.passages(t, quality.PASSAGE)]
+    got = m.score(pa.array(texts))
+    p = {k: v.astype(float) for k, v in m.p.items()}
+    for i in range(len(texts)):
+        hs = []
+        for k in np.flatnonzero(text_of == i):
+            rows = feats[passage == k]
+            x = sum((p["E"][f].sum(0) for f in rows), np.zeros(quality.WIDTH)) / max(len(rows), 1) ** 0.5
+            hs.append(np.tanh(x + p["b"]))
+        gate = np.array([(np.tanh(h @ p["V"]) / (1 + np.exp(-h @ p["U"]))) @ p["w"] for h in hs])
+        weight = np.exp(gate - gate.max())
+        z = (weight / weight.sum()) @ np.array(hs)
+        assert got[i] == pytest.approx(1 / (1 + np.exp(-(z @ p["c"] + p["d"][0]))), abs=1e-5)
+
+
+def test_quality_learns_one_text_of_each_id(spark):
+    """A labelled id with very many rows is one example, the same in any order, and the bytes learned from are bounded."""
+    from simspark.llm import quality
+
+    rng = random.Random(3)
+    good, bad = (lambda: " ".join(rng.choice(["alpha", "beta", "gamma"]) for _ in range(30))), (lambda: "### $$$ %%% " * 10)
+    rows = [(i, good() if i % 2 else bad()) for i in range(200)] + [(5, good()) for _ in range(1500)] + [(7, "x" * 5000)] * 10
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    labels = spark.createDataFrame([(i, i % 2) for i in range(200)], "doc_id long, quality int")
+    a, b = quality.train(docs, labels), quality.train(docs.repartition(5), labels)
+    assert all((a.p[k] == b.p[k]).all() for k in a.p)
+    out = quality.good(docs, labels)
+    assert out.columns == docs.columns and {r["doc_id"] % 2 for r in out.where("doc_id <> 7").collect()} == {1}
+    small = quality.train(docs, labels, most_bytes=400)
+    assert isinstance(small, quality.Attention | float)
+
+
 def test_attention_gradient():
     """Training raises the likelihood of separable bags, and attention finds the telling passage."""
     from simspark.llm.quality import PASSAGE, Attention
@@ -562,6 +602,76 @@ def test_components(spark):
     assert got == {**dict.fromkeys(range(1, 61), 0), **dict.fromkeys(range(101, 140), 100), 201: 200}
 
 
+PIPE = "doc_id bigint, text string, lang string, source string, n_chars bigint"
+
+
+def _run_stages(spark, docs, sf_dir):
+    import corpus_pipeline
+    from simspark.llm._io import shared_table
+
+    out = [docs]
+    for _, stage in corpus_pipeline.STAGES:
+        out.append(stage(spark, out[-1], sf_dir))
+        if len(out) <= len(corpus_pipeline.STAGES):
+            out[-1] = shared_table(out[-1], "stage")
+    return out
+
+
+def test_pipeline_on_odd_rows(spark, odd_texts, tmp_path):
+    """Null and repeated ids, wholly repeated rows, odd texts: each stage against plain Python on its own input."""
+    import collections
+
+    from tokenizers import Tokenizer
+
+    import corpus_pipeline
+    from simspark.llm import bpe, mixing, quality
+
+    texts = odd_texts + odd_texts[6:9] * 3
+    rows = [(None if i in (3, 4, 40) else i % 30, t, ["en", None][i % 2], [None, "b", "a"][i % 3], len(t or "")) for i, t in enumerate(texts)]
+    rows += [rows[6]] * 3 + [(1000 + i, "### $$$ %%% &&& " * 20, "en", "a", 320) for i in range(40)]
+    docs = spark.createDataFrame(rows, PIPE).repartition(3)
+    labels = spark.createDataFrame([(i, 1, 0) for i in range(30)] + [(1000 + i, 0, 0) for i in range(40)], "doc_id bigint, quality int, toxic int")
+    labels.write.parquet(f"{tmp_path}/labels.parquet")
+    steps = _run_stages(spark, docs, str(tmp_path))
+    got = [list(map(tuple, x.collect())) for x in steps[:-1]]
+    assert all(x.columns == docs.columns for x in steps[:-1])
+    # quality: rows over the threshold, each as often as it was
+    score = {r["text"]: r["quality_score"] for r in quality.scored(docs, labels).collect()}
+    assert collections.Counter(got[1]) == collections.Counter(r for r in rows if score[r[1]] >= 0.5)
+    # line dedup
+    want = plain.kept_texts([r[1] for r in got[1]])
+    assert collections.Counter(got[2]) == collections.Counter((r[0], t, r[2], r[3], len(t)) for r, t in zip(got[1], want, strict=True))
+    # near-dedup: one row of each component, one with its least id
+    root = plain.components([plain.fingerprint(r[1]) for r in got[2]])
+    own = collections.defaultdict(list)
+    for k, r in zip(root, got[2], strict=True):
+        own[k].append(r)
+    assert len(got[3]) == len(own) and not collections.Counter(got[3]) - collections.Counter(got[2])
+    assert sorted(str(r[0]) for r in got[3]) == sorted(str(min((r[0] for r in v if r[0] is not None), default=None)) for v in own.values())
+    # mixing: the words that the plan takes of each row
+    plan = collections.Counter()
+    for r in mixing.as_query(steps[3]).collect():
+        plan[r["doc_id"]] += r["taken"]
+    mixed = collections.Counter()
+    for r in got[4]:
+        assert r[4] == len(r[1])
+        mixed[r[0]] += len(plain.WORD.findall(r[1]))
+    assert mixed == +plan
+    # encoding
+    t = Tokenizer.from_file(bpe.default_path())
+    ids = [t.encode(r[1], add_special_tokens=False).ids for r in got[4]]
+    assert sorted((str(r["doc_id"]), r["n_tokens"], r["ids_sha256"]) for r in steps[-1].collect()) == sorted((str(r[0]), len(x), hashlib.sha256(np.array(x, "<u4").tobytes()).hexdigest()) for r, x in zip(got[4], ids, strict=True))
+    assert corpus_pipeline.ORACLE_SQL is None
+
+
+def test_pipeline_on_an_empty_table(spark, tmp_path):
+    spark.createDataFrame([], PIPE).write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame([], "doc_id bigint, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    import corpus_pipeline
+
+    assert corpus_pipeline.run(spark, str(tmp_path)).count() == 0
+
+
 def test_pipeline(spark):
     import corpus_pipeline
 
@@ -574,4 +684,10 @@ def test_pipeline(spark):
         assert set(before.columns) == names, name
         kept.append(before.count())
     assert kept[0] < docs.count() and kept[2] <= kept[1] == kept[0]
+    import os
+
+    from simspark.scratch import shared_dir
+
+    before = set(os.listdir(f"{shared_dir(spark)}/tables"))
     assert corpus_pipeline.run(spark, SF).count() == kept[-1]
+    assert len(set(os.listdir(f"{shared_dir(spark)}/tables")) - before) == 1  # the mix, which the last stage reads
