@@ -11,7 +11,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from simspark.llm import bpe, linededup, mixing, quality, simhash
-from simspark.llm._io import shared_table
+from simspark.llm._io import drop_table, passing_tables, shared_table
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 
@@ -57,10 +57,12 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All stages over ``documents``."""
+    """All stages over ``documents``; what a stage wrote on its way, and what it read, is deleted when its result is written."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    for i, (name, stage) in enumerate(STAGES):
-        docs = stage(spark, docs, sf_dir)
-        if i < len(STAGES) - 1:
-            docs = shared_table(docs, name.replace(" ", "-"))
-    return docs
+    for name, stage in STAGES[:-1]:
+        with passing_tables() as made:
+            out = shared_table(stage(spark, docs, sf_dir), name.replace(" ", "-"))
+            made[:] = [t for t in made if t is not out]
+        drop_table(docs)  # the given table is not one that was written here, and stays
+        docs = out
+    return STAGES[-1][1](spark, docs, sf_dir)
