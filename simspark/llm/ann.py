@@ -351,7 +351,7 @@ def search(queries: DataFrame, ix: Index, k: int = 5, beam: int = BEAM, block: i
     routed = routed.join(F.broadcast(ix.parts), ["dim", "cell"]).withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1))).drop("parts")
     routed = shared_table(routed, "routed")
     loads = routed.groupBy(*_SHARD).agg(F.ceil(F.count("*") / block).alias("blocks"))
-    asked = routed.join(F.broadcast(loads), _SHARD).withColumn("qblock", F.pmod(F.xxhash64("vec_id", "v"), "blocks"))  # a row for each shard
+    asked = routed.join(loads, _SHARD).withColumn("qblock", F.pmod(F.xxhash64("vec_id", "v"), "blocks"))
     asked = asked.groupBy(*_SHARD, "qblock").agg(F.sort_array(F.collect_list(F.struct("vec_id", "v"))).alias("qs"))
     work = asked.join(ix.graphs, _SHARD).repartition(int(spark.conf.get("spark.sql.shuffle.partitions")), *_SHARD, "qblock")
 

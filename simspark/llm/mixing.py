@@ -117,7 +117,7 @@ def _planned(rows: DataFrame, block: int, most: int, seed: int, weights) -> Data
 
 
 def mix(docs: DataFrame, block: int = 256, most: int = 3, seed: int = 7, weights=lambda i: i % 3 + 1) -> Mix:
-    """Plan a mix of all documents; ``weights`` makes a column of the weight of the i-th source in code-point order.
+    """Plan a mix of all documents (slots are made out of few rows, so joins with them must not go by estimates); ``weights`` makes a column of the weight of the i-th source in code-point order.
 
     A column ``ROW`` of ``docs`` is taken as the key of each row; without it one is made.
     """
@@ -187,7 +187,7 @@ def _takes(m: Mix) -> DataFrame:
 def taken(m: Mix) -> DataFrame:
     """(doc_id, size, source_size, target, taken) of every row."""
     got = F.aggregate("takes", F.lit(0).cast("long"), lambda s, w: s + F.greatest(F.lit(0).cast("long"), F.least("hi", w) - F.col("lo")))
-    own = _pieces(m).join(_takes(m), ["sid", "block"], "left").withColumn("got", F.coalesce(got, F.lit(0)))
+    own = _pieces(m).join(_takes(m).hint("merge"), ["sid", "block"], "left").withColumn("got", F.coalesce(got, F.lit(0)))
     full = own.groupBy("sid", "at", "doc_id", "size", "source_size", "target").agg(F.sum("got").alias("taken"))
     cols = ["doc_id", "size", "source_size", "target", "taken"]
     return full.select(*cols).unionByName(m.rows.where("size = 0").withColumn("taken", F.lit(0).cast("long")).select(*cols))
@@ -219,7 +219,7 @@ def mixed_documents(docs: DataFrame, block: int = 256, seed: int = 7) -> DataFra
     names = docs.columns
     docs = shared_table(docs.withColumn(ROW, F.monotonically_increasing_id()), "keyed")
     m = mix(docs, block, seed=seed)
-    own = _pieces(m).join(m.slots.select("sid", "block", "pass", "words"), ["sid", "block"])
+    own = _pieces(m).join(m.slots.select("sid", "block", "pass", "words").hint("merge"), ["sid", "block"])
     own = own.withColumn("to", F.least("hi", "words")).where("to > lo")
     start = F.col("block") * m.block - F.col("at")
     runs = own.groupBy(ROW, "pass").agg(F.array_sort(F.collect_list(F.struct((start + F.col("lo")).alias("a"), (start + F.col("to")).alias("b")))).alias("_mix_runs"), F.max("size").alias("_mix_size"))
