@@ -17,7 +17,7 @@ from simspark.operators import algebra as A
 from simspark.operators import filters, relational
 from simspark.plans import expr as X
 from simspark.plans.rules import Context
-from simspark.sources.engines import Engine, rank_measure, relax
+from simspark.sources.engines import DIGITS, Engine, once, rank_measure, relax
 
 #: Lists of at most so many objects are sent to the other engine.
 SHORT = 10_000
@@ -211,9 +211,9 @@ class Runtime:
     def _one_scan(self, e: X.SharedScan) -> Measure:
         self.calls += 1
         a, b = self._asked(e.left), self.engines[e.right.engine]
-        s1 = e.left.f.column(F.array(F.round(a.score(a.db), 6)))
-        s2 = e.right.f.column(F.array(F.round(b.score(a.db), 6)))
-        rows = a.db.select(F.lit(a.query).alias("q_id"), F.col(a.key).cast("long").alias("o_id"), tau_column(tuple(sorted({*e.left.tau, *e.right.tau}))).alias("tau"), F.array_sort(F.array(s1, s2)).alias("bag"))
+        raw = once(a.db, [F.lit(a.query).alias("q_id"), F.col(a.key).cast("long").alias("o_id")], {"s1": F.round(a.score(a.db), DIGITS), "s2": F.round(b.score(a.db), DIGITS)})
+        s1, s2 = e.left.f.column(F.array("s1")), e.right.f.column(F.array("s2"))
+        rows = raw.select("q_id", "o_id", tau_column(tuple(sorted({*e.left.tau, *e.right.tau}))).alias("tau"), F.sort_array(F.array(s1, s2)).alias("bag"))
         return Measure(rows, X.possible_taus(e))
 
     def _most(self, side: X.Expr, rows: DataFrame) -> float:
@@ -305,7 +305,7 @@ class Runtime:
 
 
 def _of_pairs(joined: DataFrame, t: Tau) -> Measure:
-    return Measure(joined.select("q_id", "o_id", tau_column(t).alias("tau"), F.array_sort(F.array("s1", "s2")).alias("bag")), {t})
+    return Measure(joined.select("q_id", "o_id", tau_column(t).alias("tau"), F.sort_array(F.array("s1", "s2")).alias("bag")), {t})
 
 
 def to_frame(out: Measure | DataFrame) -> DataFrame:

@@ -69,7 +69,8 @@ class Engine:
 
     def scores(self, extra: list[str] | None = None) -> DataFrame:
         """(q_id, o_id, score) of all objects, unsorted; further columns of the database on request."""
-        return self.db.select(F.lit(self.query).alias("q_id"), F.col(self.key).cast("long").alias("o_id"), F.round(self.score(self.db), DIGITS).alias("score"), *(extra or []))
+        keep = [F.lit(self.query).alias("q_id"), F.col(self.key).cast("long").alias("o_id")]
+        return once(self.db, keep, {"score": F.round(self.score(self.db), DIGITS)}, extra)
 
     def rank(self, n: int | None = None, ranks: bool = False) -> DataFrame:
         """The first n objects (None: all, without a sort unless ranks are asked for)."""
@@ -91,6 +92,12 @@ class Engine:
         return pairs.select("q_id", "o_id").join(own.scores().drop("q_id"), "o_id").select("q_id", "o_id", "score")
 
 
+def once(db: DataFrame, keep: list[Column], scores: dict[str, Column], extra: list[str] | None = None) -> DataFrame:
+    """A projection whose scores are computed once for a row: as they look non-deterministic, filters that use them stay above."""
+    still = F.monotonically_increasing_id() * F.lit(0.0)
+    return db.select(*keep, *[(v + still).alias(k) for k, v in scores.items()], *(extra or []))
+
+
 def rank_measure(e: Engine, n: int | None, t: Tau, f: ScoreMap = PERCENT) -> Measure:
     """Singleton bags of the mapped scores of an engine's first n objects; of their ranks, where scores are not shown."""
     if not e.capabilities.scores_visible:
