@@ -300,7 +300,10 @@ class Runtime:
         rows = self.run(few).df.select("q_id", "o_id", F.element_at("bag", 1).alias("score")).collect()  # at most SHORT rows
         listed = self.spark.createDataFrame(rows, "q_id string, o_id long, score double")
         self.calls += 1
-        found = flat(rank_measure(self._asked(all_).of_objects(listed), None, all_.tau, all_.f))
+        engine, ids = self._asked(all_), [r["o_id"] for r in rows]
+        # few ids go to the scan as a predicate, which can skip parts of the table
+        named = engine.over(F.col(engine.key).isin(ids)) if len(ids) <= 1000 and engine.capabilities.accepts_predicate else engine.of_objects(listed)
+        found = flat(rank_measure(named, None, all_.tau, all_.f))
         return (F.broadcast(listed), found) if short[0] else (found, F.broadcast(listed))
 
 

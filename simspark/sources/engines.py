@@ -64,7 +64,7 @@ class Engine:
         """The same engine over the objects of a small table (o_id): they are picked before any is scored."""
         if not self.capabilities.random:
             raise ValueError(f"{self.name} cannot be asked for given objects")
-        few = F.broadcast(ids.select(F.col("o_id").alias("_asked")).distinct())
+        few = F.broadcast(ids.select(F.col("o_id").alias("_asked")))
         return replace(self, db=self.db.join(few, F.col(self.key).cast("long") == F.col("_asked"), "left_semi"), index=None)
 
     def scores(self, extra: list[str] | None = None) -> DataFrame:

@@ -155,7 +155,9 @@ def test_short_lists_are_asked_first(spark):
 
     rt = Runtime(spark, doc_engines(spark, SF))
     left, right = rt._bounded_first(optimize(X.Best(5, ("E", "I"), B.AVG, X.Join("union", X.Rank("E", None, ("E",)), X.Rank("I", 60, ("I",))))).expr)
-    assert right.count() == left.count() == 60 and "LeftSemi" in plan_of(left)
+    assert right.count() == left.count() == 60 and "In(doc_id" in plan_of(left)
+    listed = right.select("o_id")
+    assert rt.engines["E"].of_objects(listed).scores().count() == 60 and "LeftSemi" in plan_of(rt.engines["E"].of_objects(listed).scores())
 
 
 def test_sharing_of_calls():
