@@ -398,6 +398,23 @@ def test_rules_judge_short_and_noisy_texts(spark):
     assert rules.as_query(spark.createDataFrame([(6, more)], "doc_id bigint, text string")).first()["failed_rules"] == "repeated_lines"
 
 
+def test_rules_query_is_its_sql(spark, tmp_path):
+    """Texts on both sides of every bound: the registered query gives what its SQL gives."""
+    import duckdb
+
+    import __spark_entry__ as entry
+
+    good = " ".join(f"w{k} the" for k in range(20))
+    lines = lambda n: "\n".join([*[f"the w{k} x{k}" for k in range(4)], *["same"] * n])
+    texts = [None, "", good, good + " #" * 6, good + " #" * 45, lines(5), lines(20), *[" ".join(f"w{k}" for k in range(n)) for n in (40, 299, 300)], "y" * 31 + " " + " ".join("z" * 31 + str(k) for k in range(12))]
+    spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    got = entry.queries()["op6_rules"](spark, str(tmp_path))
+    con = duckdb.connect()
+    con.execute(f"create view documents as select * from '{tmp_path}/documents.parquet/*.parquet'")
+    want = con.execute(entry.oracle_sql()["op6_rules"]).fetchall()
+    assert sorted(map(str, map(tuple, got.collect()))) == sorted(map(str, want)) and len({r[-1] for r in want}) > 5
+
+
 def test_line_dedup(spark, odd, odd_texts, none):
     from simspark.llm import linededup
 
